@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from deferview.llm import adaptive_rules, audio_tensors, quality_em, source_mix
+from deferview.llm import adaptive_rules, audio_tensors, quality_em, source_mix, toxicity_crf
 from deferview.llm.common import table
 from deferview.llm.sql import ORACLES
 
@@ -15,6 +15,10 @@ def op1_quality_em(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_em.classify(table(spark, sf_dir, "documents"))
 
 
+def op2_toxicity_crf(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity_crf.detect(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op3_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
     return audio_tensors.digests(table(spark, sf_dir, "documents"))
 
