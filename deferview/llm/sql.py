@@ -65,10 +65,10 @@ ORACLES = {"op9_source_mix": OP9, "op10_adaptive_rules": OP10}
 OP7 = r"""
 WITH a AS (SELECT page_id, url, regexp_extract(coalesce(html, ''), '<article>(.*)</article>', 1, 's') AS t FROM pages),
 b AS (SELECT page_id, url, string_split(regexp_replace(t, '</?(p|h1)>', chr(1), 'g'), chr(1)) AS parts FROM a),
-c AS (SELECT page_id, url, list_transform(parts, x -> regexp_replace(regexp_replace(x, '<br>', ' ', 'g'), '<[^>]*>', '', 'g')) AS parts FROM b),
-d AS (SELECT page_id, url, list_transform(parts, x -> trim(regexp_replace(
+c AS (SELECT page_id, url, list_transform(parts, lambda x: regexp_replace(regexp_replace(x, '<br>', ' ', 'g'), '<[^>]*>', '', 'g')) AS parts FROM b),
+d AS (SELECT page_id, url, list_transform(parts, lambda x: trim(regexp_replace(
         regexp_replace(regexp_replace(regexp_replace(regexp_replace(x, '&lt;?', '<', 'g'), '&gt;?', '>', 'g'), '&quot;?', '"', 'g'), '&amp;?', '&', 'g'), '\s+', ' ', 'g'))) AS parts FROM c),
-e AS (SELECT page_id, url, array_to_string(list_filter(parts, x -> x <> ''), chr(10) || chr(10)) AS text FROM d)
+e AS (SELECT page_id, url, array_to_string(list_filter(parts, lambda x: x <> ''), chr(10) || chr(10)) AS text FROM d)
 SELECT page_id, url, text, CAST(length(text) AS BIGINT) AS n_chars FROM e
 """
 ORACLES["op7_tag_paths"] = OP7
