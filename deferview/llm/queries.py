@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from deferview.llm import adaptive_rules, audio_tensors, quality_em, source_mix, tag_paths, toxicity_crf
+from deferview.llm import adaptive_rules, audio_tensors, group_join, quality_em, source_mix, tag_paths, toxicity_crf
 from deferview.llm.common import table
 from deferview.llm.sql import ORACLES
 
@@ -23,6 +23,10 @@ def op3_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
     return audio_tensors.digests(table(spark, sf_dir, "documents"))
 
 
+def op5_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return group_join.jaccard_components(table(spark, sf_dir, "documents"))
+
+
 def op7_tag_paths(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tag_paths.extract(table(spark, sf_dir, "pages"))
 
