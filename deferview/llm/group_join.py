@@ -30,7 +30,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from deferview.llm import textkit as tk
@@ -155,9 +155,9 @@ def prefix_rows(docs: DataFrame, heavy: tuple[np.ndarray, np.ndarray]) -> DataFr
 
 def lists_of(rows: DataFrame) -> DataFrame:
     """Prefix rows of the tokens that two nodes share; one shuffle, by token."""
-    dealt = rows.repartition("tok").groupBy("tok", "node").agg(F.max("n").alias("n"))
-    shared = dealt.groupBy("tok").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).where("lo <> hi").select("tok", F.col("lo").alias("leader"))
-    return dealt.join(shared, "tok")
+    by = Window.partitionBy("tok")
+    met = rows.withColumns({"leader": F.min("node").over(by), "last": F.max("node").over(by)}).where("leader <> last")
+    return met.groupBy("tok", "node").agg(F.max("n").alias("n"), F.max("leader").alias("leader"))
 
 
 def wanted_bitmap(nodes: DataFrame) -> np.ndarray:

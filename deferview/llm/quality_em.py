@@ -177,8 +177,8 @@ def train(x: np.ndarray, y: np.ndarray, steps: int = 300, l2: float = 1e-4, rate
     side = 1 / len(y)
     w, m, s = (np.zeros(x.shape[1] + 1) for _ in range(3))
     for t in range(1, steps + 1):
-        g = side * (1 / (1 + np.exp(-np.clip(x @ w[:-1] + w[-1], -30, 30))) - y)
-        grad = np.r_[x.T @ g + l2 * w[:-1], g.sum()]
+        g = side * (1 / (1 + np.exp(-np.clip(x @ w[:-1].astype(x.dtype) + w[-1], -30, 30))) - y)
+        grad = np.r_[x.T @ g.astype(x.dtype) + l2 * w[:-1], g.sum()]
         m, s = 0.9 * m + 0.1 * grad, 0.99 * s + 0.01 * grad**2
         w -= rate * (m / (1 - 0.9**t)) / (np.sqrt(s / (1 - 0.99**t)) + 1e-8)
     return w[:-1].astype(np.float32), float(w[-1])

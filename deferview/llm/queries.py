@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from deferview.llm import adaptive_rules, audio_tensors, group_join, quality_em, source_mix, tag_paths, toxicity_crf
+from deferview.llm import adaptive_rules, audio_tensors, group_join, length_histogram, piece_dropout, quality_em, secret_forest, source_mix, tag_paths, toxicity_crf
 from deferview.llm.common import table
 from deferview.llm.sql import ORACLES
 
@@ -23,14 +23,26 @@ def op3_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
     return audio_tensors.digests(table(spark, sf_dir, "documents"))
 
 
+def op4_piece_dropout(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return piece_dropout.encode(table(spark, sf_dir, "documents"))
+
+
 def op5_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return group_join.jaccard_components(table(spark, sf_dir, "documents"))
 
 
+def op6_length_histogram(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return length_histogram.length_histogram(table(spark, sf_dir, "documents"))
+
+
 def op7_tag_paths(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tag_paths.extract(table(spark, sf_dir, "pages"))
 
 
+def op8_secret_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secret_forest.findings(table(spark, sf_dir, "documents"))
+
+
 def op9_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return source_mix.taken_words(table(spark, sf_dir, "documents"))
 
