@@ -19,6 +19,7 @@ from __future__ import annotations
 import heapq
 import re
 import zlib
+from array import array
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -32,16 +33,17 @@ SPACE = "▁"
 LITERAL = "\ud800"  # stands for U+2581 in a text; no text holds a lone surrogate
 CHUNK = re.compile(r"\n| *[^ \n]+| +")
 VARIANTS = 2  # segmentations of a word for one seed
-CACHE = 300_000  # chunks kept by a worker
+CACHE = 500_000  # chunks of a variant kept by a worker
+SHORT, NEVER = 32, 1 << 30
 M32 = 0xFFFFFFFF
 
 
 @dataclass(frozen=True)
 class Pieces:
-    """Ids and scores of pieces, the ids of the 256 bytes, and what each id decodes to."""
+    """Ids and merge ranks of pieces (best score first), the ids of the 256 bytes, and what each id decodes to."""
 
     ids: dict[str, int]
-    scores: dict[str, float]
+    ranks: dict[str, int]
     byte_ids: tuple[int, ...]
     unknown: int
     blob: np.ndarray
@@ -66,37 +68,58 @@ def load(model_file: str) -> Pieces:
             ids[p], scores[p] = i, sp.get_score(i)
             raw.append(p.replace(SPACE, " ").encode())
     length = np.array([len(r) for r in raw], np.int64)
-    return Pieces(ids, scores, tuple(byte_ids), sp.unk_id(), np.frombuffer(b"".join(raw), np.uint8), np.cumsum(length) - length, length)
-
-
-def encode_chunk(chunk: str, v: Pieces, rate: float, key: int) -> list[int]:
-    """Ids of one chunk; ``key`` seeds the hash of every candidate merge."""
-    sym = [SPACE if c == " " else (LITERAL if c == SPACE else c) for c in chunk]
-    n, scores, below = len(sym), v.scores, int(rate * (M32 + 1))
+    order = {x: r for r, x in enumerate(sorted(set(scores.values()), reverse=True))}
+    return Pieces(ids, {p: order[x] for p, x in scores.items()}, tuple(byte_ids), sp.unk_id(), np.frombuffer(b"".join(raw), np.uint8), np.cumsum(length) - length, length)
+
+
+def skipped(key: int, i: int, j: int, stop: int, below: int) -> bool:
+    """Keyed hash of the candidate that joins [i, j) and [j, stop) of a chunk."""
+    h = (key + i * 0x9E3779B1 + j * 0x85EBCA77 + stop * 0xC2B2AE3D) & M32
+    h = ((h ^ (h >> 15)) * 0x2C1B3C6D) & M32
+    h = ((h ^ (h >> 12)) * 0x297A2D39) & M32
+    return (h ^ (h >> 15)) < below
+
+
+def merged_short(sym: list[str], ranks: dict[str, int], below: int, key: int) -> list[str]:
+    """The agenda as a plain list: the best rank is looked for anew each time."""
+    n, get = len(sym), ranks.get
+    start = list(range(n + 1))
+    todo = [get(a + b, NEVER) for a, b in zip(sym, sym[1:], strict=False)]
+    while todo:
+        best = min(todo)
+        if best == NEVER:
+            break
+        k = todo.index(best)
+        if below and skipped(key, start[k], start[k + 1], start[k + 2], below):
+            todo[k] = NEVER
+            continue
+        sym[k] += sym[k + 1]
+        del sym[k + 1], start[k + 1], todo[k]
+        if k < len(todo):
+            todo[k] = get(sym[k] + sym[k + 1], NEVER)
+        if k:
+            todo[k - 1] = get(sym[k - 1] + sym[k], NEVER)
+    return sym
+
+
+def merged_long(sym: list[str], ranks: dict[str, int], below: int, key: int) -> list[str]:
+    """The agenda as a heap, for chunks of any length."""
+    n = len(sym)
     after, before, end = list(range(1, n + 1)), list(range(-1, n - 1)), list(range(1, n + 1))
-    agenda: list[tuple[float, int, int, str]] = []
+    agenda: list[tuple[int, int, int, str]] = []
 
     def offer(i: int) -> None:
         j = after[i]
-        if j < n:
-            both = sym[i] + sym[j]
-            s = scores.get(both)
-            if s is not None:
-                heapq.heappush(agenda, (-s, i, end[j], both))
+        if j < n and (r := ranks.get(both := sym[i] + sym[j])) is not None:
+            heapq.heappush(agenda, (r, i, end[j], both))
 
     for i in range(n - 1):
         offer(i)
     while agenda:
         _, i, stop, both = heapq.heappop(agenda)
         j = after[i] if sym[i] else n
-        if j >= n or end[j] != stop or sym[i] + sym[j] != both:
+        if j >= n or end[j] != stop or sym[i] + sym[j] != both or (below and skipped(key, i, j, stop, below)):
             continue
-        if below:
-            h = (key + i * 0x9E3779B1 + j * 0x85EBCA77 + stop * 0xC2B2AE3D) & M32
-            h = ((h ^ (h >> 15)) * 0x2C1B3C6D) & M32
-            h = ((h ^ (h >> 12)) * 0x297A2D39) & M32
-            if (h ^ (h >> 15)) < below:
-                continue
         sym[i], sym[j], end[i] = both, "", stop
         k = after[i] = after[j]
         if k < n:
@@ -104,14 +127,20 @@ def encode_chunk(chunk: str, v: Pieces, rate: float, key: int) -> list[int]:
         if before[i] >= 0:
             offer(before[i])
         offer(i)
+    return [s for s in sym if s]
+
+
+def encode_chunk(chunk: str, v: Pieces, rate: float, key: int) -> list[int]:
+    """Ids of one chunk; ``key`` seeds the hash of every candidate merge."""
+    sym = [SPACE if c == " " else (LITERAL if c == SPACE else c) for c in chunk]
+    merged = merged_short if len(sym) <= SHORT else merged_long
     out, ids = [], v.ids
-    for s in sym:
-        if s:
-            got = ids.get(s)
-            if got is None:
-                out += [v.byte_ids[b] for b in (SPACE if s == LITERAL else s).encode()]
-            else:
-                out.append(got)
+    for s in merged(sym, v.ranks, int(rate * (M32 + 1)), key):
+        got = ids.get(s)
+        if got is None:
+            out += [v.byte_ids[b] for b in (SPACE if s == LITERAL else s).encode()]
+        else:
+            out.append(got)
     return out
 
 
@@ -126,19 +155,32 @@ class Encoder:
         if not text:
             return np.zeros(0, np.int32)
         variant = zlib.crc32(text.encode(), self.seed) % VARIANTS if self.rate else 0
-        known, out = self.known[variant], []
-        for c in CHUNK.findall(" " + text):
-            got = known.get(c)
-            if got is None:
+        known, chunks = self.known[variant], CHUNK.findall(" " + text)
+        out = list(map(known.get, chunks))
+        at = out.index(None) if None in out else len(out)
+        for i in range(at, len(out)):
+            if out[i] is None:
+                c = chunks[i]
                 key = zlib.crc32(c.encode(), (self.seed * VARIANTS + variant) & M32)
-                got = np.array(encode_chunk(c, self.v, self.rate, key), np.int32).tobytes()
+                got = array("i", encode_chunk(c, self.v, self.rate, key)).tobytes()
                 if len(known) >= CACHE:
                     known.clear()
-                known[c] = got
-            out.append(got)
+                out[i] = known[c] = got
         return np.frombuffer(b"".join(out), np.int32)
 
 
+_encoders: dict[tuple, Encoder] = {}
+
+
+def encoder(v: Pieces, rate: float, seed: int) -> Encoder:
+    """The worker's encoder for these settings; its cache outlives a task."""
+    key = (id(v), rate, seed)
+    if key not in _encoders:
+        _encoders.clear()
+        _encoders[key] = Encoder(v, rate, seed)
+    return _encoders[key]
+
+
 def decode_bytes(ids: np.ndarray, v: Pieces) -> bytes:
     """What the ids spell, without the space that every encoding begins with."""
     length = v.length[ids]
@@ -159,7 +201,7 @@ def encode(docs: DataFrame, rate: float = 0.1, seed: int = 1, model_file: str |
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         v = shared.value
-        enc = Encoder(v, rate, seed)
+        enc = encoder(v, rate, seed)
         for batch in batches:
             parts, same = [], []
             for t in batch.column("text"):
