@@ -62,7 +62,7 @@ def suffix_sums(hist: DataFrame) -> DataFrame:
     sql = f"""
         WITH h AS (SELECT *, n_tokens DIV {SPAN} AS span FROM {{hist}}),
              s AS (SELECT span, sum(n_docs) AS d, sum(n_docs * n_tokens) AS t FROM h GROUP BY span),
-             later AS (SELECT span AS s2, sum(d) OVER w - d AS d_later, sum(t) OVER w - t AS t_later, sum(d) OVER () AS total_docs, sum(t) OVER () AS total_tokens
+             later AS (SELECT span AS s2, (sum(d) OVER w) - d AS d_later, (sum(t) OVER w) - t AS t_later, sum(d) OVER () AS total_docs, sum(t) OVER () AS total_tokens
                        FROM s WINDOW w AS (ORDER BY span DESC)),
              here AS (SELECT *, sum(n_docs) OVER v AS d_here, sum(n_docs * n_tokens) OVER v AS t_here FROM h WINDOW v AS (PARTITION BY span ORDER BY n_tokens DESC)),
              j AS (SELECT n_tokens, n_docs, d_here + d_later AS docs_ge, t_here + t_later AS tokens_ge, total_docs, total_tokens FROM here JOIN later ON span = s2)
