@@ -40,6 +40,8 @@ WORDS = 5
 #: Heavy hitters known to every task, at most; a token counts as one from HEAVY_LEAST in one task on.
 HEAVY, HEAVY_LEAST = 200_000, 3
 BITMAP_BITS = 26
+#: Sets of a group, and sets that ask it, in one comparison.
+MEMBERS, ASKERS = 128, 256
 
 
 def shingle_sets(b: tk.Block) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -123,7 +125,7 @@ def heavy_order(found: DataFrame) -> tuple[np.ndarray, np.ndarray]:
 
 
 def prefix_rows(docs: DataFrame, heavy: tuple[np.ndarray, np.ndarray]) -> DataFrame:
-    """tok, node, n: the first n - ceil(0.75 n) + 1 tokens of each node in the common order."""
+    """tok, node, n, pos: the first n - ceil(0.75 n) + 1 tokens of each node in the common order."""
     shared = docs.sparkSession.sparkContext.broadcast(heavy)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -148,16 +150,16 @@ def prefix_rows(docs: DataFrame, heavy: tuple[np.ndarray, np.ndarray]) -> DataFr
                 pos = np.arange(len(tok)) - (np.cumsum(n) - n)[of]  # of is sorted, so the order inside a row is the rank's
                 keep = (pos < (n + (-3 * n) // 4 + 1)[of]) & fresh[of]
                 rows = of[keep]
-                yield pa.RecordBatch.from_arrays([_signed(tok[order][keep]), pa.array(node[rows]), pa.array(n[rows].astype(np.int32))], names=["tok", "node", "n"])
+                yield pa.RecordBatch.from_arrays([_signed(tok[order][keep]), pa.array(node[rows]), pa.array(n[rows].astype(np.int32)), pa.array(pos[keep].astype(np.int32))], names=["tok", "node", "n", "pos"])
 
-    return docs.select(F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, "tok long, node long, n int")
+    return docs.select(F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, "tok long, node long, n int, pos int")
 
 
 def lists_of(rows: DataFrame) -> DataFrame:
-    """Prefix rows of the tokens that two nodes share; one shuffle, by token."""
+    """Prefix rows of the tokens that two nodes share, with the list's length; one shuffle, by token."""
     by = Window.partitionBy("tok")
-    met = rows.withColumns({"leader": F.min("node").over(by), "last": F.max("node").over(by)}).where("leader <> last")
-    return met.groupBy("tok", "node").agg(F.max("n").alias("n"), F.max("leader").alias("leader"))
+    met = rows.withColumns({"lo": F.min("node").over(by), "hi": F.max("node").over(by), "c": F.count(F.lit(1)).over(by)}).where("lo <> hi")
+    return met.groupBy("tok", "node").agg(F.max("n").alias("n"), F.max("pos").alias("pos"), F.max("c").alias("c"))
 
 
 def wanted_bitmap(nodes: DataFrame) -> np.ndarray:
@@ -196,29 +198,66 @@ def sets_of(docs: DataFrame, nodes: DataFrame) -> DataFrame:
     return got.join(nodes, "node", "left_semi").dropDuplicates(["node"])
 
 
-def verified(docs: DataFrame, pairs: DataFrame, percent: int = 75) -> DataFrame:
+def nodes_of(pairs: DataFrame) -> DataFrame:
+    return pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+
+
+def same_enough(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
+    """Whether two sorted sets link."""
+    if len(x) > len(y):
+        x, y = y, x
+    both = int((y[np.minimum(np.searchsorted(y, x), len(y) - 1)] == x).sum())
+    return 100 * both >= percent * (len(x) + len(y) - both)
+
+
+def pair_links(pairs: DataFrame, sets: DataFrame, percent: int = 75) -> DataFrame:
     """a, b: those of the pairs whose sets link, compared token by token."""
-    nodes = materialise(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "wanted")
-    sets = materialise(sets_of(docs, nodes), "sets")
-    left = sets.select(F.col("node").alias("a"), F.col("toks").alias("ta"))
-    right = sets.select(F.col("node").alias("b"), F.col("toks").alias("tb"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            keep = []
-            for x, y in zip(batch.column("ta"), batch.column("tb"), strict=True):
-                x, y = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
-                if len(x) > len(y):
-                    x, y = y, x
-                at = np.searchsorted(y, x)
-                both = int((y[np.minimum(at, len(y) - 1)] == x).sum())
-                keep.append(100 * both >= percent * (len(x) + len(y) - both))
+            views = ([np.frombuffer(x.as_buffer(), np.uint64) for x in batch.column(c)] for c in ("ta", "tb"))
+            keep = [same_enough(x, y, percent) for x, y in zip(*views, strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b")], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    out = materialise(pairs.select("a", "b").join(left, "a").join(right, "b").mapInArrow(run, "a long, b long"), "links")
-    discard(sets)
-    discard(nodes)
-    return out
+    left = sets.select(F.col("node").alias("a"), F.col("toks").alias("ta"))
+    right = sets.select(F.col("node").alias("b"), F.col("toks").alias("tb"))
+    return pairs.select("a", "b").join(left, "a").join(right, "b").mapInArrow(run, "a long, b long")
+
+
+def group_links(asks: DataFrame, groups: DataFrame, sets: DataFrame, percent: int = 75) -> DataFrame:
+    """a, b: links between asking nodes (node, g) and members (node, comp) of the groups they open.
+
+    Groups and askers are dealt into blocks of about MEMBERS and ASKERS sets; each pair
+    of blocks is one comparison of a few hundred sets, and only links come out.
+    """
+    shape = asks.groupBy("g").agg(F.count(F.lit(1)).alias("q")).join(groups.groupBy(F.col("comp").alias("g")).agg(F.count(F.lit(1)).alias("m")), "g")
+    shape = shape.select("g", F.ceil(F.col("q") / ASKERS).cast("int").alias("nq"), F.ceil(F.col("m") / MEMBERS).cast("int").alias("nm"))
+    block = lambda n: F.pmod(F.xxhash64("node"), F.col(n)).cast("int")
+    every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+    fresh = lambda: sets.select(*[F.col(c).alias(c) for c in ("node", "toks")])
+    left = groups.select("node", F.col("comp").alias("g")).join(shape, "g").select("node", "g", block("nm").alias("mb"), every("nq").alias("qb")).join(fresh(), "node").select("g", "mb", "qb", "node", "toks")
+    right = asks.select("node", "g").join(shape, "g").select("node", "g", block("nq").alias("qb"), every("nm").alias("mb")).join(fresh(), "node").select("g", "mb", "qb", "node", "toks")
+
+    def compare(mine: pa.Table, other: pa.Table) -> pa.Table:
+        a, b = [], []
+        if mine.num_rows and other.num_rows:
+            sets_ = [np.frombuffer(x.as_buffer(), np.uint64) for x in mine.column("toks")]
+            node, size = mine.column("node").to_numpy(), np.array([len(x) for x in sets_])
+            tok, of = np.concatenate(sets_), np.repeat(np.arange(len(size)), size)
+            order = np.argsort(tok)
+            tok, of = tok[order], of[order]
+            for q, x in zip(other.column("node").to_pylist(), other.column("toks"), strict=True):
+                x = np.frombuffer(x.as_buffer(), np.uint64)
+                lo, hi = np.searchsorted(tok, x, "left"), np.searchsorted(tok, x, "right")
+                n = hi - lo
+                at = np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(n.sum())
+                both = np.bincount(of[at], minlength=len(size))
+                hit = node[100 * both >= percent * (len(x) + size - both)]
+                a += [q] * len(hit)
+                b += hit.tolist()
+        return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
+
+    return left.groupBy("g", "mb", "qb").cogroup(right.groupBy("g", "mb", "qb")).applyInArrow(compare, "a long, b long")
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -246,36 +285,38 @@ def components(links: DataFrame) -> DataFrame:
 
 
 def star_pairs(lists: DataFrame) -> DataFrame:
-    """a, b: each node with the node that leads most of its lists, if they may link."""
-    led = lists.where("node <> leader").groupBy("node", "leader").agg(F.count(F.lit(1)).alias("m"), F.max("n").alias("n"))
-    best = led.groupBy("node").agg(F.max(F.struct("m", "leader")).alias("x"), F.max("n").alias("n"))
+    """a, b: each node with the node that leads most of its lists, if they may link.
+
+    A list is led by the node whose own lists are longest: in a family of near copies
+    that is the one with the fewest words of its own.
+    """
+    fame = lists.groupBy("node").agg((F.sum("c") / F.max("n")).alias("fame"))
+    by = Window.partitionBy("tok")
+    led = lists.join(fame, "node").withColumn("leader", F.max(F.struct("fame", "node")).over(by)["node"]).where("node <> leader")
+    best = led.groupBy("node", "leader").agg(F.count(F.lit(1)).alias("m"), F.max("n").alias("n")).groupBy("node").agg(F.max(F.struct("m", "leader")).alias("x"), F.max("n").alias("n"))
     return best.where("10 * x.m >= 0.25 * n").select(F.col("node").alias("a"), F.col("x.leader").alias("b"))
 
 
-def matrix_pairs(lists: DataFrame, groups: DataFrame) -> DataFrame:
-    """a, b: nodes and members of the groups that their bound in the matrix lets open.
+def open_groups(lists: DataFrame, groups: DataFrame) -> DataFrame:
+    """node, g, g_members: nodes and the groups that their bound in the matrix lets open.
+
+    Linking sets of sizes p and q share at least r = 3 (p + q) / 7 tokens, so one that
+    is among the first p - r + 1 of one and the first q - r + 1 of the other; with
+    ``a`` = 7 pos - 4 n of a row that is a + 3 q <= 0 on either side.  A matrix entry
+    keeps the least ``a`` and size of the group's members that have the token.
 
-    Overlap of linking sets of sizes p and q is at least 3 (p + q) / 7; outside the
-    prefixes they share at most 3/4 of the larger, so inside at least the difference.
     A node asks the groups that are larger than its own (ties by id), so each pair of
     groups is met from one side.
     """
     size = groups.groupBy("comp").agg(F.count(F.lit(1)).alias("members"))
     labelled = groups.join(size, "comp")
-    rows = lists.select("tok", "node", "n").join(labelled, "node", "left")
-    rows = rows.withColumns({"comp": F.coalesce("comp", "node"), "members": F.coalesce("members", F.lit(1))})
-    rows = materialise(rows, "labelled")
-    matrix = rows.groupBy("tok", "comp").agg(F.max("members").alias("g_members"), F.min("n").alias("lo"), F.max("n").alias("hi")).withColumnRenamed("comp", "g")
+    rows = lists.select("tok", "node", "n", F.expr("7 * pos - 4 * n").alias("a")).join(labelled, "node", "left")
+    rows = materialise(rows.withColumns({"comp": F.coalesce("comp", "node"), "members": F.coalesce("members", F.lit(1))}), "labelled")
+    matrix = rows.groupBy("tok", F.col("comp").alias("g")).agg(F.max("members").alias("g_members"), F.min("n").alias("lo"), F.max("n").alias("hi"), F.min("a").alias("g_a"))
     mixed = matrix.groupBy("tok").agg(F.min("g").alias("g0"), F.max("g").alias("g1")).where("g0 <> g1").select("tok")
-    asks = rows.join(mixed, "tok", "left_semi").select("tok", "node", "n", "comp", "members")
-    met = asks.join(matrix, "tok").where("(members, comp) < (g_members, g) AND 4 * hi >= 3 * n AND 3 * lo <= 4 * n".replace("(members, comp) < (g_members, g)", "(members < g_members OR (members = g_members AND comp < g))"))
-    sums = met.groupBy("node", "g").agg(F.count(F.lit(1)).alias("m"), F.max("n").alias("n"), F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.max("g_members").alias("g_members"))
-    need = lambda s: f"(3 * (n + {s}) / 7 - 0.75 * greatest(n, {s}))"
-    sums = sums.withColumns({"s0": F.expr("greatest(lo, 0.75 * n)"), "s1": F.expr("least(hi, n / 0.75)")}).where(f"s0 <= s1 + 1e-9 AND m + 1e-6 >= least({need('s0')}, {need('s1')})")
-    alone = sums.where("g_members = 1").select(F.col("node").alias("a"), F.col("g").alias("b"))
-    sizes = rows.groupBy("node").agg(F.max("n").alias("n_b"), F.max("comp").alias("g"))
-    opened = sums.where("g_members > 1").join(sizes.withColumnRenamed("node", "b"), "g").where("4 * n_b >= 3 * n AND 3 * n_b <= 4 * n").select(F.col("node").alias("a"), "b")
-    return alone.union(opened)
+    asks = rows.join(mixed, "tok", "left_semi")
+    met = asks.join(matrix, "tok").where("(members < g_members OR (members = g_members AND comp < g)) AND 4 * hi >= 3 * n AND 3 * lo <= 4 * n AND g_a + 3 * n <= 0 AND a + 3 * lo <= 0")
+    return met.groupBy("node", "g").agg(F.max("g_members").alias("g_members"))
 
 
 def jaccard_components(docs: DataFrame) -> DataFrame:
@@ -286,9 +327,18 @@ def jaccard_components(docs: DataFrame) -> DataFrame:
     found = materialise(members(docs), "members")
     rows = found.where("n IS NOT NULL")
     lists = materialise(lists_of(prefix_rows(docs, heavy_order(found))), "lists")
-    stars = verified(docs, materialise(star_pairs(lists), "pairs"))
+    pairs = materialise(star_pairs(lists), "pairs")
+    sets = materialise(sets_of(docs, nodes_of(pairs)), "sets")
+    stars = materialise(pair_links(pairs, sets), "links")
+    discard(sets)
     groups = materialise(components(stars), "groups")
-    links = stars.union(verified(docs, materialise(matrix_pairs(lists, groups), "pairs")))
+    asks = materialise(open_groups(lists, groups), "asks")
+    pairs = asks.where("g_members = 1").select(F.col("node").alias("a"), F.col("g").alias("b"))
+    asks = asks.where("g_members > 1")
+    opened = groups.join(asks.select(F.col("g").alias("comp")).distinct(), "comp", "left_semi")
+    sets = materialise(sets_of(docs, nodes_of(pairs).union(asks.select("node")).union(opened.select("node")).distinct()), "sets")
+    links = materialise(stars.union(pair_links(pairs, sets)).union(group_links(asks, opened, sets)), "links")
+    discard(sets)
     comps = components(links)
     discard(lists)
     classes = rows.where("node IS NOT NULL").groupBy("node").agg(F.min("doc_id").alias("rep"), F.min("check").alias("c0"), F.max("check").alias("c1"))
