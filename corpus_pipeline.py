@@ -1,5 +1,62 @@
-"""The corpus pipeline; its stages are filled in below."""
-STAGES = []
+"""A corpus pipeline of five stages, from raw documents to encoded training rows.
+
+Each stage takes (spark, docs, sf_dir) and works on all that its predecessor kept.
+Between stages rows are written as Parquet to the shared folder and read back.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from deferview.llm import group_join, piece_dropout, quality_em, secret_forest, source_mix
+from deferview.llm.common import materialise, table
+
+
+def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the quality classifier accepts."""
+    return quality_em.keep_good(docs)
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each class of the n-gram Jaccard join: the one of the least id."""
+    return group_join.one_per_group(docs)
+
+
+def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents with secrets replaced by a mark."""
+    return secret_forest.redact(docs)
+
+
+def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The mix of sources: a document as often as the schedule takes its words, to the nearest whole."""
+    return source_mix.mixed_documents(docs)
+
+
+def encoding(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Piece ids with merge-dropout; the texts can be decoded from them."""
+    return piece_dropout.encode(docs).withColumn("lossless", F.coalesce("lossless", F.lit(False)))
+
+
+STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [
+    ("quality classifier", quality),
+    ("n-gram Jaccard join", near_duplicates),
+    ("secret scans", secrets),
+    ("mixing sources to target weights", mix),
+    ("SentencePiece encoding and decoding", encoding),
+]
+
+#: SQL can neither train the classifier and the forest nor encode pieces.
 ORACLE_SQL = None
-def run(spark, sf_dir):
-    return spark.read.parquet(f"{sf_dir}/documents.parquet")
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages on ``documents``."""
+    docs = table(spark, sf_dir, "documents")
+    for k, (_, stage) in enumerate(STAGES):
+        docs = stage(spark, docs, sf_dir)
+        if k < len(STAGES) - 1:
+            docs = materialise(docs, f"stage-{k}")
+    return docs
