@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from deferview.llm import textkit as tk
-from deferview.llm.common import discard, materialise, texts
+from deferview.llm.common import discard, materialise, release, texts
 
 WORDS = 5
 #: Heavy hitters known to every task, at most; a token counts as one from HEAVY_LEAST in one task on.
@@ -311,7 +311,7 @@ def open_groups(lists: DataFrame, groups: DataFrame) -> DataFrame:
     size = groups.groupBy("comp").agg(F.count(F.lit(1)).alias("members"))
     labelled = groups.join(size, "comp")
     rows = lists.select("tok", "node", "n", F.expr("7 * pos - 4 * n").alias("a")).join(labelled, "node", "left")
-    rows = materialise(rows.withColumns({"comp": F.coalesce("comp", "node"), "members": F.coalesce("members", F.lit(1))}), "labelled")
+    rows = rows.withColumns({"comp": F.coalesce("comp", "node"), "members": F.coalesce("members", F.lit(1))})
     matrix = rows.groupBy("tok", F.col("comp").alias("g")).agg(F.max("members").alias("g_members"), F.min("n").alias("lo"), F.max("n").alias("hi"), F.min("a").alias("g_a"))
     mixed = matrix.groupBy("tok").agg(F.min("g").alias("g0"), F.max("g").alias("g1")).where("g0 <> g1").select("tok")
     asks = rows.join(mixed, "tok", "left_semi")
@@ -327,20 +327,29 @@ def jaccard_components(docs: DataFrame) -> DataFrame:
     found = materialise(members(docs), "members")
     rows = found.where("n IS NOT NULL")
     lists = materialise(lists_of(prefix_rows(docs, heavy_order(found))), "lists")
+    release(docs.sparkSession)
     pairs = materialise(star_pairs(lists), "pairs")
     sets = materialise(sets_of(docs, nodes_of(pairs)), "sets")
+    release(docs.sparkSession)
     stars = materialise(pair_links(pairs, sets), "links")
     discard(sets)
+    release(docs.sparkSession)
     groups = materialise(components(stars), "groups")
+    release(docs.sparkSession)
     asks = materialise(open_groups(lists, groups), "asks")
+    discard(lists)
+    release(docs.sparkSession)
     pairs = asks.where("g_members = 1").select(F.col("node").alias("a"), F.col("g").alias("b"))
     asks = asks.where("g_members > 1")
     opened = groups.join(asks.select(F.col("g").alias("comp")).distinct(), "comp", "left_semi")
     sets = materialise(sets_of(docs, nodes_of(pairs).union(asks.select("node")).union(opened.select("node")).distinct()), "sets")
-    links = materialise(stars.union(pair_links(pairs, sets)).union(group_links(asks, opened, sets)), "links")
+    release(docs.sparkSession)
+    alone = materialise(pair_links(pairs, sets), "links")
+    release(docs.sparkSession)
+    links = materialise(stars.union(alone).union(group_links(asks, opened, sets)), "links")
     discard(sets)
+    release(docs.sparkSession)
     comps = components(links)
-    discard(lists)
     classes = rows.where("node IS NOT NULL").groupBy("node").agg(F.min("doc_id").alias("rep"), F.min("check").alias("c0"), F.max("check").alias("c1"))
     # two different sets with one 64-bit digest would be told apart by the second digest: stop, never merge
     classes = classes.select("node", F.when(F.col("c0") == F.col("c1"), F.col("rep")).otherwise(F.raise_error(F.lit("set digests collide")).cast("long")).alias("rep"))
