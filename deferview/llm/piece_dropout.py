@@ -33,7 +33,7 @@ SPACE = "▁"
 LITERAL = "\ud800"  # stands for U+2581 in a text; no text holds a lone surrogate
 CHUNK = re.compile(r"\n| *[^ \n]+| +")
 VARIANTS = 2  # segmentations of a word for one seed
-CACHE = 500_000  # chunks of a variant kept by a worker
+CACHE = 700_000  # chunks of a variant kept by a worker
 SHORT, NEVER = 32, 1 << 30
 M32 = 0xFFFFFFFF
 
@@ -74,10 +74,8 @@ def load(model_file: str) -> Pieces:
 
 def skipped(key: int, i: int, j: int, stop: int, below: int) -> bool:
     """Keyed hash of the candidate that joins [i, j) and [j, stop) of a chunk."""
-    h = (key + i * 0x9E3779B1 + j * 0x85EBCA77 + stop * 0xC2B2AE3D) & M32
-    h = ((h ^ (h >> 15)) * 0x2C1B3C6D) & M32
-    h = ((h ^ (h >> 12)) * 0x297A2D39) & M32
-    return (h ^ (h >> 15)) < below
+    h = ((key ^ (i * 0x9E3779B1 + j * 0x85EBCA77 + stop * 0xC2B2AE3D)) * 0x2C1B3C6D) & M32
+    return ((h ^ (h >> 15)) * 0x297A2D39) & M32 < below
 
 
 def merged_short(sym: list[str], ranks: dict[str, int], below: int, key: int) -> list[str]:
