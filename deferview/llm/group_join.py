@@ -305,6 +305,10 @@ def open_groups(lists: DataFrame, groups: DataFrame) -> DataFrame:
     ``a`` = 7 pos - 4 n of a row that is a + 3 q <= 0 on either side.  A matrix entry
     keeps the least ``a`` and size of the group's members that have the token.
 
+    Then the row sum over all tokens of a node's prefix bounds its overlap with each
+    member; a group opens only if the bound reaches what a link needs for some size
+    that the group has.
+
     A node asks the groups that are larger than its own (ties by id), so each pair of
     groups is met from one side.
     """
@@ -316,7 +320,13 @@ def open_groups(lists: DataFrame, groups: DataFrame) -> DataFrame:
     mixed = matrix.groupBy("tok").agg(F.min("g").alias("g0"), F.max("g").alias("g1")).where("g0 <> g1").select("tok")
     asks = rows.join(mixed, "tok", "left_semi")
     met = asks.join(matrix, "tok").where("(members < g_members OR (members = g_members AND comp < g)) AND 4 * hi >= 3 * n AND 3 * lo <= 4 * n AND g_a + 3 * n <= 0 AND a + 3 * lo <= 0")
-    return met.groupBy("node", "g").agg(F.max("g_members").alias("g_members"))
+    met = met.select("node", "g").distinct()
+    # the bound of the whole prefixes: outside them two sets share less than 3/4 of the larger
+    held = met.join(rows.select("node", "tok", "n"), "node").join(matrix.select("tok", "g", "g_members", "lo", "hi"), ["tok", "g"])
+    sums = held.groupBy("node", "g").agg(F.count(F.lit(1)).alias("m"), F.max("n").alias("n"), F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.max("g_members").alias("g_members"))
+    need = lambda s: f"(3 * (n + {s}) / 7 - 0.75 * greatest(n, {s}))"
+    sums = sums.withColumns({"s0": F.expr("greatest(lo, 0.75 * n)"), "s1": F.expr("least(hi, n / 0.75)")})
+    return sums.where(f"s0 <= s1 + 1e-6 AND m + 1e-6 >= least({need('s0')}, {need('s1')})").select("node", "g", "g_members")
 
 
 def jaccard_components(docs: DataFrame) -> DataFrame:
