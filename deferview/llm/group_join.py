@@ -39,6 +39,7 @@ from deferview.llm.common import discard, materialise, release, texts
 WORDS = 5
 #: Heavy hitters known to every task, at most; a token counts as one from HEAVY_LEAST in one task on.
 HEAVY, HEAVY_LEAST = 200_000, 3
+COUNTED = 2_000_000  # tokens of a task that are counted at once
 BITMAP_BITS = 26
 #: Sets of a group, and sets that ask it, in one comparison.
 MEMBERS, ASKERS = 128, 256
@@ -87,6 +88,18 @@ def members(docs: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         heavy: dict[int, int] = {}
+        held: list[np.ndarray] = []
+
+        def count() -> None:
+            nonlocal heavy
+            got, many = np.unique(np.concatenate(held), return_counts=True)
+            held.clear()
+            for t, c in zip(got[many >= 2].tolist(), many[many >= 2].tolist(), strict=True):
+                heavy[t] = heavy.get(t, 0) + c
+            if len(heavy) > 2 * HEAVY:  # keep the most frequent
+                least = sorted(heavy.values(), reverse=True)[HEAVY]
+                heavy = {t: c for t, c in heavy.items() if c > least}
+
         names = ["doc_id", "n", "node", "check", "heavy", "times"]
         for batch in batches:
             ids = batch.column("doc_id")
@@ -94,15 +107,14 @@ def members(docs: DataFrame) -> DataFrame:
                 tok, of, n = shingle_sets(b)
                 node, check = set_keys(tok, of, n)
                 none = pa.array(n == 0)
-                rows, many = len(n), None
-                got, many = np.unique(tok, return_counts=True)
-                for t, c in zip(got[many >= 2].tolist(), many[many >= 2].tolist(), strict=True):
-                    heavy[t] = heavy.get(t, 0) + c
-                if len(heavy) > 8 * HEAVY:  # keep the most frequent
-                    least = sorted(heavy.values(), reverse=True)[2 * HEAVY]
-                    heavy = {t: c for t, c in heavy.items() if c > least}
+                rows = len(n)
+                held.append(tok)
+                if sum(map(len, held)) > COUNTED:
+                    count()
                 null = pa.nulls(rows, pa.list_(pa.int64()))
                 yield pa.RecordBatch.from_arrays([ids.slice(b.first, rows), pa.array(n, pa.int64()), pa.compute.if_else(none, None, pa.array(node)), pa.compute.if_else(none, None, pa.array(check)), null, null], names=names)
+        if held:
+            count()
         top = [(t, c) for t, c in heavy.items() if c >= HEAVY_LEAST]
         if len(top) > HEAVY:
             top = sorted(top, key=lambda x: -x[1])[:HEAVY]
@@ -156,10 +168,14 @@ def prefix_rows(docs: DataFrame, heavy: tuple[np.ndarray, np.ndarray]) -> DataFr
 
 
 def lists_of(rows: DataFrame) -> DataFrame:
-    """Prefix rows of the tokens that two nodes share, with the list's length; one shuffle, by token."""
+    """Prefix rows of the tokens that two nodes share, with each list's leader; one shuffle, by token.
+
+    A list is led by the node that has the fewest tokens before it: in a family of
+    near copies that is the one with the fewest words of its own.
+    """
     by = Window.partitionBy("tok")
-    met = rows.withColumns({"lo": F.min("node").over(by), "hi": F.max("node").over(by), "c": F.count(F.lit(1)).over(by)}).where("lo <> hi")
-    return met.groupBy("tok", "node").agg(F.max("n").alias("n"), F.max("pos").alias("pos"), F.max("c").alias("c"))
+    met = rows.withColumns({"lo": F.min("node").over(by), "hi": F.max("node").over(by), "lead": F.min(F.struct("pos", "node")).over(by)}).where("lo <> hi")
+    return met.groupBy("tok", "node").agg(F.max("n").alias("n"), F.max("pos").alias("pos"), F.max("lead.node").alias("leader"))
 
 
 def wanted_bitmap(nodes: DataFrame) -> np.ndarray:
@@ -285,16 +301,13 @@ def components(links: DataFrame) -> DataFrame:
 
 
 def star_pairs(lists: DataFrame) -> DataFrame:
-    """a, b: each node with the node that leads most of its lists, if they may link.
+    """a, b: each node with the node that leads most of its lists, if they may well link.
 
-    A list is led by the node whose own lists are longest: in a family of near copies
-    that is the one with the fewest words of its own.
+    Only a hint for grouping: a node that finds no leader here asks all groups later.
     """
-    fame = lists.groupBy("node").agg((F.sum("c") / F.max("n")).alias("fame"))
-    by = Window.partitionBy("tok")
-    led = lists.join(fame, "node").withColumn("leader", F.max(F.struct("fame", "node")).over(by)["node"]).where("node <> leader")
-    best = led.groupBy("node", "leader").agg(F.count(F.lit(1)).alias("m"), F.max("n").alias("n")).groupBy("node").agg(F.max(F.struct("m", "leader")).alias("x"), F.max("n").alias("n"))
-    return best.where("10 * x.m >= 0.25 * n").select(F.col("node").alias("a"), F.col("x.leader").alias("b"))
+    led = lists.where("node <> leader").groupBy("node", "leader").agg(F.count(F.lit(1)).alias("m"), F.max("n").alias("n"))
+    best = led.groupBy("node").agg(F.max(F.struct("m", "leader")).alias("x"), F.max("n").alias("n"))
+    return best.where("x.m >= 0.08 * n").select(F.col("node").alias("a"), F.col("x.leader").alias("b"))
 
 
 def open_groups(lists: DataFrame, groups: DataFrame) -> DataFrame:
@@ -316,10 +329,12 @@ def open_groups(lists: DataFrame, groups: DataFrame) -> DataFrame:
     labelled = groups.join(size, "comp")
     rows = lists.select("tok", "node", "n", F.expr("7 * pos - 4 * n").alias("a")).join(labelled, "node", "left")
     rows = rows.withColumns({"comp": F.coalesce("comp", "node"), "members": F.coalesce("members", F.lit(1))})
+    by = Window.partitionBy("tok")
+    rows = rows.withColumns({"g0": F.min("comp").over(by), "g1": F.max("comp").over(by)}).where("g0 <> g1").drop("g0", "g1")
+    rows = materialise(rows, "labelled")
+    release(lists.sparkSession)
     matrix = rows.groupBy("tok", F.col("comp").alias("g")).agg(F.max("members").alias("g_members"), F.min("n").alias("lo"), F.max("n").alias("hi"), F.min("a").alias("g_a"))
-    mixed = matrix.groupBy("tok").agg(F.min("g").alias("g0"), F.max("g").alias("g1")).where("g0 <> g1").select("tok")
-    asks = rows.join(mixed, "tok", "left_semi")
-    met = asks.join(matrix, "tok").where("(members < g_members OR (members = g_members AND comp < g)) AND 4 * hi >= 3 * n AND 3 * lo <= 4 * n AND g_a + 3 * n <= 0 AND a + 3 * lo <= 0")
+    met = rows.join(matrix, "tok").where("(members < g_members OR (members = g_members AND comp < g)) AND 4 * hi >= 3 * n AND 3 * lo <= 4 * n AND g_a + 3 * n <= 0 AND a + 3 * lo <= 0")
     met = met.select("node", "g").distinct()
     # the bound of the whole prefixes: outside them two sets share less than 3/4 of the larger
     held = met.join(rows.select("node", "tok", "n"), "node").join(matrix.select("tok", "g", "g_members", "lo", "hi"), ["tok", "g"])
