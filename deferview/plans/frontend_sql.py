@@ -53,10 +53,12 @@ def _lower(p: object, tables: dict[str, DataFrame]) -> Tree:
     kind = p.nodeName()
     kids = _seq(p.children())
     if kind == "SubqueryAlias":
-        alias = p.identifier().name()
-        if alias in tables:
+        alias = {t.lower(): t for t in tables}.get(p.identifier().name().lower())
+        if alias and kids[0].nodeName() == "View":
             return Project(Table(alias, tuple(tables[alias].columns)), tuple((_name(a), f"`{a.name()}`") for a in _seq(p.output())))
         return _lower(kids[0], tables)
+    if kind == "View":
+        return _lower(kids[0], tables)
     if kind == "Project":
         inputs = _seq(kids[0].output())
         items = []
