@@ -32,7 +32,7 @@ SPAN = 1 << 31
 
 def sizes(docs: DataFrame, seed: int = 7) -> DataFrame:
     """One row per document: size, and its place in the shuffled order of its source."""
-    h = F.md5(F.concat(F.lit(f"{seed}:"), F.col("doc_id").cast("string")))
+    h = F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(F.col("doc_id").cast("string"), F.lit(""))))
     return docs.select("doc_id", "source", F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long").alias("size"), h.alias("h"))
 
 
