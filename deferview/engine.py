@@ -54,6 +54,7 @@ class View:
     mode: str = "signed"  # differentiation: signed, weak or strong
     storage: str = "copy_on_write"  # or merge_on_read
     policy: object = None
+    recompute_above: float | None = None  # refresh by recomputation when the log exceeds this share of the base rows
 
     @property
     def tables(self) -> list[str]:
@@ -334,13 +335,20 @@ class Engine:
         first = self.partial_refresh(view) if v.scenario == "combined" else None
         began = time.perf_counter()
         logged, tables, n = self.log_rows(view), {}, 0
-        if logged:
+        if logged and v.recompute_above is not None and logged > v.recompute_above * self._base_rows(v):
+            rows = bag.consolidate(compile_tree(v.tree, self.reader(), self.spark)).where(F.col(bag.N) > 0)
+            tables[self._mv(view)] = self.store.write_buckets(self._mv(view), rows, self.snap.version + 1)
+            n = sum(s.rows for s in tables[self._mv(view)])
+        elif logged:
             n = self._apply_into(v, self._delta(v, self.log_pairs(view), "post"), self.snap.version + 1, tables)
         spent = 1000 * (time.perf_counter() - began)
         swap = self._commit({**tables, **self._emptied_log(v)}, None, {view: {"cursor": self.snap.version + 1, "shown": self.clock, "propagated": self.clock}})
         more = (first.rows_out, first.ms_compute, first.ms_swap) if first else (0, 0.0, 0.0)
         return self._note(view, v.scenario, "refresh", logged, n + more[0], 0, spent + more[1], swap + more[2])
 
+    def _base_rows(self, v: View) -> int:
+        return sum(s.rows for t in v.tables for s in self.snap.tables.get(t, []))
+
     def _emptied_log(self, v: View) -> dict[str, list[Segment]]:
         """Eager: the view's own log.  Lazy: segments that every other view has passed."""
         if v.log_kind == "eager":

@@ -134,7 +134,7 @@ RULES: dict[str, Callable[[Column, Column], Column]] = {
 def by_rule(rule: str, a: DataFrame, b: DataFrame | None = None) -> DataFrame:
     """Counted result of a counting operator."""
     cols = columns(a)
-    t = tagged({"a": a, "b": b if b is not None else a.limit(0)}) if b is not None else tagged({"a": a}).withColumn("__b", F.lit(0).cast("bigint"))
+    t = tagged({"a": a}).withColumn("__b", F.lit(0).cast("bigint")) if b is None else tagged({"a": a, "b": b})
     return t.select(*[F.col(f"`{c}`") for c in cols], RULES[rule](F.col("__a"), F.col("__b")).cast("bigint").alias(N)).where(F.col(N) > 0)
 
 

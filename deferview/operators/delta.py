@@ -100,7 +100,7 @@ def post_update_delta(t: Tree, log: Mapping[str, Pair], read: Reader, spark: Spa
     return Pair(compile_tree(d.gained, get, spark), put)
 
 
-#: Deltas of at most so many bytes by Spark's estimate are broadcast; larger ones are shuffled.
+#: Deltas of at most so many counted rows are broadcast; beyond, Spark chooses from the sizes it meets.
 BROADCAST_ROWS = 100_000
 
 

@@ -13,7 +13,6 @@ from dataclasses import dataclass
 from functools import cached_property
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
 from deferview.operators import bag
@@ -310,6 +309,3 @@ def check_deterministic(t: Tree, df: DataFrame) -> None:
     if any(f.dataType.typeName() == "variant" for f in df.schema):
         raise ValueError("a variant column cannot be grouped; cast it to string first")
 
-
-def literal_columns(t: Tree) -> list:
-    return [F.col(f"`{c}`") for c in t.cols]

@@ -208,3 +208,31 @@ def test_small_deltas_do_not_shuffle_the_base(spark, sf):
     e.execute(w.change(spark, sf, "E3"))
     plan = e.explain_delta("v")
     assert "BroadcastHashJoin" in plan and "SortMergeJoin" not in plan
+
+
+def test_measures_and_invariants(spark):
+    from deferview.functions import invariants, measures
+
+    e = golden(spark, scenario="combined")
+    step(e, spark, R=({"b": 1}, {"q": 2}), S=({}, {"b": 1}))
+    assert invariants.holds(e, "v") and invariants.log_is_minimal(e, "v") and not invariants.up_to_date(e, "v")
+    kept = measures.auxiliary(e, "v")
+    assert kept["rows"] == 3 and kept["bytes"] > 0
+    e.propagate("v")
+    step(e, spark, R=({"a": 1}, {}))
+    e.partial_refresh("v")
+    assert invariants.shows_propagated_state(e, "v") and measures.wrong_tuples(e, "v") == 1
+    e.refresh("v")
+    assert invariants.up_to_date(e, "v") and measures.wrong_tuples(e, "v") == 0
+    assert measures.overhead(e)["aux_rows"] > 0 and measures.downtime(e)["rows"] == 1 and measures.propagation(e)["rows"] > 0
+
+
+def test_aggregates_follow_signed_changes(spark):
+    from deferview.functions import aggregates as agg
+
+    old = spark.createDataFrame([("a", 1), ("a", 5), ("b", 3), ("c", None)], "k string, v int")
+    change = spark.createDataFrame([("a", 5, -1), ("a", 2, 1), ("b", 3, -1), ("d", 9, 2)], "k string, v int, __n bigint")
+    new = bag.to_expanded(bag.counted(old).unionByName(change))
+    assert bag.bag_equal(agg.apply_sums(agg.sums(old, ["k"], ["v"]), agg.sums(change, ["k"], ["v"]), ["k"]).fillna(0), agg.sums(new, ["k"], ["v"]).fillna(0))
+    got = agg.refresh_extremes(agg.extremes(old, ["k"], "v"), change, new, ["k"], "v")
+    assert bag.bag_equal(got, agg.extremes(new, ["k"], "v"))
