@@ -6,6 +6,7 @@ import gc
 import tempfile
 import uuid
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -44,6 +45,7 @@ def materialise(df: DataFrame, what: str) -> DataFrame:
 def release(spark: SparkSession) -> None:
     """Let go of the shuffle files of finished steps now, not when the driver happens to collect."""
     gc.collect()
+    pa.default_memory_pool().release_unused()
     spark._jvm.System.gc()
 
 

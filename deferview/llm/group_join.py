@@ -8,7 +8,7 @@ Links (Jaccard >= 0.75) and their components are found in these steps:
    Two sets that link share a token among the first ``prefix`` of each, so only these
    are dealt out, and only tokens met by two nodes are kept (the *lists*).
 3. Similar nodes are partitioned into groups: each node is compared with the node
-   that leads most of its lists, and groups are the components of these links.
+   that leads most of its lists, and those that link with one leader are a group.
 4. The token-group matrix holds, per token and group, that some member has the token
    in its prefix.  The row sum of a node's tokens bounds its overlap with each member;
    groups whose bound falls short stay closed.  Only the others are opened and their
@@ -40,7 +40,7 @@ WORDS = 5
 #: Heavy hitters known to every task, at most; a token counts as one from HEAVY_LEAST in one task on.
 HEAVY, HEAVY_LEAST = 200_000, 3
 COUNTED = 2_000_000  # tokens of a task that are counted at once
-BITMAP_BITS = 26
+BITMAP_BITS = 24
 #: Sets of a group, and sets that ask it, in one comparison.
 MEMBERS, ASKERS = 128, 256
 
@@ -292,6 +292,7 @@ def components(links: DataFrame) -> DataFrame:
         new = materialise(small, "edges")
         discard(edges)
         edges = new
+        release(edges.sparkSession)
         now = tuple(edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)"))).head())
         if now == mark:
             break
@@ -310,6 +311,15 @@ def star_pairs(lists: DataFrame) -> DataFrame:
     return best.where("x.m >= 0.08 * n").select(F.col("node").alias("a"), F.col("x.leader").alias("b"))
 
 
+def star_groups(stars: DataFrame) -> DataFrame:
+    """node, comp: the leader that a node links with, or the node if it leads and follows nobody.
+
+    Nodes of one label are connected, through the leader, wherever the leader itself is.
+    """
+    led = stars.select(F.col("b").alias("node")).distinct().join(stars.select(F.col("a").alias("node")), "node", "left_anti")
+    return stars.select(F.col("a").alias("node"), F.col("b").alias("comp")).unionByName(led.select("node", F.col("node").alias("comp")))
+
+
 def open_groups(lists: DataFrame, groups: DataFrame) -> DataFrame:
     """node, g, g_members: nodes and the groups that their bound in the matrix lets open.
 
@@ -359,7 +369,7 @@ def jaccard_components(docs: DataFrame) -> DataFrame:
     stars = materialise(pair_links(pairs, sets), "links")
     discard(sets)
     release(docs.sparkSession)
-    groups = materialise(components(stars), "groups")
+    groups = materialise(star_groups(stars), "groups")
     release(docs.sparkSession)
     asks = materialise(open_groups(lists, groups), "asks")
     discard(lists)

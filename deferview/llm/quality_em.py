@@ -212,7 +212,12 @@ def fit(docs: DataFrame, bound: int = TRAIN_TEXTS) -> Scorer | None:
         ys.append(weak.posterior(votes(b)))
     if not xs:
         return Scorer(np.zeros(DIM + 1, np.float32), 0.0, weak)
-    w, bias = train(np.concatenate(xs), np.concatenate(ys))
+    x = np.empty((sum(map(len, xs)), DIM + 1), np.float32)
+    at = 0
+    while xs:  # one block after another, so that no second copy of all is held
+        part = xs.pop(0)
+        x[at : at + len(part)], at = part, at + len(part)
+    w, bias = train(x, np.concatenate(ys))
     return Scorer(w, bias, weak)
 
 
