@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from deferview.llm import group_join, piece_dropout, quality_em, secret_forest, source_mix
-from deferview.llm.common import materialise, table
+from deferview.llm.common import materialise, release, table
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -22,21 +22,25 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each class of the n-gram Jaccard join: the one of the least id."""
+    release(spark)
     return group_join.one_per_group(docs)
 
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents with secrets replaced by a mark."""
+    release(spark)
     return secret_forest.redact(docs)
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The mix of sources: a document as often as the schedule takes its words, to the nearest whole."""
+    release(spark)
     return source_mix.mixed_documents(docs)
 
 
 def encoding(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Piece ids with merge-dropout; the texts can be decoded from them."""
+    release(spark)
     return piece_dropout.encode(docs).withColumn("lossless", F.coalesce("lossless", F.lit(False)))
 
 
