@@ -321,7 +321,9 @@ def star_groups(stars: DataFrame) -> DataFrame:
 
 
 def open_groups(lists: DataFrame, groups: DataFrame) -> DataFrame:
-    """node, g, g_members: nodes and the groups that their bound in the matrix lets open.
+    """node, g, g_members, who: nodes and the groups that their bound in the matrix lets open.
+
+    ``who`` is the member of a group of one, which need not be the node that names it.
 
     Linking sets of sizes p and q share at least r = 3 (p + q) / 7 tokens, so one that
     is among the first p - r + 1 of one and the first q - r + 1 of the other; with
@@ -343,15 +345,15 @@ def open_groups(lists: DataFrame, groups: DataFrame) -> DataFrame:
     rows = rows.withColumns({"g0": F.min("comp").over(by), "g1": F.max("comp").over(by)}).where("g0 <> g1").drop("g0", "g1")
     rows = materialise(rows, "labelled")
     release(lists.sparkSession)
-    matrix = rows.groupBy("tok", F.col("comp").alias("g")).agg(F.max("members").alias("g_members"), F.min("n").alias("lo"), F.max("n").alias("hi"), F.min("a").alias("g_a"))
+    matrix = rows.groupBy("tok", F.col("comp").alias("g")).agg(F.max("members").alias("g_members"), F.min("n").alias("lo"), F.max("n").alias("hi"), F.min("a").alias("g_a"), F.max("node").alias("who"))
     met = rows.join(matrix, "tok").where("(members < g_members OR (members = g_members AND comp < g)) AND 4 * hi >= 3 * n AND 3 * lo <= 4 * n AND g_a + 3 * n <= 0 AND a + 3 * lo <= 0")
     met = met.select("node", "g").distinct()
     # the bound of the whole prefixes: outside them two sets share less than 3/4 of the larger
-    held = met.join(rows.select("node", "tok", "n"), "node").join(matrix.select("tok", "g", "g_members", "lo", "hi"), ["tok", "g"])
-    sums = held.groupBy("node", "g").agg(F.count(F.lit(1)).alias("m"), F.max("n").alias("n"), F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.max("g_members").alias("g_members"))
+    held = met.join(rows.select("node", "tok", "n"), "node").join(matrix.select("tok", "g", "g_members", "lo", "hi", "who"), ["tok", "g"])
+    sums = held.groupBy("node", "g").agg(F.count(F.lit(1)).alias("m"), F.max("n").alias("n"), F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.max("g_members").alias("g_members"), F.max("who").alias("who"))
     need = lambda s: f"(3 * (n + {s}) / 7 - 0.75 * greatest(n, {s}))"
     sums = sums.withColumns({"s0": F.expr("greatest(lo, 0.75 * n)"), "s1": F.expr("least(hi, n / 0.75)")})
-    return sums.where(f"s0 <= s1 + 1e-6 AND m + 1e-6 >= least({need('s0')}, {need('s1')})").select("node", "g", "g_members")
+    return sums.where(f"s0 <= s1 + 1e-6 AND m + 1e-6 >= least({need('s0')}, {need('s1')})").select("node", "g", "g_members", "who")
 
 
 def jaccard_components(docs: DataFrame) -> DataFrame:
@@ -374,7 +376,7 @@ def jaccard_components(docs: DataFrame) -> DataFrame:
     asks = materialise(open_groups(lists, groups), "asks")
     discard(lists)
     release(docs.sparkSession)
-    pairs = asks.where("g_members = 1").select(F.col("node").alias("a"), F.col("g").alias("b"))
+    pairs = asks.where("g_members = 1").select(F.col("node").alias("a"), F.col("who").alias("b"))
     asks = asks.where("g_members > 1")
     opened = groups.join(asks.select(F.col("g").alias("comp")).distinct(), "comp", "left_semi")
     sets = materialise(sets_of(docs, nodes_of(pairs).union(asks.select("node")).union(opened.select("node")).distinct()), "sets")
