@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from deferview.llm.common import texts
+from deferview.llm.common import materialise, texts
 
 SPAN = 1024
 
@@ -88,4 +88,4 @@ def quantile(sums: DataFrame, q: float) -> int | None:
 
 
 def length_histogram(docs: DataFrame, ranks_file: str | None = None) -> DataFrame:
-    return suffix_sums(histogram(lengths(docs, ranks_file)))
+    return suffix_sums(materialise(histogram(lengths(docs, ranks_file)), "lengths"))

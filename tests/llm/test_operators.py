@@ -216,6 +216,26 @@ def test_join_equals_all_pairs_on_families_of_near_copies(spark, monkeypatch):
     assert sorted((tuple(x) for x in got), key=str) == brute_components(rows)
 
 
+def test_join_equals_all_pairs_on_drifting_chains(spark):
+    """Small families, each text a change of the one before: leaders that follow other leaders."""
+    r = random.Random(8)
+    words = [f"v{i}" for i in range(4000)]
+    rows = []
+    for _ in range(70):
+        w = r.choices(words, k=r.randint(40, 90))
+        for _ in range(r.randint(2, 5)):
+            rows.append((len(rows), " ".join(w)))
+            w = list(w)
+            for _ in range(r.randint(1, 2)):
+                w[r.randrange(len(w))] = r.choice(words)
+            w = w[r.randint(0, 2) :]
+    ids = list(range(len(rows)))
+    r.shuffle(ids)
+    rows = [(i, t) for i, (_, t) in zip(ids, rows, strict=True)]
+    got = group_join.jaccard_components(spark.createDataFrame(rows, "doc_id long, text string").repartition(4)).collect()
+    assert sorted((tuple(x) for x in got), key=str) == brute_components(rows)
+
+
 def test_join_of_odd_rows(odd, none):
     got = group_join.jaccard_components(odd).collect()
     assert sorted((tuple(x) for x in got), key=str) == brute_components([(r.doc_id, r.text) for r in odd.collect()])
