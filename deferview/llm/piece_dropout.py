@@ -33,7 +33,8 @@ SPACE = "▁"
 LITERAL = "\ud800"  # stands for U+2581 in a text; no text holds a lone surrogate
 CHUNK = re.compile(r"\n| *[^ \n]+| +")
 VARIANTS = 2  # segmentations of a word for one seed
-CACHE = 700_000  # chunks of a variant kept by a worker
+CACHE = 600_000  # chunks of a variant kept by a worker
+ROWS = 500  # documents that leave the worker together
 SHORT, NEVER = 32, 1 << 30
 M32 = 0xFFFFFFFF
 
@@ -200,7 +201,7 @@ def encode(docs: DataFrame, rate: float = 0.1, seed: int = 1, model_file: str |
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         v = shared.value
         enc = encoder(v, rate, seed)
-        for batch in batches:
+        for batch in (b.slice(i, ROWS) for b in batches for i in range(0, b.num_rows, ROWS)):
             parts, same = [], []
             for t in batch.column("text"):
                 raw = t.as_py()
