@@ -38,8 +38,8 @@ from deferview.llm.common import discard, materialise, release, texts
 
 WORDS = 5
 #: Heavy hitters known to every task, at most; a token counts as one from HEAVY_LEAST in one task on.
-HEAVY, HEAVY_LEAST = 200_000, 3
-COUNTED = 2_000_000  # tokens of a task that are counted at once
+HEAVY, HEAVY_LEAST = 100_000, 3
+COUNTED = 1_000_000  # tokens of a task that are counted at once
 BITMAP_BITS = 24
 #: Sets of a group, and sets that ask it, in one comparison.
 MEMBERS, ASKERS = 128, 256

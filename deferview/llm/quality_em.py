@@ -30,6 +30,7 @@ LABELLERS = ("symbols", "capitals", "bars", "repeats", "stutter", "shouting", "w
 TRAIN_TEXTS = 4000
 DIM = 4096
 SEED = 11
+PART = 1 << 18  # bytes of texts in work at once
 #: What is assumed of the labellers: a bad vote falls on at most this share of good texts.
 FALSE_ALARM = 0.02
 #: Trigrams added to each count's base: short texts then show little and follow the prior.
@@ -207,7 +208,7 @@ def fit(docs: DataFrame, bound: int = TRAIN_TEXTS) -> Scorer | None:
     ids = bounded_sample(docs.select("doc_id").where("doc_id IS NOT NULL"), "doc_id", bound, SEED).distinct()
     picked = [r[0] for r in docs.join(F.broadcast(ids), "doc_id", "left_semi").select(F.coalesce("text", F.lit(""))).limit(bound).toLocalIterator()]
     xs, ys = [], []
-    for b in tk.blocks(pa.array(sorted(picked), pa.large_string()), 1 << 20):
+    for b in tk.blocks(pa.array(sorted(picked), pa.large_string()), PART, 256):
         xs.append(hashed(b))
         ys.append(weak.posterior(votes(b)))
     if not xs:
@@ -227,7 +228,7 @@ def score(docs: DataFrame, model: Scorer | None, keep_at: float = 0.5) -> DataFr
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             weak, got, empty = [], [], []
-            for b in tk.blocks(batch.column("text"), 1 << 20):
+            for b in tk.blocks(batch.column("text"), PART, 256):
                 weak.append(model.weak.posterior(votes(b)))
                 got.append(model(hashed(b)))
                 empty.append(np.diff(b.offs) == 0)
@@ -249,7 +250,7 @@ def keep_good(docs: DataFrame, bound: int = TRAIN_TEXTS, keep_at: float = 0.5) -
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            got = [np.where(np.diff(b.offs) == 0, 0.0, model(hashed(b))) for b in tk.blocks(batch.column("text"), 1 << 20)]
+            got = [np.where(np.diff(b.offs) == 0, 0.0, model(hashed(b))) for b in tk.blocks(batch.column("text"), PART, 256)]
             yield batch.filter(pa.array((np.concatenate(got) if got else np.zeros(0)) >= keep_at))
 
     return docs.mapInArrow(run, docs.schema).select(*names)

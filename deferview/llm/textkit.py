@@ -14,7 +14,7 @@ from typing import NamedTuple
 import numpy as np
 import pyarrow as pa
 
-BLOCK = 1 << 20
+BLOCK = 1 << 19
 U64 = np.uint64
 SPACE = np.zeros(256, bool)
 SPACE[[0x20, *range(0x09, 0x0E)]] = True
@@ -51,8 +51,8 @@ class Block(NamedTuple):
     offs: np.ndarray  # len + 1 offsets into data
 
 
-def blocks(column: pa.Array, size: int = BLOCK) -> Iterator[Block]:
-    """Views of a string column; a text is never split."""
+def blocks(column: pa.Array, size: int = BLOCK, rows: int = 4096) -> Iterator[Block]:
+    """Views of a string column of at most ``rows`` texts; a text is never split."""
     if isinstance(column, pa.ChunkedArray):
         column = column.combine_chunks()
     if column.null_count:
@@ -65,7 +65,7 @@ def blocks(column: pa.Array, size: int = BLOCK) -> Iterator[Block]:
     data = np.frombuffer(data, np.uint8) if data is not None and data.size else np.zeros(0, np.uint8)
     at = 0
     while at < len(column):
-        to = max(at + 1, int(np.searchsorted(offs, offs[at] + size, "right")) - 1)
+        to = min(at + rows, max(at + 1, int(np.searchsorted(offs, offs[at] + size, "right")) - 1))
         yield Block(at, data[offs[at] : offs[to]], offs[at : to + 1] - offs[at])
         at = to
 
