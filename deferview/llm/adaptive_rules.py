@@ -28,7 +28,7 @@ SYMBOLS = np.zeros(256, bool)
 SYMBOLS[list(b"#*$%&|<>")] = True
 WINDOW = 5
 MEASURES = "n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, n_lines long"
-#: Value of a rule (whole number, larger is worse) -> smallest fence, in its own unit.
+#: Value of a rule (whole number, larger is worse) -> smallest fence of ``op10_adaptive_rules``, in its own unit.
 RULES = {"symbol_pm": 60, "dup_line_pm": 600, "word_len_x10": 120}
 
 
@@ -94,16 +94,22 @@ def sketch(m: DataFrame) -> DataFrame:
     return up.groupBy("level", "lang", "source", "rule", "bucket").agg(F.sum("n").alias("n"))
 
 
-def thresholds(sk: DataFrame, spread: int = 3, min_docs: int = 30) -> DataFrame:
+def thresholds(sk: DataFrame, spread: int = 3, min_docs: int = 30, floors: dict[str, int] | None = RULES) -> DataFrame:
     """lang, source and the fence of each rule: third quartile plus ``spread`` quartile
     ranges, at least the rule's floor.
 
+    Without ``floors`` the sketch alone sets the fence; a quartile range of zero counts
+    as one unit of the rule, so a group of equal values still has room.
+
     Quartile q of a sketch: the least bucket whose running count reaches q of all.
     A group with fewer than ``min_docs`` sketched texts uses its language's fences,
     a language with fewer those of the whole corpus.
     """
     keys = "level, lang, source, rule"
-    floor = " ".join(f"WHEN '{r}' THEN {f}" for r, f in RULES.items())
+    fence = f"q3 + {spread} * greatest(q3 - q1, 1)"
+    if floors is not None:
+        floor = " ".join(f"WHEN '{r}' THEN {f}" for r, f in floors.items())
+        fence = f"greatest(q3 + {spread} * (q3 - q1), CASE rule {floor} END)"
     wide = ", ".join(f"max(CASE WHEN rule = '{r}' THEN fence END) AS {r}" for r in RULES)
     pick = ", ".join(
         f"CASE WHEN total >= {min_docs} THEN {r} WHEN max(CASE WHEN level = 1 THEN total END) OVER (PARTITION BY lang) >= {min_docs} "
@@ -114,7 +120,7 @@ def thresholds(sk: DataFrame, spread: int = 3, min_docs: int = 30) -> DataFrame:
         WITH run AS (SELECT *, sum(n) OVER (PARTITION BY {keys} ORDER BY bucket) AS upto, sum(n) OVER (PARTITION BY {keys}) AS total FROM {{sk}}),
              quart AS (SELECT {keys}, max(total) AS total, min(CASE WHEN 4 * upto >= total THEN bucket END) AS q1,
                               min(CASE WHEN 4 * upto >= 3 * total THEN bucket END) AS q3 FROM run GROUP BY {keys}),
-             fenced AS (SELECT *, greatest(q3 + {spread} * (q3 - q1), CASE rule {floor} END) AS fence FROM quart),
+             fenced AS (SELECT *, {fence} AS fence FROM quart),
              wide AS (SELECT level, lang, source, max(total) AS total, {wide} FROM fenced GROUP BY level, lang, source),
              picked AS (SELECT level, lang, source, {pick} FROM wide)
         SELECT * FROM picked WHERE level = 0"""
@@ -131,7 +137,7 @@ def judge(m: DataFrame, limits: DataFrame) -> DataFrame:
     return out.withColumns({"base_failed": base_failed(), "kept": ok}).drop("__lang", "__source")
 
 
-def adaptive_filter(docs: DataFrame, spread: int = 3, min_docs: int = 30) -> DataFrame:
+def adaptive_filter(docs: DataFrame, spread: int = 3, min_docs: int = 30, floors: dict[str, int] | None = RULES) -> DataFrame:
     """Measures and verdict of every row; the texts are read once."""
     m = with_rules(materialise(measure(docs), "measures"))
-    return judge(m, thresholds(sketch(m), spread, min_docs))
+    return judge(m, thresholds(sketch(m), spread, min_docs, floors))

@@ -51,6 +51,11 @@ def op10_adaptive_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return adaptive_rules.adaptive_filter(table(spark, sf_dir, "documents"))
 
 
+def op10_group_fences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """op10 with fences from the sketches alone, no floors."""
+    return adaptive_rules.adaptive_filter(table(spark, sf_dir, "documents"), floors=None)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {k: v for k, v in globals().items() if k.startswith("op") and callable(v)}
 

@@ -382,6 +382,17 @@ def test_sketches_merge(docs):
     assert whole == parts
 
 
+def test_fences_follow_the_group_below_the_floors(spark):
+    words = "alpha bravo charlie delta echo foxtrot golf hotel india juliet kilo lima".split()
+    rows = [(i, " ".join(words[i % 12 :] + words[: i % 12]), "en", "plain") for i in range(40)]
+    rows += [(100 + i, t + " ##", "en", "signs") for i, t, _, _ in rows]
+    rows += [(500, rows[0][1] + " ##", "en", "plain")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")
+    got = {r.doc_id: r for r in adaptive_rules.adaptive_filter(docs, floors=None).collect()}
+    assert got[500].symbol_pm < adaptive_rules.RULES["symbol_pm"] and got[500].symbol_pm == got[100].symbol_pm
+    assert [d for d, r in got.items() if not r.kept] == [500]
+
+
 def test_kernels_by_hand():
     texts = ["", "a b", None, "é  x\n\ny", "", "z" * 50]
     rows = []
