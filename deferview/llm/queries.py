@@ -56,6 +56,11 @@ def op10_group_fences(spark: SparkSession, sf_dir: str) -> DataFrame:
     return adaptive_rules.adaptive_filter(table(spark, sf_dir, "documents"), floors=None)
 
 
+def op9_whole_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """op9 with partial last blocks: every source takes its whole target."""
+    return source_mix.whole_taken_words(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {k: v for k, v in globals().items() if k.startswith("op") and callable(v)}
 

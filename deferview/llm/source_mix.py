@@ -8,6 +8,9 @@
 3. ``schedule``: slot i has the golden-ratio point frac(i * phi); the cumulative
    target shares map it to a source, and slots are ranked within their source.
 4. ``mix``: the r-th slot of a source takes its r-th block.
+5. ``whole_mix``: whole blocks up to each source's target, then its last, partial
+   block in a slot after the scheduled ones, so every source takes its target to the
+   word, however small it is beside a block.
 
 A hot source may own most rows, so neither running sum nor rank is one window
 over a source: both add a sum over hash buckets (or slot ranges) to a window inside
@@ -90,6 +93,18 @@ def block_pieces(laid: DataFrame, tgt: DataFrame, block: int) -> DataFrame:
     return laid.sparkSession.sql(sql, laid=laid, tgt=tgt)
 
 
+def goal_pieces(laid: DataFrame, tgt: DataFrame, block: int) -> DataFrame:
+    """As ``block_pieces``, up to each source's ``goal`` in words: its last block may be partial."""
+    sql = f"""
+        WITH d AS (SELECT l.*, t.source_size, t.goal FROM {{laid}} l JOIN {{tgt}} t ON l.source <=> t.source WHERE size > 0 AND goal > 0),
+             e AS (SELECT *, explode(sequence(0, (goal - 1) DIV source_size)) AS epoch FROM d),
+             p AS (SELECT *, start + epoch * source_size AS lo, least(start + epoch * source_size + size, goal) AS hi FROM e WHERE start + epoch * source_size < goal),
+             r AS (SELECT *, explode(sequence(lo DIV {block}, (hi - 1) DIV {block})) AS rank FROM p)
+        SELECT source, rank, doc_id, start, greatest(lo, rank * {block}) - lo AS at,
+               least(hi, (rank + 1) * {block}) - greatest(lo, rank * {block}) AS words FROM r"""
+    return laid.sparkSession.sql(sql, laid=laid, tgt=tgt)
+
+
 def slots_for(tgt: DataFrame, block: int) -> tuple[DataFrame, int]:
     """Cumulative shares of the sources on [0, 2**31), and the number of slots."""
     sql = f"""
@@ -122,6 +137,24 @@ def with_slots(shares: DataFrame, sched: DataFrame, block: int, repeat_cap: int
     return out.withColumn("n_slots", F.least(F.coalesce("n", F.lit(0)), F.expr(f"({repeat_cap} * source_size) DIV {block}"))).drop("__s", "n")
 
 
+def with_goals(shares: DataFrame) -> DataFrame:
+    """The sources with ``goal``, their target in whole words: a word at least where the source has any."""
+    return shares.withColumn("goal", F.expr("CASE WHEN target > 0 THEN greatest(1, CAST(round(target) AS bigint)) ELSE 0L END"))
+
+
+def late_slots(tgt: DataFrame, sched: DataFrame, block: int, n: int) -> DataFrame:
+    """slot, source, rank of the blocks within the sources' goals that the schedule of ``n`` slots has no slot for.
+
+    A partial block is one of them, never a scheduled slot: those are all full.
+    """
+    per = sched.groupBy("source").agg(F.count(F.lit(1)).alias("n_scheduled")).withColumnRenamed("source", "s2")
+    sql = f"""
+        WITH k AS (SELECT source, goal, least(coalesce(n_scheduled, 0), goal DIV {block}) AS done FROM {{tgt}} LEFT JOIN {{per}} ON source <=> s2 WHERE goal > 0),
+             r AS (SELECT source, explode(sequence(done, (goal - 1) DIV {block})) AS rank FROM k WHERE done * {block} < goal)
+        SELECT {n} + row_number() OVER (ORDER BY rank, source IS NULL, source) - 1 AS slot, source, rank FROM r"""
+    return tgt.sparkSession.sql(sql, tgt=tgt, per=per)
+
+
 def block_words(total: int) -> int:
     """Words of a block: small tables get small blocks, so that every source has many."""
     return max(16, min(4096, total // 4096))
@@ -146,9 +179,37 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = (5, 2, 1), percent: int = 15
     return laid, tgt, pieces
 
 
+def whole_mix(docs: DataFrame, weights: tuple[int, ...] = (5, 2, 1), percent: int = 150, repeat_cap: int = 2, seed: int = 7, block: int | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """As ``mix``, but every source takes its whole target: partial last blocks included.
+
+    Scheduled slots past a source's last full block stay empty.
+    """
+    sized = materialise(sizes(docs, seed), "sizes")
+    if block is None:
+        block = block_words(sized.agg(F.sum("size")).head()[0] or 0)
+    shares, n = slots_for(targets(sized, weights, percent, repeat_cap), block)
+    sched = schedule(shares, n)
+    tgt = materialise(with_goals(shares), "targets")
+    laid = materialise(laid_out(sized), "laid")
+    pieces = goal_pieces(laid, tgt, block)
+    full = sched.join(tgt.select(F.col("source").alias("__s"), "goal"), F.col("source").eqNullSafe(F.col("__s"))).where(f"(rank + 1) * {block} <= goal").select("slot", "source", "rank")
+    late = materialise(late_slots(tgt, sched, block, n), "late")  # written: two uses of the schedule in one plan do not write
+    ranked = full.unionByName(late).select("slot", F.col("source").alias("__s"), F.col("rank").alias("__r"))
+    pieces = pieces.join(ranked, F.col("source").eqNullSafe(F.col("__s")) & (F.col("rank") == F.col("__r"))).drop("__s", "__r")
+    return laid, tgt, pieces
+
+
 def taken_words(docs: DataFrame, **options: object) -> DataFrame:
-    """Per document: size, source_size, target of its source, and the words the mix takes."""
-    laid, tgt, pieces = mix(docs, **options)
+    """Per document: size, source_size, target of its source, and the words that ``mix`` takes, in full blocks."""
+    return _taken(*mix(docs, **options))
+
+
+def whole_taken_words(docs: DataFrame, **options: object) -> DataFrame:
+    """As ``taken_words``, for ``whole_mix``: a source's words add up to its target."""
+    return _taken(*whole_mix(docs, **options))
+
+
+def _taken(laid: DataFrame, tgt: DataFrame, pieces: DataFrame) -> DataFrame:
     took = pieces.groupBy("source", "start").agg(F.sum("words").alias("__taken")).withColumnsRenamed({"source": "__s2", "start": "__at"})
     out = laid.join(tgt.select(F.col("source").alias("__s"), "source_size", "target"), F.col("source").eqNullSafe(F.col("__s")))
     out = out.join(took, F.col("source").eqNullSafe(F.col("__s2")) & (F.col("start") == F.col("__at")) & (F.col("size") > 0), "left")
@@ -157,7 +218,7 @@ def taken_words(docs: DataFrame, **options: object) -> DataFrame:
 
 def mixed_documents(docs: DataFrame, **options: object) -> DataFrame:
     """Whole rows of the mix: each as often as the mix takes its words, to the nearest whole."""
-    took = taken_words(docs, **options).where("taken > 0").groupBy("doc_id").agg(F.max("size").alias("__size"), F.max("taken").alias("__taken"))
+    took = whole_taken_words(docs, **options).where("taken > 0").groupBy("doc_id").agg(F.max("size").alias("__size"), F.max("taken").alias("__taken"))
     out = docs.join(took.withColumnRenamed("doc_id", "__d"), F.col("doc_id") == F.col("__d"))
     times = F.expr("explode(array_repeat(0, CAST((2 * __taken + __size) DIV (2 * __size) AS int)))")
     return out.select(*docs.columns, times.alias("__copy")).select(*docs.columns)

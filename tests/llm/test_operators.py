@@ -344,6 +344,25 @@ def test_pieces_fill_their_blocks_in_slot_order(docs):
     del laid
 
 
+def test_tiny_sources_are_mixed_whole_beside_a_hot_one(spark):
+    rows = [(i, "w " * 1000, "hot") for i in range(120)] + [(200 + i, "w " * 100, "tiny") for i in range(10)] + [(300 + i, "w " * 1000, None) for i in range(3)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    size, target, took = Counter(), {}, Counter()
+    for r in source_mix.whole_taken_words(docs, block=4096).collect():
+        size[r.source] += r.size
+        target[r.source] = r.target
+        took[r.source] += r.taken
+        assert r.taken <= 2 * r.size
+    assert size == {"hot": 120_000, "tiny": 1000, None: 3000} and took == {s: round(t) for s, t in target.items()}
+    assert took["tiny"] == 2000 and took[None] == 6000
+    assert {r.source for r in source_mix.mixed_documents(docs.where("doc_id < 300"), block=4096).collect()} == {"hot", "tiny"}
+    _, tgt, pieces = source_mix.whole_mix(docs, block=4096)
+    by_slot = Counter()
+    for r in pieces.collect():
+        by_slot[r.slot] += r.words
+    assert all(0 < n <= 4096 for n in by_slot.values()) and sum(n < 4096 for n in by_slot.values()) <= tgt.count()
+
+
 # 10 rules
 
 
