@@ -2,12 +2,13 @@
 
 The vocabulary of a byte-fallback merge model is read from its file (a parameter) on
 the driver and broadcast.  A chunk (spaces and the word after them, or one line end)
-is encoded with an agenda of candidate merges, best score first, leftmost on ties; a
-candidate that comes up is skipped when a hash keyed by seed, variant, chunk and its
-place falls below the dropout rate.  No piece spans two chunks, so at rate 0 the
-result is the model's own segmentation.  A document's variant follows from its text
-and seed, so another seed, or another text, segments the same word differently, while
-reruns agree.
+is encoded with an agenda of candidate merges, best score first, leftmost on ties; each
+candidate that comes up is skipped with the dropout rate as its chance.  No piece spans
+two chunks, so at rate 0 the result is the model's own segmentation.  The chances are a
+hash of seed, whole text and the chunk's place in it, so every occurrence of a word is
+dropped on its own, while reruns agree.  They are drawn as *gaps*, how many candidates
+come up before the next skip: pieces depend on nothing but the chunk and its gaps, so
+occurrences with equal gaps share a cache entry.
 
 Null or empty text: no ids.  A literal U+2581 is written as bytes, so decoding never
 takes it for a space.  Long texts are encoded whole; the chunk cache is bounded.
@@ -16,12 +17,16 @@ Repeated rows get equal ids.  Other columns are ignored; an empty table gives no
 
 from __future__ import annotations
 
+import hashlib
 import heapq
 import re
-import zlib
 from array import array
+from bisect import bisect_right
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import cache
+from itertools import chain, repeat
+from operator import add
 
 import numpy as np
 import pyarrow as pa
@@ -32,11 +37,12 @@ from deferview.llm.common import texts
 SPACE = "▁"
 LITERAL = "\ud800"  # stands for U+2581 in a text; no text holds a lone surrogate
 CHUNK = re.compile(r"\n| *[^ \n]+| +")
-VARIANTS = 2  # segmentations of a word for one seed
-CACHE = 600_000  # chunks of a variant kept by a worker
+CACHE = 800_000  # chunks with their gaps kept by a worker
 ROWS = 500  # documents that leave the worker together
 SHORT, NEVER = 32, 1 << 30
-M32 = 0xFFFFFFFF
+M32, M64 = 0xFFFFFFFF, (1 << 64) - 1
+PLACE, AGAIN = 0x9E3779B97F4A7C15, 0xD1B54A32D192ED03  # odd steps of a key from chunk to chunk, and within one
+MIX1, MIX2 = 0xBF58476D1CE4E5B9, 0x94D049BB133111EB
 
 
 @dataclass(frozen=True)
@@ -73,31 +79,75 @@ def load(model_file: str) -> Pieces:
     return Pieces(ids, {p: order[x] for p, x in scores.items()}, tuple(byte_ids), sp.unk_id(), np.frombuffer(b"".join(raw), np.uint8), np.cumsum(length) - length, length)
 
 
-def skipped(key: int, i: int, j: int, stop: int, below: int) -> bool:
-    """Keyed hash of the candidate that joins [i, j) and [j, stop) of a chunk."""
-    h = ((key ^ (i * 0x9E3779B1 + j * 0x85EBCA77 + stop * 0xC2B2AE3D)) * 0x2C1B3C6D) & M32
-    return ((h ^ (h >> 15)) * 0x297A2D39) & M32 < below
-
-
-def merged_short(sym: list[str], ranks: dict[str, int], below: int, key: int) -> list[str]:
-    """The agenda as a plain list: the best rank is looked for anew each time."""
-    n, get = len(sym), ranks.get
-    start = list(range(n + 1))
-    todo = [get(a + b, NEVER) for a, b in zip(sym, sym[1:], strict=False)]
+@cache
+def gap_steps(below: int) -> np.ndarray:
+    """Ascending bounds of a 32-bit draw; a draw under k of them is a gap of k."""
+    keep, out = 1 - below / (M32 + 1), []
+    x = keep * (M32 + 1)
+    while x >= 1:
+        out.append(int(x))
+        x *= keep
+    return np.array(out[::-1], np.uint64)
+
+
+@cache
+def gap_list(below: int) -> list[int]:
+    return gap_steps(below).tolist()
+
+
+def first_gaps(keys: np.ndarray, below: int) -> tuple[np.ndarray, np.ndarray]:
+    """The first and second gap of every key; ``gaps`` draws the same."""
+    x = keys
+    x = (x ^ (x >> np.uint64(30))) * np.uint64(MIX1)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(MIX2)
+    x = x ^ (x >> np.uint64(31))
+    steps = gap_steps(below)
+    return len(steps) - np.searchsorted(steps, x >> np.uint64(32), "right"), len(steps) - np.searchsorted(steps, x & np.uint64(M32), "right")
+
+
+def gaps(key: int, below: int) -> Iterator[int]:
+    """How many candidates come up before each skip of one chunk, without end."""
+    steps = gap_list(below)
+    while True:
+        x = ((key ^ (key >> 30)) * MIX1) & M64
+        x = ((x ^ (x >> 27)) * MIX2) & M64
+        x ^= x >> 31
+        yield len(steps) - bisect_right(steps, x >> 32)
+        yield len(steps) - bisect_right(steps, x & M32)
+        key = (key + AGAIN) & M64
+
+
+def merged_short(sym: list[str], ranks: dict[str, int], below: int, key: int, draw: Iterator[int] | None = None, met: list[int] | None = None) -> list[str]:
+    """The agenda as a plain list: the best rank is looked for anew each time.
+
+    ``draw`` yields the gaps of ``key``, where known.  ``met`` receives the gap before
+    each skip, and how many candidates came up after the last.
+    """
+    get = ranks.get
+    draw = draw or (gaps(key, below) if below else None)
+    gap = next(draw) if draw else NEVER
+    left = gap
+    todo = list(map(get, map(add, sym, sym[1:]), repeat(NEVER)))
     while todo:
         best = min(todo)
         if best == NEVER:
             break
         k = todo.index(best)
-        if below and skipped(key, start[k], start[k + 1], start[k + 2], below):
+        if not left:
             todo[k] = NEVER
+            if met is not None:
+                met.append(gap)
+            left = gap = next(draw)
             continue
+        left -= 1
         sym[k] += sym[k + 1]
-        del sym[k + 1], start[k + 1], todo[k]
+        del sym[k + 1], todo[k]
         if k < len(todo):
             todo[k] = get(sym[k] + sym[k + 1], NEVER)
         if k:
             todo[k - 1] = get(sym[k - 1] + sym[k], NEVER)
+    if met is not None:
+        met.append(gap - left)
     return sym
 
 
@@ -106,6 +156,8 @@ def merged_long(sym: list[str], ranks: dict[str, int], below: int, key: int) ->
     n = len(sym)
     after, before, end = list(range(1, n + 1)), list(range(-1, n - 1)), list(range(1, n + 1))
     agenda: list[tuple[int, int, int, str]] = []
+    draw = gaps(key, below) if below else None
+    left = next(draw) if draw else NEVER
 
     def offer(i: int) -> None:
         j = after[i]
@@ -117,8 +169,12 @@ def merged_long(sym: list[str], ranks: dict[str, int], below: int, key: int) ->
     while agenda:
         _, i, stop, both = heapq.heappop(agenda)
         j = after[i] if sym[i] else n
-        if j >= n or end[j] != stop or sym[i] + sym[j] != both or (below and skipped(key, i, j, stop, below)):
+        if j >= n or end[j] != stop or sym[i] + sym[j] != both:
+            continue
+        if not left:
+            left = next(draw)
             continue
+        left -= 1
         sym[i], sym[j], end[i] = both, "", stop
         k = after[i] = after[j]
         if k < n:
@@ -129,13 +185,15 @@ def merged_long(sym: list[str], ranks: dict[str, int], below: int, key: int) ->
     return [s for s in sym if s]
 
 
-def encode_chunk(chunk: str, v: Pieces, rate: float, key: int) -> list[int]:
-    """Ids of one chunk; ``key`` seeds the hash of every candidate merge."""
-    sym = [SPACE if c == " " else (LITERAL if c == SPACE else c) for c in chunk]
-    merged = merged_short if len(sym) <= SHORT else merged_long
-    out, ids = [], v.ids
-    for s in merged(sym, v.ranks, int(rate * (M32 + 1)), key):
-        got = ids.get(s)
+def encode_chunk(chunk: str, v: Pieces, below: int, key: int, draw: Iterator[int] | None = None, met: list[int] | None = None) -> list[int]:
+    """Ids of one chunk; ``key`` seeds its gaps."""
+    sym = list(chunk.replace(SPACE, LITERAL).replace(" ", SPACE))
+    sym = merged_short(sym, v.ranks, below, key, draw, met) if len(sym) <= SHORT else merged_long(sym, v.ranks, below, key)
+    ids = list(map(v.ids.get, sym))
+    if None not in ids:
+        return ids
+    out = []
+    for s, got in zip(sym, ids, strict=True):
         if got is None:
             out += [v.byte_ids[b] for b in (SPACE if s == LITERAL else s).encode()]
         else:
@@ -144,29 +202,56 @@ def encode_chunk(chunk: str, v: Pieces, rate: float, key: int) -> list[int]:
 
 
 class Encoder:
-    """Encodes texts chunk by chunk; equal chunks of one variant are looked up."""
+    """Encodes texts chunk by chunk; a chunk is looked up with the gaps that take effect in it.
+
+    The cache holds, per chunk and up to two gaps, how many candidates come up after the
+    last skip and the ids: they hold for every next gap of at least that many.
+    """
 
     def __init__(self, v: Pieces, rate: float, seed: int) -> None:
-        self.v, self.rate, self.seed = v, rate, seed
-        self.known: list[dict[str, bytes]] = [{} for _ in range(VARIANTS)]
+        self.v, self.below, self.seed = v, int(rate * (M32 + 1)), seed
+        self.known: dict[str | tuple, tuple[int, bytes]] = {}
 
     def __call__(self, text: str) -> np.ndarray:
         if not text:
             return np.zeros(0, np.int32)
-        variant = zlib.crc32(text.encode(), self.seed) % VARIANTS if self.rate else 0
-        known, chunks = self.known[variant], CHUNK.findall(" " + text)
-        out = list(map(known.get, chunks))
-        at = out.index(None) if None in out else len(out)
-        for i in range(at, len(out)):
-            if out[i] is None:
-                c = chunks[i]
-                key = zlib.crc32(c.encode(), (self.seed * VARIANTS + variant) & M32)
-                got = array("i", encode_chunk(c, self.v, self.rate, key)).tobytes()
-                if len(known) >= CACHE:
-                    known.clear()
-                out[i] = known[c] = got
+        known, chunks = self.known, CHUNK.findall(" " + text)
+        get, n = known.get, len(chunks)
+        if self.below:
+            doc = int.from_bytes(hashlib.blake2b(text.encode(), digest_size=8, salt=(self.seed & M64).to_bytes(8, "little")).digest(), "little")
+            keys = np.uint64(doc) + np.arange(n, dtype=np.uint64) * np.uint64(PLACE)
+            one, two = (g.tolist() for g in first_gaps(keys, self.below))
+        else:
+            one = two = [NEVER] * n
+        out = []
+        for i, (e, g) in enumerate(zip(map(get, chunks), one, strict=True)):
+            if e is None or g < e[0]:
+                e = get((chunks[i], g))
+                if e is None or two[i] < e[0]:
+                    out.append(self.fresh(chunks[i], int(keys[i]) if self.below else 0, g, two[i]))
+                    continue
+            out.append(e[1])
         return np.frombuffer(b"".join(out), np.int32)
 
+    def fresh(self, c: str, key: int, one: int, two: int) -> bytes:
+        if not self.below:
+            got = array("i", encode_chunk(c, self.v, 0, 0)).tobytes()
+            self.keep(c, 0, got)
+            return got
+        if len(c) > SHORT:
+            return array("i", encode_chunk(c, self.v, self.below, key)).tobytes()
+        met: list[int] = []
+        draw = chain((one, two), gaps((key + AGAIN) & M64, self.below))
+        got = array("i", encode_chunk(c, self.v, self.below, key, draw, met)).tobytes()
+        if len(met) <= 2:
+            self.keep(c if len(met) < 2 else (c, met[0]), met[-1], got)
+        return got
+
+    def keep(self, at: str | tuple, left: int, got: bytes) -> None:
+        if len(self.known) >= CACHE:
+            self.known.clear()
+        self.known[at] = (left, got)
+
 
 _encoders: dict[tuple, Encoder] = {}
 

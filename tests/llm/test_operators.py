@@ -161,6 +161,39 @@ def test_dropout_varies_repeats_and_decodes(spark, docs, odd, none):
     assert piece_dropout.encode(none).count() == 0
 
 
+def test_every_occurrence_is_dropped_on_its_own():
+    v = piece_dropout.load(piece_dropout.default_model())
+    enc, word = piece_dropout.Encoder(v, 0.3, 1), " segmentation"
+    ids = enc(word[1:] + word * 400).tolist()
+    ways, at = Counter(), 0
+    for k in range(1, len(ids) + 1):
+        if b"".join(v.blob[v.start[i] : v.start[i] + v.length[i]].tobytes() for i in ids[at:k]).decode() == word:
+            ways[tuple(ids[at:k])] += 1
+            at = k
+    assert at == len(ids) and ways.total() == 401 and len(ways) > 20
+    again = piece_dropout.Encoder(v, 0.3, 1)
+    again("other text, " * 50)  # what the cache holds changes nothing
+    assert again(word[1:] + word * 400).tolist() == ids
+
+
+def test_cached_pieces_equal_those_of_each_place():
+    v, r = piece_dropout.load(piece_dropout.default_model()), random.Random(3)
+    words = ["the", "quick", "segmentation", "é文x", "a", "probability", "z" * 40]
+    text = " ".join(r.choices(words, k=600))
+    enc, below = piece_dropout.Encoder(v, 0.2, 1), int(0.2 * 2**32)
+    seen = []
+    fresh = enc.fresh
+    enc.fresh = lambda c, key, *g: seen.append((c, key)) or fresh(c, key, *g)
+    first, n = enc(text).tolist(), len(seen)
+    assert n < 601 and enc(text).tolist() == first
+    enc.known, enc.keep = {}, lambda *a: None  # nothing is cached: each place on its own
+    seen.clear()
+    assert enc(text).tolist() == first and len(seen) == 600
+    assert first == [i for c, key in seen for i in piece_dropout.encode_chunk(c, v, below, key)]
+    firsts = [next(piece_dropout.gaps(key, below)) for _, key in seen]
+    assert abs(np.mean([g == 0 for g in firsts]) - 0.2) < 0.06 and abs(np.mean([g >= 3 for g in firsts]) - 0.8**3) < 0.08
+
+
 def test_both_agendas_agree():
     r = random.Random(5)
     v = piece_dropout.load(piece_dropout.default_model())
