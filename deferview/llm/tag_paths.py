@@ -5,8 +5,11 @@ tags (with class words) from the root to it.  Per path, text length and punctuat
 per block are aggregated, smoothed over neighbouring paths in page order, fused with
 the share of link text and with what the tags say, and thresholded.  The nearest
 common ancestor of the chosen paths is the content node; every block below it is
-kept, but for paths whose tags or class words mark menus, headers, footers, sidebars,
-notices, adverts, forms, scripts, styles or reader comments.
+kept, but for paths whose tags mark menus, headers, footers, forms, scripts or styles,
+and for those whose class words mark side matter (menus, sidebars, notices, adverts,
+reader comments) and that are not chosen themselves.  Class words are a penalty in the
+score; they say nothing on html, body, main and article, nor on an element that holds
+most of the page's text.
 
 Null or empty html: empty text.  Broken markup: unclosed blocks end where HTML lets
 them end, stray "<" is text.  Long pages are read whole.  Repeated rows give repeated
@@ -40,7 +43,10 @@ GOOD = frozenset("article content main post entry story body text page".split())
 JUNK_ROLES = frozenset("navigation banner contentinfo complementary search form dialog alert menu menubar".split())
 STOPS = re.compile(r"[.,;:!?…。，、；：！？]")
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[(.*?)(?:\]\]>|\Z)|<[!?][^>]*>|<(/?)([A-Za-z][^\s/>]*)((?:[^>\"']*(?:\"[^\"]*\"|'[^']*'))*[^>\"']*|[^>]*)>", re.S)
-ATTR = re.compile(r"\b(class|id|role|hidden|aria-hidden)\b(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+)))?", re.I)
+ATTR = re.compile(r"([^\s\"'<>/=]+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+)))?")
+WHOLE = frozenset("html body main article".split())  # class words never mark these
+SIDE_FACTOR = 0.02  # of the score of a path that class words mark
+OUTSIDE = 20  # an element holds the main text unless a 20th of the page is content words' text elsewhere
 KEEP_SHARE = 0.3  # of the best path's fused score
 
 
@@ -50,6 +56,7 @@ class Path:
     tag: str
     junk: bool
     good: bool
+    side: bool = False
     blocks: int = 0
     chars: int = 0
     stops: int = 0
@@ -62,10 +69,10 @@ class Page:
     blocks: list[tuple[int, str]] = field(default_factory=list)
 
 
-def marks(tag: str, attrs: str, inside_good: bool) -> tuple[str, bool, bool]:
-    """Path label of a tag, whether it is junk, whether it says content."""
-    junk, good, label = tag in DROPPED, tag in ("article", "main"), tag
-    weak = tag == "header"
+def marks(tag: str, attrs: str, inside_good: bool) -> tuple[str, bool, bool, bool]:
+    """Path label of a tag, whether it is junk, whether it says content, whether class words say side matter."""
+    junk, good, side, label = tag in DROPPED, tag in ("article", "main"), False, tag
+    weak = False
     if attrs and not attrs.isspace():
         for name, *values in ATTR.findall(attrs):
             name, value = name.lower(), "".join(values)
@@ -77,9 +84,11 @@ def marks(tag: str, attrs: str, inside_good: bool) -> tuple[str, bool, bool]:
             elif name in ("class", "id"):
                 words = re.sub(r"(?<=[a-z])(?=[A-Z])", " ", value).lower()
                 words = [w for w in re.split(r"[^a-z]+", words) if w]
-                junk, weak, good = junk or not JUNK.isdisjoint(words), weak or not WEAK_JUNK.isdisjoint(words), good or not GOOD.isdisjoint(words)
+                side, weak, good = side or not JUNK.isdisjoint(words), weak or not WEAK_JUNK.isdisjoint(words), good or not GOOD.isdisjoint(words)
                 label += "." + ".".join(words)
-    return label, junk or (weak and not inside_good and not (good and tag != "header")), good and not junk
+    junk = junk or (tag == "header" and not inside_good)
+    side = tag not in WHOLE and (side or (weak and not inside_good and not good))
+    return label, junk, good and not junk, side
 
 
 def read(html: str) -> Page:
@@ -153,18 +162,40 @@ def read(html: str) -> Page:
         if tag in VOID:
             continue
         up = page.paths[stack[-1][1]]
-        label, junk, good = marks(tag, m[4], up.good)
+        label, junk, good, side = marks(tag, m[4], up.good)
         key = (stack[-1][1], label)
         if key not in known:
             known[key] = len(page.paths)
-            page.paths.append(Path(stack[-1][1], tag, junk or up.junk, good or up.good))
+            page.paths.append(Path(stack[-1][1], tag, junk or up.junk, good or up.good, side))
         stack.append((tag, known[key]))
     if at < len(html):
         text.append(html[at:])
     flush()
+    settle_sides(page.paths)
     return page
 
 
+def settle_sides(paths: list[Path]) -> None:
+    """Side marks that stand, handed down to descendants.
+
+    A mark falls on an element that holds over half of the page's text, unless a path
+    that says content, and that no mark covers, has text elsewhere.
+    """
+    if not any(p.side for p in paths):
+        return
+    held = [0 if p.junk else p.chars for p in paths]
+    for i in range(len(paths) - 1, 0, -1):  # parents come before children
+        held[paths[i].parent] += held[i]
+    for i, p in enumerate(paths):
+        if p.side and i and not paths[p.parent].side and 2 * held[i] > held[0]:
+            covered, elsewhere = [False] * len(paths), 0
+            for k, q in enumerate(paths):
+                covered[k] = q.side or (k > 0 and covered[q.parent])
+                elsewhere += q.chars if q.good and not q.junk and not covered[k] else 0
+            p.side = OUTSIDE * elsewhere >= held[0]
+        p.side = p.side or (i > 0 and paths[p.parent].side)
+
+
 def _after(stack: list[tuple[str, int]], scope: tuple[str, ...]) -> int:
     return max((i + 1 for i, (t, _) in enumerate(stack) if t in scope), default=1)
 
@@ -179,15 +210,15 @@ def fused(paths: list[Path]) -> list[float]:
         p = paths[i]
         if p.junk:
             continue
-        near = [(raw[k + d], w) for d, w in kernel if 0 <= k + d < len(seen) and not paths[seen[k + d]].junk]
+        near = [(raw[k + d], w) for d, w in kernel if 0 <= k + d < len(seen) and not paths[seen[k + d]].junk and paths[seen[k + d]].side == p.side]
         total = sum(w for _, w in near)
         chars, stops = (sum(x[j] * w for x, w in near) / total for j in (0, 1))
-        out[i] = log1p(chars) * (1 + log1p(stops)) * log1p(p.chars) * (1 - 0.9 * p.link / p.chars) * (3 if p.good else 1)
+        out[i] = log1p(chars) * (1 + log1p(stops)) * log1p(p.chars) * (1 - 0.9 * p.link / p.chars) * (3 if p.good else 1) * (SIDE_FACTOR if p.side else 1)
     return out
 
 
 def content(page: Page) -> list[str]:
-    """Blocks below the content node, junk paths left out."""
+    """Blocks below the content node; junk paths, and side paths that are not chosen, left out."""
     paths, score = page.paths, fused(page.paths)
     best = max(score)
     if best <= 0:
@@ -213,7 +244,8 @@ def content(page: Page) -> list[str]:
     under[node] = True
     for i in range(node + 1, len(paths)):  # parents come before children
         under[i] = under[paths[i].parent]
-    return [s for i, s in page.blocks if under[i] and not paths[i].junk]
+    picked = set(chosen)
+    return [s for i, s in page.blocks if under[i] and not paths[i].junk and (not paths[i].side or i in picked)]
 
 
 def main_text(html: str) -> str:

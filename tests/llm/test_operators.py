@@ -308,6 +308,20 @@ def test_main_text_by_hand():
     assert tag_paths.main_text(short) == "S.\n\nS."
 
 
+def test_marks_of_wrappers_never_empty_a_page():
+    body = "<h1>Title</h1><p>Some words, and more of them. They go on, and on.</p><p>A second paragraph, of many words.</p>"
+    want = "Title\n\nSome words, and more of them. They go on, and on.\n\nA second paragraph, of many words."
+    ad = '<div class="ad">Buy now, please.</div>'
+    for a, z in [
+        ('<div style="overflow:hidden">', "</div>"), ('<div title="hidden" data-id="share-1">', "</div>"), ('<main class="content no-sidebar">', "</main>"),
+        ('<article class="post related">', "</article>"), ('<div class="layout sidebar-left">', "</div>"), ('<div id="modal"><div class="text">', "</div></div>"),
+    ]:
+        assert tag_paths.main_text(f"<html><body>{a}{body}{z}{ad}</body></html>") == want, a
+        assert tag_paths.main_text(f'<html class="menu"><body class="has-sidebar">{ad}{a}{body}{z}</body></html>') == want, a
+    assert tag_paths.main_text('<body><div class="ad"><p>Only this, here.</p></div><div class="menu"><p>And this, there.</p></div></body>')
+    assert tag_paths.main_text(f"<body><div hidden>Not, shown.</div><div>{body}</div></body>") == want
+
+
 def test_odd_pages(spark):
     rows = [(1, "u", None), (2, None, ""), (3, "u", PAGE), (3, "u", PAGE), (4, "u", "<div>" * 3000 + "deep. text, here" + "</div>" * 3000), (5, "u", "<p>" + "long text, so long. " * 20000)]
     pages = spark.createDataFrame([(*r, "x", 1) for r in rows], "page_id long, url string, html string, text string, n_chars long")
