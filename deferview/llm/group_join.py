@@ -12,8 +12,9 @@ Links (Jaccard >= 0.75) and their components are found in these steps:
 4. The token-group matrix holds, per token and group, that some member has the token
    in its prefix.  The row sum of a node's tokens bounds its overlap with each member;
    groups whose bound falls short stay closed.  Only the others are opened and their
-   members compared.  Members of one group are never compared with each other, so a
-   group of thousands of near copies costs a comparison for each, not for each pair.
+   members compared.  For components members of one group are never compared with each
+   other, so a group of thousands of near copies costs a comparison for each, not for
+   each pair; ``jaccard_links``, which counts every link, compares them by blocks.
 5. Components of all links give every document its class.
 
 Nothing is sampled or capped: a hint that is missed (heavy hitters, leaders, bitmap)
@@ -356,10 +357,43 @@ def open_groups(lists: DataFrame, groups: DataFrame) -> DataFrame:
     return sums.where(f"s0 <= s1 + 1e-6 AND m + 1e-6 >= least({need('s0')}, {need('s1')})").select("node", "g", "g_members", "who")
 
 
-def jaccard_components(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, component_id, n_links_seen of every row.
+def group_counts(groups: DataFrame, sets: DataFrame, copies: DataFrame, percent: int = 75) -> DataFrame:
+    """node, k: rows (``copies`` of nodes) that link with a node inside its own group, its own copies left out.
 
-    component_id is the least doc_id of all rows reachable by links.
+    A group is dealt into blocks of about MEMBERS sets, each compared with each.
+    """
+    shape = groups.groupBy("comp").agg(F.count(F.lit(1)).alias("m")).where("m > 1").select("comp", F.ceil(F.col("m") / MEMBERS).cast("int").alias("nb"))
+    dealt = groups.join(shape, "comp").withColumn("own", F.pmod(F.xxhash64("node"), F.col("nb")).cast("int")).join(sets.select("node", "toks"), "node").join(copies, "node")
+    dealt = materialise(dealt, "dealt")
+    other = F.explode(F.sequence(F.lit(0), F.col("nb") - 1))
+    left = dealt.select("comp", F.col("own").alias("mb"), other.alias("qb"), "node", "copies", "toks")
+    right = dealt.select("comp", F.col("own").alias("qb"), other.alias("mb"), "node", "toks")
+
+    def compare(mine: pa.Table, asking: pa.Table) -> pa.Table:
+        out = np.zeros(asking.num_rows, np.int64)
+        if mine.num_rows and asking.num_rows:
+            sets_ = [np.frombuffer(x.as_buffer(), np.uint64) for x in mine.column("toks")]
+            node, size = mine.column("node").to_numpy(), np.array([len(x) for x in sets_])
+            weight = mine.column("copies").to_numpy()
+            tok, of = np.concatenate(sets_), np.repeat(np.arange(len(size)), size)
+            order = np.argsort(tok)
+            tok, of = tok[order], of[order]
+            for i, (q, x) in enumerate(zip(asking.column("node").to_pylist(), asking.column("toks"), strict=True)):
+                x = np.frombuffer(x.as_buffer(), np.uint64)
+                lo, hi = np.searchsorted(tok, x, "left"), np.searchsorted(tok, x, "right")
+                n = hi - lo
+                at = np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(n.sum())
+                both = np.bincount(of[at], minlength=len(size))
+                out[i] = weight[(100 * both >= percent * (len(x) + size - both)) & (node != q)].sum()
+        return pa.table({"node": asking.column("node"), "k": pa.array(out)})
+
+    return left.groupBy("comp", "mb", "qb").cogroup(right.groupBy("comp", "mb", "qb")).applyInArrow(compare, "node long, k long").groupBy("node").agg(F.sum("k").alias("k"))
+
+
+def classes_of(docs: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
+    """Rows (doc_id, n, node), nodes (node, rep, comp), links (a, b) and groups (node, comp).
+
+    The links are all of those between two groups, and of a group those with its leader.
     """
     found = materialise(members(docs), "members")
     rows = found.where("n IS NOT NULL")
@@ -391,11 +425,42 @@ def jaccard_components(docs: DataFrame) -> DataFrame:
     # two different sets with one 64-bit digest would be told apart by the second digest: stop, never merge
     classes = classes.select("node", F.when(F.col("c0") == F.col("c1"), F.col("rep")).otherwise(F.raise_error(F.lit("set digests collide")).cast("long")).alias("rep"))
     named = classes.join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-    named = materialise(named, "named")
+    return rows, materialise(named, "named"), links, groups
+
+
+def jaccard_components(docs: DataFrame) -> DataFrame:
+    """doc_id, n_shingles, component_id of every row.
+
+    component_id is the least doc_id of all rows reachable by links.
+    """
+    rows, named, _, _ = classes_of(docs)
+    return _with_components(rows, named).select("doc_id", "n_shingles", "component_id")
+
+
+def jaccard_links(docs: DataFrame) -> DataFrame:
+    """As ``jaccard_components``, with n_links: how many other rows a row links with, copies included."""
+    rows, named, links, groups = classes_of(docs)
+    copies = materialise(rows.where("node IS NOT NULL").groupBy("node").agg(F.count(F.lit(1)).alias("copies")), "copies")
+    label = lambda c: groups.select(F.col("node").alias(c), F.col("comp").alias(f"g{c}"))
+    pairs = links.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    pairs = pairs.join(label("a"), "a", "left").join(label("b"), "b", "left").where("coalesce(ga, a) <> coalesce(gb, b)")
+    across = materialise(pairs.select(F.explode(F.array(F.struct(F.col("a").alias("of"), F.col("b").alias("node")), F.struct(F.col("b").alias("of"), F.col("a").alias("node")))).alias("x")).select("x.of", "x.node"), "across")
+    across = across.join(copies, "node").groupBy(F.col("of").alias("node")).agg(F.sum("copies").alias("k"))
+    sets = materialise(sets_of(docs, groups.select("node")), "sets")
+    release(docs.sparkSession)
+    inside = group_counts(groups, sets, copies)
+    counted = copies.select("node", (F.col("copies") - 1).alias("k")).unionByName(across).unionByName(inside).groupBy("node").agg(F.sum("k").alias("n_links"))
+    counted = materialise(counted, "counted").withColumnRenamed("node", "__of")
+    discard(sets)
+    out = _with_components(rows, named)
+    return out.join(counted, F.col("node") == F.col("__of"), "left").select("doc_id", "n_shingles", "component_id", F.coalesce("n_links", F.lit(0)).alias("n_links"))
+
+
+def _with_components(rows: DataFrame, named: DataFrame) -> DataFrame:
     least = named.groupBy("comp").agg(F.min("rep").alias("component_id"))
     ids = named.join(least, "comp").select(F.col("node").alias("__node"), "component_id")
     out = rows.join(ids, F.col("node") == F.col("__node"), "left")
-    return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
+    return out.select("doc_id", "node", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
 def one_per_group(docs: DataFrame) -> DataFrame:

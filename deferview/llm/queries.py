@@ -61,6 +61,11 @@ def op9_whole_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return source_mix.whole_taken_words(table(spark, sf_dir, "documents"))
 
 
+def op5_jaccard_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """op5 with every document's number of links."""
+    return group_join.jaccard_links(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {k: v for k, v in globals().items() if k.startswith("op") and callable(v)}
 

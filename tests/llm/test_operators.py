@@ -269,6 +269,36 @@ def test_join_equals_all_pairs_on_drifting_chains(spark):
     assert sorted((tuple(x) for x in got), key=str) == brute_components(rows)
 
 
+def test_every_link_is_counted(spark, odd, none, monkeypatch):
+    monkeypatch.setattr(group_join, "MEMBERS", 8)
+    monkeypatch.setattr(group_join, "ASKERS", 4)
+    r = random.Random(4)
+    words = [f"w{i}" for i in range(300)]
+    rows = []
+    for f in range(3):
+        base = r.choices(words, k=60 + 40 * f)
+        for _ in range(25):
+            w = list(base)
+            for _ in range(r.randint(0, 4)):
+                w[r.randrange(len(w))] = r.choice(words)
+            rows.append((len(rows), " ".join(w)))
+    for _ in range(20):  # chains
+        w = r.choices(words, k=50)
+        for _ in range(4):
+            rows.append((len(rows), " ".join(w)))
+            w = [*w[r.randint(0, 3) :], r.choice(words)]
+    rows += [(len(rows), rows[3][1]), (len(rows) + 1, rows[3][1].upper())]
+    for docs in (spark.createDataFrame(rows, "doc_id long, text string").repartition(5), odd):
+        sets = []
+        for d in docs.collect():
+            w = WORD.findall((d.text or "").lower())
+            sets.append((d.doc_id, {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set()))
+        want = [(d, sum(100 * len(a & b) >= 75 * len(a | b) for j, (_, b) in enumerate(sets) if j != i and a and b)) for i, (d, a) in enumerate(sets)]
+        got = group_join.jaccard_links(docs).collect()
+        assert sorted(((x.doc_id, x.n_links) for x in got), key=str) == sorted(want, key=str)
+    assert group_join.jaccard_links(none).count() == 0
+
+
 def test_join_of_odd_rows(odd, none):
     got = group_join.jaccard_components(odd).collect()
     assert sorted((tuple(x) for x in got), key=str) == brute_components([(r.doc_id, r.text) for r in odd.collect()])
