@@ -21,9 +21,9 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each class of the n-gram Jaccard join: the one of the least id."""
+    """One row of each class of the n-gram Jaccard join, that of the least id; rows without words stay."""
     release(spark)
-    return group_join.one_per_group(docs)
+    return group_join.one_row_per_class(docs)
 
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

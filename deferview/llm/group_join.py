@@ -33,9 +33,10 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
 from deferview.llm import textkit as tk
-from deferview.llm.common import discard, materialise, release, texts
+from deferview.llm.common import discard, importable, materialise, release, texts
 
 WORDS = 5
 #: Heavy hitters known to every task, at most; a token counts as one from HEAVY_LEAST in one task on.
@@ -463,7 +464,41 @@ def _with_components(rows: DataFrame, named: DataFrame) -> DataFrame:
     return out.select("doc_id", "node", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
+def with_nodes(docs: DataFrame) -> DataFrame:
+    """All columns and __node, the digest of the row's set (null: no words)."""
+    importable(docs.sparkSession)
+    at = docs.columns.index("text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for b in tk.blocks(pa.compute.fill_null(batch.column(at), "")):
+                tok, of, n = shingle_sets(b)
+                node, _ = set_keys(tok, of, n)
+                part = batch.slice(b.first, len(n))
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.compute.if_else(pa.array(n == 0), None, pa.array(node))], names=[*batch.schema.names, "__node"])
+
+    return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField("__node", LongType())]))
+
+
+def one_row_per_class(docs: DataFrame) -> DataFrame:
+    """One row of each class, that of the least id (rows without an id last), all columns.
+
+    Rows with equal ids and sets: the least text.  Rows without words are in no class
+    and all stay.
+    """
+    rows, named, _, _ = classes_of(docs)
+    have = rows.where("node IS NOT NULL").groupBy("node", "doc_id").agg(F.count(F.lit(1)).alias("same"))
+    best = have.join(named.select("node", "comp"), "node").groupBy("comp").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "node", "same")).alias("x"))
+    keep = materialise(best.select(F.col("x.node").alias("__of"), F.col("x.doc_id").alias("__id"), F.col("x.same").alias("__same")), "keep")
+    release(docs.sparkSession)
+    met = with_nodes(docs).join(keep, (F.col("__node") == F.col("__of")) & F.col("doc_id").eqNullSafe(F.col("__id")), "left").where("__node IS NULL OR __of IS NOT NULL")
+    met = materialise(met.drop("__of", "__id"), "kept")
+    first = F.row_number().over(Window.partitionBy("__node").orderBy("text"))
+    repeated = met.where("__same > 1").withColumn("__n", first).where("__n = 1")
+    return met.where("__same IS NULL OR __same = 1").select(*docs.columns).unionByName(repeated.select(*docs.columns))
+
+
 def one_per_group(docs: DataFrame) -> DataFrame:
-    """Rows of the documents that are the least id of their class, all columns."""
+    """Rows of the documents that are the least id of their class, all columns; rows without an id are not among them."""
     keep = jaccard_components(docs).where("doc_id = component_id").select("doc_id").distinct()
     return docs.join(keep, "doc_id", "left_semi")

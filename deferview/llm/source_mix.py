@@ -23,7 +23,7 @@ by side.  An empty table gives no rows.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from deferview.llm.common import WORD, materialise
@@ -217,8 +217,20 @@ def _taken(laid: DataFrame, tgt: DataFrame, pieces: DataFrame) -> DataFrame:
 
 
 def mixed_documents(docs: DataFrame, **options: object) -> DataFrame:
-    """Whole rows of the mix: each as often as the mix takes its words, to the nearest whole."""
-    took = whole_taken_words(docs, **options).where("taken > 0").groupBy("doc_id").agg(F.max("size").alias("__size"), F.max("taken").alias("__taken"))
-    out = docs.join(took.withColumnRenamed("doc_id", "__d"), F.col("doc_id") == F.col("__d"))
-    times = F.expr("explode(array_repeat(0, CAST((2 * __taken + __size) DIV (2 * __size) AS int)))")
-    return out.select(*docs.columns, times.alias("__copy")).select(*docs.columns)
+    """Whole rows of the mix: each as often as the mix takes its words, to the nearest whole.
+
+    Rows meet their counts by id, source and size, nulls too; rows that share all three
+    share out their counts, the first texts the larger ones.
+    """
+    key = ["doc_id", "source", "size"]
+    took = whole_taken_words(docs, **options).where("size > 0").withColumn("times", F.expr("CAST((2 * taken + size) DIV (2 * size) AS int)"))
+    took = took.groupBy(*key).agg(F.sort_array(F.collect_list("times"), asc=False).alias("__times")).where("__times[0] > 0")
+    took = materialise(took.select(*[F.col(c).alias(f"__{c}") for c in key], "__times"), "times")
+    mine = {"doc_id": F.col("doc_id"), "source": F.col("source"), "size": F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long")}
+    same = [c.eqNullSafe(F.col(f"__{k}")) for k, c in mine.items()]
+    even, uneven = "__times[0] = element_at(__times, -1)", "__times[0] > element_at(__times, -1)"
+    met = lambda which: docs.join(took.where(which), same[0] & same[1] & same[2])
+    place = F.row_number().over(Window.partitionBy("__doc_id", "__source", "__size").orderBy("text"))
+    shared = met(uneven).withColumn("__place", place).select(*docs.columns, F.expr("__times[__place - 1]").alias("__n"))
+    rows = met(even).select(*docs.columns, F.expr("__times[0]").alias("__n")).unionByName(shared)
+    return rows.select(*docs.columns, F.expr("explode(array_repeat(0, __n))").alias("__copy")).select(*docs.columns)

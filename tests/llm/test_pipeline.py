@@ -27,6 +27,17 @@ def test_stages_take_effect(spark, sf):
     assert len(last) == kept.count() and all(r.lossless for r in last)
 
 
+def test_rows_without_or_with_repeated_ids_are_kept_once(spark, odd):
+    got = Counter((r.doc_id, r.text) for r in corpus_pipeline.near_duplicates(spark, odd, "").collect())
+    want = {(r.doc_id, r.text) for r in odd.collect() if r.doc_id not in (5, 7, 8)}
+    assert set(got) == want and set(got.values()) == {1}
+    rows = [(1, "alpha beta gamma delta", "a"), (1, "other words with one id", "a"), (None, "no id and unique words here", "a"), (None, "ALPHA beta gamma delta", "b")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    assert sorted(map(str, corpus_pipeline.near_duplicates(spark, docs, "").collect())) == sorted(map(str, docs.collect()[:3]))
+    mixed = Counter((r.doc_id, r.text) for r in corpus_pipeline.mix(spark, docs, "").collect())
+    assert {(None, rows[2][1]), (None, rows[3][1])} <= set(mixed)
+
+
 def test_ten_queries_are_registered():
     names = queries.queries()
     assert sorted({int(n[2:].split("_")[0]) for n in names}) == list(range(1, 11)) and set(queries.oracle_sql()) <= set(names)
