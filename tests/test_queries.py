@@ -33,6 +33,11 @@ def test_query_equals_sql(spark, sf, duck, name):
     assert rows_of(q.QUERIES[name](spark, sf).toPandas()) == rows_of(duck.execute(q.SQL[name]).df())
 
 
+def test_stream_of_all_24_hours_equals_sql(spark, sf, duck):
+    got = rows_of(q.QUERIES["stream_whole_day_w1e"](spark, sf).toPandas())
+    assert got == rows_of(duck.execute(q.SQL["stream_whole_day_w1e"]).df()) != rows_of(duck.execute(q.SQL["stream_day_w1e"]).df())
+
+
 def test_naive_counts_differ_where_the_state_bug_bites(spark, sf):
     for name in ("bug_join_literal", "bug_monus_literal", "bug_join_tables", "bug_selfjoin"):
         got = {r.method: r.copies for r in q.QUERIES[name](spark, sf).collect()}
