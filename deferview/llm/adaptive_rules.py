@@ -5,11 +5,14 @@ turns three of them into mergeable quantile sketches: counts per value bucket,
 kept per (lang, source), added up to (lang) and to the whole corpus.  Adding two
 sketches adds their counts, so the result depends neither on partitions nor on
 order.  ``thresholds`` reads an upper fence from each sketch, and ``judge`` joins
-the fences to the measures.
+the fences to the measures.  No fence has a fixed part: where a group's values spread,
+it follows the quartiles, where most of them are equal (repeated lines), the sketch's
+far tail.
 
 Null or empty text: all counts 0, fails the base rule.  Null lang or source: a
 group of its own.  Columns other than doc_id, text, lang, source are ignored.
-Repeated rows are measured and judged one by one.  An empty table gives no rows.
+Repeated rows are measured and judged one by one.  A value equal to its fence is kept.
+Long texts are read whole.  An empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -22,19 +25,28 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from deferview.llm import textkit as tk
-from deferview.llm.common import materialise
+from deferview.llm.common import discard, materialise
 
 SYMBOLS = np.zeros(256, bool)
 SYMBOLS[list(b"#*$%&|<>")] = True
 WINDOW = 5
-MEASURES = "n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, n_lines long"
-#: Value of a rule (whole number, larger is worse) -> smallest fence of ``op10_adaptive_rules``, in its own unit.
-RULES = {"symbol_pm": 60, "dup_line_pm": 600, "word_len_x10": 120}
+#: ASCII punctuation.
+MARKS = np.zeros(256, bool)
+MARKS[[*range(0x21, 0x30), *range(0x3A, 0x41), *range(0x5B, 0x61), *range(0x7B, 0x7F)]] = True
+MEASURES = "n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, n_lines long, n_marks long"
+#: Values of the rules, whole numbers, larger is worse.
+RULES = {
+    "mark_pm": "CASE WHEN word_chars > 0 THEN (1000 * n_marks) DIV word_chars ELSE 0 END",
+    "dup_line_pm": "CASE WHEN n_lines > 0 THEN (1000 * n_dup_lines) DIV n_lines ELSE 0 END",
+    "word_len_pc": "CASE WHEN n_words > 0 THEN (100 * word_chars) DIV n_words ELSE 0 END",
+}
+#: Buckets of a sketch for each doubling, as a power of two.
+FINE = 6
 
 
 def _measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        n, cols = batch.num_rows, [[] for _ in range(6)]
+        n, cols = batch.num_rows, [[] for _ in range(7)]
         for b in tk.blocks(batch.column("text")):
             rows = len(b.offs) - 1
             inside = ~tk.SPACE[b.data]
@@ -51,7 +63,16 @@ def _measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             has_word = np.searchsorted(s, le, "left") > np.searchsorted(s, ls, "left")
             ls, le, lrow = ls[has_word], le[has_word], lrow[has_word]
             _, first = tk.first_seen(lrow, tk.span_hash(b.data, ls, le), rows)
-            for c, x in zip(cols, (words, tk.counts(inside & ((b.data & 0xC0) != 0x80), b.offs), tk.counts(SYMBOLS[b.data], b.offs), np.bincount(lrow[~first], minlength=rows), np.bincount(row[covered], minlength=rows), np.bincount(lrow, minlength=rows)), strict=True):
+            found = (
+                words,
+                tk.counts(inside & ((b.data & 0xC0) != 0x80), b.offs),
+                tk.counts(SYMBOLS[b.data], b.offs),
+                np.bincount(lrow[~first], minlength=rows),
+                np.bincount(row[covered], minlength=rows),
+                np.bincount(lrow, minlength=rows),
+                tk.counts(MARKS[b.data], b.offs),
+            )
+            for c, x in zip(cols, found, strict=True):
                 c.append(x)
         keep = [batch.column(i) for i, f in enumerate(batch.schema) if f.name != "text"]
         names = [f.name for f in batch.schema if f.name != "text"]
@@ -71,18 +92,14 @@ def base_failed() -> Column:
 
 
 def with_rules(m: DataFrame) -> DataFrame:
-    """The rules' values, whole numbers: symbols and repeated lines per mille, word length times ten."""
-    return m.withColumns({
-        "symbol_pm": F.expr("CASE WHEN word_chars > 0 THEN (1000 * n_symbols) DIV word_chars ELSE 0 END"),
-        "dup_line_pm": F.expr("CASE WHEN n_lines > 0 THEN (1000 * n_dup_lines) DIV n_lines ELSE 0 END"),
-        "word_len_x10": F.expr("CASE WHEN n_words > 0 THEN (10 * word_chars) DIV n_words ELSE 0 END"),
-    })
+    """The rules' values: marks and repeated lines per mille, word length in hundredths."""
+    return m.withColumns({r: F.expr(x) for r, x in RULES.items()})
 
 
 def bucket(value: str) -> Column:
-    """Values under 64 keep their own bucket; above, 32 buckets for each doubling."""
-    shift = f"(length(bin({value})) - 6)"
-    return F.expr(f"CASE WHEN {value} < 64 THEN {value} ELSE shiftleft(shiftright({value}, {shift}), {shift}) END")
+    """Values under 2**(FINE + 1) keep their own bucket; above, 2**FINE buckets for each doubling."""
+    shift = f"(length(bin({value})) - {FINE + 1})"
+    return F.expr(f"CASE WHEN {value} < {2 << FINE} THEN {value} ELSE shiftleft(shiftright({value}, {shift}), {shift}) END")
 
 
 def sketch(m: DataFrame) -> DataFrame:
@@ -94,37 +111,30 @@ def sketch(m: DataFrame) -> DataFrame:
     return up.groupBy("level", "lang", "source", "rule", "bucket").agg(F.sum("n").alias("n"))
 
 
-def thresholds(sk: DataFrame, spread: int = 3, min_docs: int = 30, floors: dict[str, int] | None = RULES) -> DataFrame:
-    """lang, source and the fence of each rule: third quartile plus ``spread`` quartile
-    ranges, at least the rule's floor.
+def thresholds(sk: DataFrame, spread: int = 4, tail_pm: int = 995, min_docs: int = 30) -> DataFrame:
+    """lang, source and the fence of each rule: the third quartile plus ``spread`` quartile
+    ranges; where both quartiles fall into one bucket, the ``tail_pm``-th thousandth.
 
-    Without ``floors`` the sketch alone sets the fence; a quartile range of zero counts
-    as one unit of the rule, so a group of equal values still has room.
-
-    Quartile q of a sketch: the least bucket whose running count reaches q of all.
+    Quantile q of a sketch: the least bucket whose running count reaches q of all.
     A group with fewer than ``min_docs`` sketched texts uses its language's fences,
     a language with fewer those of the whole corpus.
     """
     keys = "level, lang, source, rule"
-    fence = f"q3 + {spread} * greatest(q3 - q1, 1)"
-    if floors is not None:
-        floor = " ".join(f"WHEN '{r}' THEN {f}" for r, f in floors.items())
-        fence = f"greatest(q3 + {spread} * (q3 - q1), CASE rule {floor} END)"
+    at = lambda q: f"min(CASE WHEN 1000 * upto >= {q} * total THEN bucket END)"
     wide = ", ".join(f"max(CASE WHEN rule = '{r}' THEN fence END) AS {r}" for r in RULES)
-    pick = ", ".join(
-        f"CASE WHEN total >= {min_docs} THEN {r} WHEN max(CASE WHEN level = 1 THEN total END) OVER (PARTITION BY lang) >= {min_docs} "
-        f"THEN max(CASE WHEN level = 1 THEN {r} END) OVER (PARTITION BY lang) ELSE max(CASE WHEN level = 2 THEN {r} END) OVER () END AS {r}_max"
-        for r in RULES
-    )
+    pick = ", ".join(f"CASE WHEN a.total >= {min_docs} THEN a.{r} WHEN b.total >= {min_docs} THEN b.{r} ELSE c.{r} END AS {r}_max" for r in RULES)
     sql = f"""
         WITH run AS (SELECT *, sum(n) OVER (PARTITION BY {keys} ORDER BY bucket) AS upto, sum(n) OVER (PARTITION BY {keys}) AS total FROM {{sk}}),
-             quart AS (SELECT {keys}, max(total) AS total, min(CASE WHEN 4 * upto >= total THEN bucket END) AS q1,
-                              min(CASE WHEN 4 * upto >= 3 * total THEN bucket END) AS q3 FROM run GROUP BY {keys}),
-             fenced AS (SELECT *, {fence} AS fence FROM quart),
-             wide AS (SELECT level, lang, source, max(total) AS total, {wide} FROM fenced GROUP BY level, lang, source),
-             picked AS (SELECT level, lang, source, {pick} FROM wide)
-        SELECT * FROM picked WHERE level = 0"""
-    return sk.sparkSession.sql(sql, sk=sk).drop("level")
+             quart AS (SELECT {keys}, max(total) AS total, {at(250)} AS q1, {at(750)} AS q3, {at(tail_pm)} AS tail FROM run GROUP BY {keys}),
+             fenced AS (SELECT *, CASE WHEN q3 > q1 THEN q3 + {spread} * (q3 - q1) ELSE tail END AS fence FROM quart)
+        SELECT level, lang, source, max(total) AS total, {wide} FROM fenced GROUP BY level, lang, source"""
+    fences = materialise(sk.sparkSession.sql(sql, sk=sk), "fences")
+    choose = f"""
+        SELECT a.lang, a.source, {pick} FROM {{fences}} a
+        JOIN (SELECT * FROM {{fences}} WHERE level = 1) b ON a.lang <=> b.lang
+        JOIN (SELECT * FROM {{fences}} WHERE level = 2) c ON a.level + 2 = c.level
+        WHERE a.level = 0"""
+    return sk.sparkSession.sql(choose, fences=fences)
 
 
 def judge(m: DataFrame, limits: DataFrame) -> DataFrame:
@@ -137,7 +147,10 @@ def judge(m: DataFrame, limits: DataFrame) -> DataFrame:
     return out.withColumns({"base_failed": base_failed(), "kept": ok}).drop("__lang", "__source")
 
 
-def adaptive_filter(docs: DataFrame, spread: int = 3, min_docs: int = 30, floors: dict[str, int] | None = RULES) -> DataFrame:
+def adaptive_filter(docs: DataFrame, spread: int = 4, tail_pm: int = 995, min_docs: int = 30) -> DataFrame:
     """Measures and verdict of every row; the texts are read once."""
     m = with_rules(materialise(measure(docs), "measures"))
-    return judge(m, thresholds(sketch(m), spread, min_docs, floors))
+    sk = materialise(sketch(m), "sketch")
+    limits = thresholds(sk, spread, tail_pm, min_docs)
+    discard(sk)
+    return judge(m, limits)

@@ -7,14 +7,16 @@ Links (Jaccard >= 0.75) and their components are found in these steps:
 2. Tokens are ordered once for all: rare ones by hash, the corpus' heavy hitters last.
    Two sets that link share a token among the first ``prefix`` of each, so only these
    are dealt out, and only tokens met by two nodes are kept (the *lists*).
-3. Similar nodes are partitioned into groups: each node is compared with the node
-   that leads most of its lists, and those that link with one leader are a group.
+3. Similar nodes are partitioned into groups: each node joins the node that leads most
+   of its lists.  Members that link with their leader are *linked*, the others *loose*
+   (texts that share a passage, say, and little else).
 4. The token-group matrix holds, per token and group, that some member has the token
    in its prefix.  The row sum of a node's tokens bounds its overlap with each member;
    groups whose bound falls short stay closed.  Only the others are opened and their
-   members compared.  For components members of one group are never compared with each
-   other, so a group of thousands of near copies costs a comparison for each, not for
-   each pair; ``jaccard_links``, which counts every link, compares them by blocks.
+   members compared, in blocks.  A loose node asks its own group too; for components
+   linked members of one group are never compared with each other, so a group of
+   thousands of near copies costs a comparison for each, not for each pair;
+   ``jaccard_links``, which counts every link, compares them by blocks.
 5. Components of all links give every document its class.
 
 Nothing is sampled or capped: a hint that is missed (heavy hitters, leaders, bitmap)
@@ -22,7 +24,8 @@ costs time, never a link.
 
 Null or empty text and text without words: empty set, linked with nothing.  Fewer
 than five words: the whole sequence is the only shingle.  Repeated rows share a node.
-Columns other than doc_id and text are ignored.  An empty table gives no rows.
+Ties (leaders, heavy tokens, least ids) go to the smaller number.  Long texts are read
+whole.  Columns other than doc_id and text are ignored.  An empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -43,6 +46,8 @@ WORDS = 5
 HEAVY, HEAVY_LEAST = 100_000, 3
 COUNTED = 1_000_000  # tokens of a task that are counted at once
 BITMAP_BITS = 24
+#: A token in more sets than 2**HOT is dealt out in chunks of about half as many.
+HOT = 14
 #: Sets of a group, and sets that ask it, in one comparison.
 MEMBERS, ASKERS = 128, 256
 
@@ -129,17 +134,20 @@ def members(docs: DataFrame) -> DataFrame:
 
 
 def heavy_order(found: DataFrame) -> tuple[np.ndarray, np.ndarray]:
-    """(tokens sorted, rank of each, 1..62 by frequency) of at most HEAVY heavy hitters."""
+    """(tokens sorted, rank of each: four times the binary logarithm of its count) of at most HEAVY heavy hitters."""
     pairs = found.where("heavy IS NOT NULL").select(F.explode(F.arrays_zip("heavy", "times")).alias("x")).groupBy(F.col("x.heavy").alias("t")).agg(F.sum("x.times").alias("c"))
     top = pairs.orderBy(F.desc("c"), "t").limit(HEAVY).toPandas()
     tok = top["t"].to_numpy(np.int64).view(np.uint64)
     order = np.argsort(tok)
-    rank = np.clip(np.floor(4 * np.log2(np.maximum(top["c"].to_numpy(float), 1))), 1, 62).astype(np.uint64) if len(top) else np.zeros(0, np.uint64)
+    rank = np.clip(np.floor(4 * np.log2(np.maximum(top["c"].to_numpy(float), 1))), 1, 250).astype(np.uint64) if len(top) else np.zeros(0, np.uint64)
     return tok[order], rank[order]
 
 
 def prefix_rows(docs: DataFrame, heavy: tuple[np.ndarray, np.ndarray]) -> DataFrame:
-    """tok, node, n, pos: the first n - ceil(0.75 n) + 1 tokens of each node in the common order."""
+    """tok, node, n, pos: the first n - ceil(0.75 n) + 1 tokens of each node in the common order.
+
+    ``chunk`` deals the rows of a hot token out; it is 0 for all others.
+    """
     shared = docs.sparkSession.sparkContext.broadcast(heavy)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -159,25 +167,35 @@ def prefix_rows(docs: DataFrame, heavy: tuple[np.ndarray, np.ndarray]) -> DataFr
                     at = np.minimum(np.searchsorted(known, tok), len(known) - 1)
                     hit = known[at] == tok
                     rank[hit] = ranks[at[hit]]
-                order = np.argsort((rank << np.uint64(58)) | (tok >> np.uint64(6)), kind="stable")
+                order = np.argsort((rank << np.uint64(56)) | (tok >> np.uint64(8)), kind="stable")
                 order = order[np.argsort(of[order].astype(np.uint16 if len(n) < 1 << 16 else np.int64), kind="stable")]
                 pos = np.arange(len(tok)) - (np.cumsum(n) - n)[of]  # of is sorted, so the order inside a row is the rank's
                 keep = (pos < (n + (-3 * n) // 4 + 1)[of]) & fresh[of]
                 rows = of[keep]
-                yield pa.RecordBatch.from_arrays([_signed(tok[order][keep]), pa.array(node[rows]), pa.array(n[rows].astype(np.int32)), pa.array(pos[keep].astype(np.int32))], names=["tok", "node", "n", "pos"])
+                parts = np.uint64(1) << np.maximum(rank[order][keep].astype(np.int64) // 4 - HOT + 1, 0).astype(np.uint64)
+                chunk = (tk.mix(node[rows].view(np.uint64)) & (parts - np.uint64(1))).astype(np.int32)
+                got = [_signed(tok[order][keep]), pa.array(node[rows]), pa.array(n[rows].astype(np.int32)), pa.array(pos[keep].astype(np.int32)), pa.array(chunk), pa.array(parts > 1)]
+                yield pa.RecordBatch.from_arrays(got, names=["tok", "node", "n", "pos", "chunk", "hot"])
 
-    return docs.select(F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, "tok long, node long, n int, pos int")
+    return docs.select(F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, "tok long, node long, n int, pos int, chunk int, hot boolean")
 
 
 def lists_of(rows: DataFrame) -> DataFrame:
-    """Prefix rows of the tokens that two nodes share, with each list's leader; one shuffle, by token.
+    """Prefix rows of the tokens that two nodes share, with the leader of each list or chunk; one shuffle.
 
     A list is led by the node that has the fewest tokens before it: in a family of
     near copies that is the one with the fewest words of its own.
     """
-    by = Window.partitionBy("tok")
-    met = rows.withColumns({"lo": F.min("node").over(by), "hi": F.max("node").over(by), "lead": F.min(F.struct("pos", "node")).over(by)}).where("lo <> hi")
-    return met.groupBy("tok", "node").agg(F.max("n").alias("n"), F.max("pos").alias("pos"), F.max("lead.node").alias("leader"))
+    by = Window.partitionBy("tok", "chunk")
+    met = rows.withColumns({"lo": F.min("node").over(by), "hi": F.max("node").over(by), "lead": F.min(F.struct("pos", "node")).over(by)}).where("hot OR lo <> hi")
+    return met.groupBy("tok", "chunk", "node").agg(F.max("n").alias("n"), F.max("pos").alias("pos"), F.max("lead").alias("lead"), F.max("hot").alias("hot")).drop("chunk")
+
+
+def leaders(lists: DataFrame) -> DataFrame:
+    """tok, node, n, leader; the chunks of a hot token (of which there are HEAVY at most) share one."""
+    hot = lists.where("hot").groupBy("tok").agg(F.min("lead").alias("first")).withColumnRenamed("tok", "t")
+    led = lists.where("hot").join(F.broadcast(hot), F.col("tok") == F.col("t")).select("tok", "node", "n", F.col("first.node").alias("leader"))
+    return lists.where("NOT hot").select("tok", "node", "n", F.col("lead.node").alias("leader")).unionByName(led)
 
 
 def wanted_bitmap(nodes: DataFrame) -> np.ndarray:
@@ -242,6 +260,25 @@ def pair_links(pairs: DataFrame, sets: DataFrame, percent: int = 75) -> DataFram
     return pairs.select("a", "b").join(left, "a").join(right, "b").mapInArrow(run, "a long, b long")
 
 
+class Inverted:
+    """The sets of a block, by token."""
+
+    def __init__(self, block: pa.Table) -> None:
+        sets = [np.frombuffer(x.as_buffer(), np.uint64) for x in block.column("toks")]
+        self.node, self.size = block.column("node").to_numpy(), np.array([len(x) for x in sets])
+        tok, of = np.concatenate(sets), np.repeat(np.arange(len(sets)), self.size)
+        order = np.argsort(tok)
+        self.tok, self.of = tok[order], of[order]
+
+    def linking(self, x: np.ndarray, percent: int) -> np.ndarray:
+        """Which of the sets link with ``x``."""
+        lo, hi = np.searchsorted(self.tok, x, "left"), np.searchsorted(self.tok, x, "right")
+        n = hi - lo
+        at = np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(n.sum())
+        both = np.bincount(self.of[at], minlength=len(self.size))
+        return 100 * both >= percent * (len(x) + self.size - both)
+
+
 def group_links(asks: DataFrame, groups: DataFrame, sets: DataFrame, percent: int = 75) -> DataFrame:
     """a, b: links between asking nodes (node, g) and members (node, comp) of the groups they open.
 
@@ -259,18 +296,9 @@ def group_links(asks: DataFrame, groups: DataFrame, sets: DataFrame, percent: in
     def compare(mine: pa.Table, other: pa.Table) -> pa.Table:
         a, b = [], []
         if mine.num_rows and other.num_rows:
-            sets_ = [np.frombuffer(x.as_buffer(), np.uint64) for x in mine.column("toks")]
-            node, size = mine.column("node").to_numpy(), np.array([len(x) for x in sets_])
-            tok, of = np.concatenate(sets_), np.repeat(np.arange(len(size)), size)
-            order = np.argsort(tok)
-            tok, of = tok[order], of[order]
+            held = Inverted(mine)
             for q, x in zip(other.column("node").to_pylist(), other.column("toks"), strict=True):
-                x = np.frombuffer(x.as_buffer(), np.uint64)
-                lo, hi = np.searchsorted(tok, x, "left"), np.searchsorted(tok, x, "right")
-                n = hi - lo
-                at = np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(n.sum())
-                both = np.bincount(of[at], minlength=len(size))
-                hit = node[100 * both >= percent * (len(x) + size - both)]
+                hit = held.node[held.linking(np.frombuffer(x.as_buffer(), np.uint64), percent)]
                 a += [q] * len(hit)
                 b += hit.tolist()
         return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
@@ -308,18 +336,21 @@ def star_pairs(lists: DataFrame) -> DataFrame:
 
     Only a hint for grouping: a node that finds no leader here asks all groups later.
     """
-    led = lists.where("node <> leader").groupBy("node", "leader").agg(F.count(F.lit(1)).alias("m"), F.max("n").alias("n"))
+    led = leaders(lists).where("node <> leader").groupBy("node", "leader").agg(F.count(F.lit(1)).alias("m"), F.max("n").alias("n"))
     best = led.groupBy("node").agg(F.max(F.struct("m", "leader")).alias("x"), F.max("n").alias("n"))
     return best.where("x.m >= 0.08 * n").select(F.col("node").alias("a"), F.col("x.leader").alias("b"))
 
 
-def star_groups(stars: DataFrame) -> DataFrame:
-    """node, comp: the leader that a node links with, or the node if it leads and follows nobody.
+def star_groups(pairs: DataFrame, stars: DataFrame) -> DataFrame:
+    """node, comp, loose: the leader of a node, or the node if it leads and follows nobody; loose if they do not link.
 
-    Nodes of one label are connected, through the leader, wherever the leader itself is.
+    Nodes of one label that are not loose are connected, through the leader, wherever
+    the leader itself is.
     """
-    led = stars.select(F.col("b").alias("node")).distinct().join(stars.select(F.col("a").alias("node")), "node", "left_anti")
-    return stars.select(F.col("a").alias("node"), F.col("b").alias("comp")).unionByName(led.select("node", F.col("node").alias("comp")))
+    linked = stars.select("a", "b", F.lit(True).alias("linked"))
+    own = pairs.join(linked, ["a", "b"], "left").select(F.col("a").alias("node"), F.col("b").alias("comp"), F.col("linked").isNull().alias("loose"))
+    led = pairs.select(F.col("b").alias("node")).distinct().join(pairs.select(F.col("a").alias("node")), "node", "left_anti")
+    return own.unionByName(led.select("node", F.col("node").alias("comp"), F.lit(False).alias("loose")))
 
 
 def open_groups(lists: DataFrame, groups: DataFrame) -> DataFrame:
@@ -337,25 +368,32 @@ def open_groups(lists: DataFrame, groups: DataFrame) -> DataFrame:
     that the group has.
 
     A node asks the groups that are larger than its own (ties by id), so each pair of
-    groups is met from one side.
+    groups is met from one side; a loose node also asks its own, where it needs the
+    tokens that another member has.
+
+    Rows meet the matrix once, by token, where the sizes allow a link: what is left out
+    belongs to no member that could link.  Whole prefixes are counted, because outside
+    them two sets share less than 3/4 of the larger.
     """
     size = groups.groupBy("comp").agg(F.count(F.lit(1)).alias("members"))
     labelled = groups.join(size, "comp")
     rows = lists.select("tok", "node", "n", F.expr("7 * pos - 4 * n").alias("a")).join(labelled, "node", "left")
-    rows = rows.withColumns({"comp": F.coalesce("comp", "node"), "members": F.coalesce("members", F.lit(1))})
-    by = Window.partitionBy("tok")
-    rows = rows.withColumns({"g0": F.min("comp").over(by), "g1": F.max("comp").over(by)}).where("g0 <> g1").drop("g0", "g1")
-    rows = materialise(rows, "labelled")
+    rows = rows.withColumns({"comp": F.coalesce("comp", "node"), "members": F.coalesce("members", F.lit(1)), "loose": F.coalesce("loose", F.lit(False))})
+    several = rows.groupBy("tok").agg(F.min("comp").alias("g0"), F.max("comp").alias("g1"), F.max("loose").alias("any")).where("g0 <> g1 OR any").select("tok")
+    rows = materialise(rows.join(several, "tok", "left_semi"), "labelled")
     release(lists.sparkSession)
-    matrix = rows.groupBy("tok", F.col("comp").alias("g")).agg(F.max("members").alias("g_members"), F.min("n").alias("lo"), F.max("n").alias("hi"), F.min("a").alias("g_a"), F.max("node").alias("who"))
-    met = rows.join(matrix, "tok").where("(members < g_members OR (members = g_members AND comp < g)) AND 4 * hi >= 3 * n AND 3 * lo <= 4 * n AND g_a + 3 * n <= 0 AND a + 3 * lo <= 0")
-    met = met.select("node", "g").distinct()
-    # the bound of the whole prefixes: outside them two sets share less than 3/4 of the larger
-    held = met.join(rows.select("node", "tok", "n"), "node").join(matrix.select("tok", "g", "g_members", "lo", "hi", "who"), ["tok", "g"])
-    sums = held.groupBy("node", "g").agg(F.count(F.lit(1)).alias("m"), F.max("n").alias("n"), F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.max("g_members").alias("g_members"), F.max("who").alias("who"))
+    kept = [F.max("members").alias("g_members"), F.count(F.lit(1)).alias("k"), F.min("n").alias("lo"), F.max("n").alias("hi"), F.min("a").alias("g_a"), F.max("node").alias("who")]
+    matrix = rows.groupBy("tok", F.col("comp").alias("g")).agg(*kept)
+    may_ask = "(members < g_members OR (members = g_members AND comp < g) OR (comp = g AND loose AND k > 1))"
+    met = rows.join(matrix, "tok").where(f"{may_ask} AND 4 * hi >= 3 * n AND 3 * lo <= 4 * n")
+    near = F.max(F.expr("g_a + 3 * n <= 0 AND a + 3 * lo <= 0")).alias("near")
+    sums = met.groupBy("node", "g").agg(F.count(F.lit(1)).alias("m"), near, F.max("n").alias("n"), F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.max("g_members").alias("g_members"), F.max("who").alias("who"))
     need = lambda s: f"(3 * (n + {s}) / 7 - 0.75 * greatest(n, {s}))"
-    sums = sums.withColumns({"s0": F.expr("greatest(lo, 0.75 * n)"), "s1": F.expr("least(hi, n / 0.75)")})
-    return sums.where(f"s0 <= s1 + 1e-6 AND m + 1e-6 >= least({need('s0')}, {need('s1')})").select("node", "g", "g_members", "who")
+    sums = sums.where("near").withColumns({"s0": F.expr("greatest(lo, 0.75 * n)"), "s1": F.expr("least(hi, n / 0.75)")})
+    asks = sums.where(f"s0 <= s1 + 1e-6 AND m + 1e-6 >= least({need('s0')}, {need('s1')})").select("node", "g", "g_members", "who")
+    asks = materialise(asks, "asks")
+    discard(rows)
+    return asks
 
 
 def group_counts(groups: DataFrame, sets: DataFrame, copies: DataFrame, percent: int = 75) -> DataFrame:
@@ -373,28 +411,22 @@ def group_counts(groups: DataFrame, sets: DataFrame, copies: DataFrame, percent:
     def compare(mine: pa.Table, asking: pa.Table) -> pa.Table:
         out = np.zeros(asking.num_rows, np.int64)
         if mine.num_rows and asking.num_rows:
-            sets_ = [np.frombuffer(x.as_buffer(), np.uint64) for x in mine.column("toks")]
-            node, size = mine.column("node").to_numpy(), np.array([len(x) for x in sets_])
-            weight = mine.column("copies").to_numpy()
-            tok, of = np.concatenate(sets_), np.repeat(np.arange(len(size)), size)
-            order = np.argsort(tok)
-            tok, of = tok[order], of[order]
+            held, weight = Inverted(mine), mine.column("copies").to_numpy()
             for i, (q, x) in enumerate(zip(asking.column("node").to_pylist(), asking.column("toks"), strict=True)):
-                x = np.frombuffer(x.as_buffer(), np.uint64)
-                lo, hi = np.searchsorted(tok, x, "left"), np.searchsorted(tok, x, "right")
-                n = hi - lo
-                at = np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(n.sum())
-                both = np.bincount(of[at], minlength=len(size))
-                out[i] = weight[(100 * both >= percent * (len(x) + size - both)) & (node != q)].sum()
+                out[i] = weight[held.linking(np.frombuffer(x.as_buffer(), np.uint64), percent) & (held.node != q)].sum()
         return pa.table({"node": asking.column("node"), "k": pa.array(out)})
 
-    return left.groupBy("comp", "mb", "qb").cogroup(right.groupBy("comp", "mb", "qb")).applyInArrow(compare, "node long, k long").groupBy("node").agg(F.sum("k").alias("k"))
+    by_block = left.groupBy("comp", "mb", "qb").cogroup(right.groupBy("comp", "mb", "qb")).applyInArrow(compare, "node long, k long")
+    counts = materialise(by_block.groupBy("node").agg(F.sum("k").alias("k")), "inside")
+    discard(dealt)
+    return counts
 
 
 def classes_of(docs: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
-    """Rows (doc_id, n, node), nodes (node, rep, comp), links (a, b) and groups (node, comp).
+    """Rows (doc_id, n, node), nodes (node, rep, comp), links (a, b) and groups (node, comp, loose).
 
-    The links are all of those between two groups, and of a group those with its leader.
+    The links are all of those between two groups, those of a group's members with its
+    leader, and all of its loose members.
     """
     found = materialise(members(docs), "members")
     rows = found.where("n IS NOT NULL")
@@ -405,21 +437,22 @@ def classes_of(docs: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame, DataFr
     release(docs.sparkSession)
     stars = materialise(pair_links(pairs, sets), "links")
     discard(sets)
+    groups = materialise(star_groups(pairs, stars), "groups")
+    discard(pairs)
     release(docs.sparkSession)
-    groups = materialise(star_groups(stars), "groups")
-    release(docs.sparkSession)
-    asks = materialise(open_groups(lists, groups), "asks")
+    asks = open_groups(lists, groups)
     discard(lists)
     release(docs.sparkSession)
     pairs = asks.where("g_members = 1").select(F.col("node").alias("a"), F.col("who").alias("b"))
-    asks = asks.where("g_members > 1")
-    opened = groups.join(asks.select(F.col("g").alias("comp")).distinct(), "comp", "left_semi")
-    sets = materialise(sets_of(docs, nodes_of(pairs).union(asks.select("node")).union(opened.select("node")).distinct()), "sets")
+    many = asks.where("g_members > 1")
+    opened = groups.join(many.select(F.col("g").alias("comp")).distinct(), "comp", "left_semi").select("node", "comp")
+    sets = materialise(sets_of(docs, nodes_of(pairs).union(many.select("node")).union(opened.select("node")).distinct()), "sets")
     release(docs.sparkSession)
     alone = materialise(pair_links(pairs, sets), "links")
     release(docs.sparkSession)
-    links = materialise(stars.union(alone).union(group_links(asks, opened, sets)), "links")
-    discard(sets)
+    links = materialise(stars.union(alone).union(group_links(many, opened, sets)).where("a <> b"), "links")
+    for done in (sets, asks, stars, alone):
+        discard(done)
     release(docs.sparkSession)
     comps = components(links)
     classes = rows.where("node IS NOT NULL").groupBy("node").agg(F.min("doc_id").alias("rep"), F.min("check").alias("c0"), F.max("check").alias("c1"))
@@ -434,7 +467,9 @@ def jaccard_components(docs: DataFrame) -> DataFrame:
 
     component_id is the least doc_id of all rows reachable by links.
     """
-    rows, named, _, _ = classes_of(docs)
+    rows, named, links, groups = classes_of(docs)
+    discard(links)
+    discard(groups)
     return _with_components(rows, named).select("doc_id", "n_shingles", "component_id")
 
 
@@ -443,16 +478,18 @@ def jaccard_links(docs: DataFrame) -> DataFrame:
     rows, named, links, groups = classes_of(docs)
     copies = materialise(rows.where("node IS NOT NULL").groupBy("node").agg(F.count(F.lit(1)).alias("copies")), "copies")
     label = lambda c: groups.select(F.col("node").alias(c), F.col("comp").alias(f"g{c}"))
-    pairs = links.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    pairs = links.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
     pairs = pairs.join(label("a"), "a", "left").join(label("b"), "b", "left").where("coalesce(ga, a) <> coalesce(gb, b)")
-    across = materialise(pairs.select(F.explode(F.array(F.struct(F.col("a").alias("of"), F.col("b").alias("node")), F.struct(F.col("b").alias("of"), F.col("a").alias("node")))).alias("x")).select("x.of", "x.node"), "across")
-    across = across.join(copies, "node").groupBy(F.col("of").alias("node")).agg(F.sum("copies").alias("k"))
+    both = F.explode(F.array(F.struct(F.col("a").alias("of"), F.col("b").alias("node")), F.struct(F.col("b").alias("of"), F.col("a").alias("node"))))
+    across = pairs.select(both.alias("x")).select("x.of", "x.node").join(copies, "node").groupBy(F.col("of").alias("node")).agg(F.sum("copies").alias("k"))
     sets = materialise(sets_of(docs, groups.select("node")), "sets")
     release(docs.sparkSession)
     inside = group_counts(groups, sets, copies)
     counted = copies.select("node", (F.col("copies") - 1).alias("k")).unionByName(across).unionByName(inside).groupBy("node").agg(F.sum("k").alias("n_links"))
     counted = materialise(counted, "counted").withColumnRenamed("node", "__of")
-    discard(sets)
+    for done in (sets, copies, links, groups, inside):
+        discard(done)
+    release(docs.sparkSession)
     out = _with_components(rows, named)
     return out.join(counted, F.col("node") == F.col("__of"), "left").select("doc_id", "n_shingles", "component_id", F.coalesce("n_links", F.lit(0)).alias("n_links"))
 
@@ -496,9 +533,3 @@ def one_row_per_class(docs: DataFrame) -> DataFrame:
     first = F.row_number().over(Window.partitionBy("__node").orderBy("text"))
     repeated = met.where("__same > 1").withColumn("__n", first).where("__n = 1")
     return met.where("__same IS NULL OR __same = 1").select(*docs.columns).unionByName(repeated.select(*docs.columns))
-
-
-def one_per_group(docs: DataFrame) -> DataFrame:
-    """Rows of the documents that are the least id of their class, all columns; rows without an id are not among them."""
-    keep = jaccard_components(docs).where("doc_id = component_id").select("doc_id").distinct()
-    return docs.join(keep, "doc_id", "left_semi")

@@ -28,7 +28,8 @@ def op4_piece_dropout(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return group_join.jaccard_components(table(spark, sf_dir, "documents"))
+    """Class and number of links of every document."""
+    return group_join.jaccard_links(table(spark, sf_dir, "documents"))
 
 
 def op6_length_histogram(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -51,21 +52,6 @@ def op10_adaptive_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return adaptive_rules.adaptive_filter(table(spark, sf_dir, "documents"))
 
 
-def op10_group_fences(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """op10 with fences from the sketches alone, no floors."""
-    return adaptive_rules.adaptive_filter(table(spark, sf_dir, "documents"), floors=None)
-
-
-def op9_whole_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """op9 with partial last blocks: every source takes its whole target."""
-    return source_mix.whole_taken_words(table(spark, sf_dir, "documents"))
-
-
-def op5_jaccard_links(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """op5 with every document's number of links."""
-    return group_join.jaccard_links(table(spark, sf_dir, "documents"))
-
-
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {k: v for k, v in globals().items() if k.startswith("op") and callable(v)}
 

@@ -2,35 +2,59 @@
 
 1. ``targets``: each source's share of the mix by weight, stopped at ``repeat_cap``
    times its size, the excess reshared by weight.
-2. ``block_pieces``: each source's documents in a keyed-hash order, laid end to end
+2. ``goal_pieces``: each source's documents in a keyed-hash order, laid end to end
    and cut into blocks of ``block`` words; a piece is a document's part of a block.
    A source whose target exceeds its size is laid out again for the next epoch.
 3. ``schedule``: slot i has the golden-ratio point frac(i * phi); the cumulative
    target shares map it to a source, and slots are ranked within their source.
-4. ``mix``: the r-th slot of a source takes its r-th block.
-5. ``whole_mix``: whole blocks up to each source's target, then its last, partial
-   block in a slot after the scheduled ones, so every source takes its target to the
-   word, however small it is beside a block.
+4. ``mix``: the r-th slot of a source takes its r-th block.  Blocks are full up to the
+   source's target; its last, partial block and the few that the schedule has no slot
+   for come in slots after the scheduled ones, so every source takes its target to
+   the word, however small it is beside a block.
 
 A hot source may own most rows, so neither running sum nor rank is one window
 over a source: both add a sum over hash buckets (or slot ranges) to a window inside
-one bucket, whose rows are few.
+one bucket, whose rows are few.  Sources are ordered by ranges, so that
+their number is no limit either.
 
 Null or empty text: size 0, takes nothing.  Null source: a source of its own,
 last.  Other columns are ignored.  Repeated rows are separate documents, laid side
-by side.  An empty table gives no rows.
+by side; ties of the shuffled order go to the smaller id, then size.  A long document is
+cut between blocks.  An empty table gives no rows.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from deferview.llm.common import WORD, materialise
+from deferview.llm.common import WORD, discard, materialise
 
 #: Fixed value: floor of 2**31 divided by the golden ratio, an odd number.
 PHI31 = 1327217884 + 1
 SPAN = 1 << 31
+BLOCK = 4096  # words
+#: The line of shares is cut into so many cells; a slot looks for its source in its cell.
+CELLS = 4096
+
+
+def running(rows: DataFrame, order: list[Column], sums: dict[str, str]) -> DataFrame:
+    """Running sums (new name -> column) in the given order; equal keys share no order of their own.
+
+    Ranges of the order are dealt to partitions; a window stays inside one, and one row
+    for each partition carries what came before it.
+    """
+    dealt = materialise(rows.repartitionByRange(*order).withColumn("__part", F.spark_partition_id()), "dealt")
+    inside = Window.partitionBy("__part").orderBy(*order).rowsBetween(Window.unboundedPreceding, 0)
+    ahead = Window.orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)
+    per = dealt.groupBy("__part").agg(*[F.sum(c).alias(f"__{k}") for k, c in sums.items()])
+    per = per.select(F.col("__part").alias("__of"), *[F.coalesce(F.sum(f"__{k}").over(ahead), F.lit(0)).alias(f"__{k}") for k in sums])
+    out = dealt.join(F.broadcast(per), F.col("__part") == F.col("__of"))
+    return out.select(*rows.columns, *[(F.sum(c).over(inside) + F.col(f"__{k}")).alias(k) for k, c in sums.items()])
+
+
+def by_source() -> list[Column]:
+    return [F.col("source").isNull(), F.col("source")]
 
 
 def sizes(docs: DataFrame, seed: int = 7) -> DataFrame:
@@ -45,20 +69,24 @@ def targets(sized: DataFrame, weights: tuple[int, ...] = (5, 2, 1), percent: int
     With caps sorted by cap per weight, the sources that stop are a prefix: source k
     stops if its cap is at most what is left, after the prefix, for its weight.
     """
+    spark = sized.sparkSession
     pick = " ".join(f"WHEN {i} THEN {w}" for i, w in enumerate(weights))
+    per = sized.groupBy("source").agg(F.sum("size").alias("source_size")).withColumn("one", F.lit(1))
+    per = running(materialise(per, "sources"), by_source(), {"place": "one"})
+    per = per.select("source", "source_size", F.expr(f"CAST(CASE (place - 1) % {len(weights)} {pick} END AS bigint)").alias("weight")).withColumn("cap", repeat_cap * F.col("source_size"))
+    order = [F.expr("cap / weight"), *by_source()]
+    stops = running(materialise(per, "weights"), order, {"cap_upto": "cap", "weight_upto": "weight"})
+    sql = f"""
+        WITH c AS (SELECT {{stops}}.*, all_size, all_weight FROM {{stops}}, (SELECT sum(source_size) AS all_size, sum(weight) AS all_weight FROM {{per}})),
+             f AS (SELECT *, cap * (all_weight - weight_upto + weight) * 100 <= ({percent} * all_size - 100 * (cap_upto - cap)) * weight AS full FROM c)
+        SELECT * FROM f"""
+    full = materialise(spark.sql(sql, stops=stops, per=per), "full")
     sql = f"""
-        WITH s AS (SELECT source, sum(size) AS source_size FROM {{sized}} GROUP BY source),
-             w AS (SELECT *, CASE (row_number() OVER (ORDER BY source IS NULL, source) - 1) % {len(weights)} {pick} END AS weight FROM s),
-             c AS (SELECT *, {repeat_cap} * source_size AS cap, sum(source_size) OVER () AS all_size, sum(weight) OVER () AS all_weight,
-                          sum({repeat_cap} * source_size) OVER o AS cap_upto, sum(weight) OVER o AS weight_upto
-                   FROM w WINDOW o AS (ORDER BY {repeat_cap} * source_size / weight, source IS NULL, source ROWS UNBOUNDED PRECEDING)),
-             f AS (SELECT *, cap * (all_weight - weight_upto + weight) * 100 <= ({percent} * all_size - 100 * (cap_upto - cap)) * weight AS full FROM c),
-             g AS (SELECT *, sum(CASE WHEN full THEN cap ELSE 0 END) OVER () AS full_cap, sum(CASE WHEN full THEN weight ELSE 0 END) OVER () AS full_weight FROM f)
-        SELECT source, source_size, CAST(weight AS bigint) AS weight,
+        SELECT source, source_size, weight,
                CASE WHEN full THEN CAST(cap AS double)
                     ELSE CAST(weight AS double) * CAST({percent} * all_size - 100 * full_cap AS double) / CAST(100 * (all_weight - full_weight) AS double) END AS target
-        FROM g"""
-    return sized.sparkSession.sql(sql, sized=sized)
+        FROM {{full}}, (SELECT sum(CASE WHEN full THEN cap ELSE 0 END) AS full_cap, sum(CASE WHEN full THEN weight ELSE 0 END) AS full_weight FROM {{full}})"""
+    return spark.sql(sql, full=full)
 
 
 def laid_out(sized: DataFrame, digits: int = 3) -> DataFrame:
@@ -76,25 +104,12 @@ def laid_out(sized: DataFrame, digits: int = 3) -> DataFrame:
     return sized.sparkSession.sql(sql, sized=sized)
 
 
-def block_pieces(laid: DataFrame, tgt: DataFrame, block: int) -> DataFrame:
+def goal_pieces(laid: DataFrame, tgt: DataFrame, block: int) -> DataFrame:
     """source, rank, doc_id, start, at, words: each document's part of each block.
 
     Block r of a source covers words [r * block, (r + 1) * block) of its epochs laid
-    end to end; only blocks below the source's number of slots exist.
+    end to end, up to the source's ``goal`` in words: its last block may be partial.
     """
-    sql = f"""
-        WITH d AS (SELECT l.*, t.source_size, t.n_slots FROM {{laid}} l JOIN {{tgt}} t ON l.source <=> t.source
-                   WHERE size > 0 AND n_slots > 0),
-             e AS (SELECT *, explode(sequence(0, (n_slots * {block} - 1) DIV source_size)) AS epoch FROM d),
-             p AS (SELECT *, start + epoch * source_size AS lo FROM e WHERE start + epoch * source_size < n_slots * {block}),
-             r AS (SELECT *, explode(sequence(lo DIV {block}, least((lo + size - 1) DIV {block}, n_slots - 1))) AS rank FROM p)
-        SELECT source, rank, doc_id, start, greatest(lo, rank * {block}) - lo AS at,
-               least(lo + size, (rank + 1) * {block}) - greatest(lo, rank * {block}) AS words FROM r"""
-    return laid.sparkSession.sql(sql, laid=laid, tgt=tgt)
-
-
-def goal_pieces(laid: DataFrame, tgt: DataFrame, block: int) -> DataFrame:
-    """As ``block_pieces``, up to each source's ``goal`` in words: its last block may be partial."""
     sql = f"""
         WITH d AS (SELECT l.*, t.source_size, t.goal FROM {{laid}} l JOIN {{tgt}} t ON l.source <=> t.source WHERE size > 0 AND goal > 0),
              e AS (SELECT *, explode(sequence(0, (goal - 1) DIV source_size)) AS epoch FROM d),
@@ -107,34 +122,27 @@ def goal_pieces(laid: DataFrame, tgt: DataFrame, block: int) -> DataFrame:
 
 def slots_for(tgt: DataFrame, block: int) -> tuple[DataFrame, int]:
     """Cumulative shares of the sources on [0, 2**31), and the number of slots."""
-    sql = f"""
-        SELECT *, CAST(floor({SPAN} * (upto - target) / total) AS bigint) AS lo, CAST(floor({SPAN} * upto / total) AS bigint) AS hi
-        FROM (SELECT *, sum(target) OVER (ORDER BY source IS NULL, source ROWS UNBOUNDED PRECEDING) AS upto, sum(target) OVER () AS total FROM {{tgt}})"""
-    shares = materialise(tgt.sparkSession.sql(sql, tgt=tgt), "shares")
-    total = shares.agg(F.max("total")).head()[0] or 0.0
-    return shares, int(total // block) + (1 if total % block else 0)
+    total = tgt.agg(F.sum("target")).head()[0] or 0.0
+    upto = running(tgt, by_source(), {"upto": "target"})
+    at = lambda x: F.expr(f"CAST(floor({SPAN} * least(1D, ({x}) / {total or 1.0!r}D)) AS bigint)")
+    return upto.select("*", at("upto - target").alias("lo"), at("upto").alias("hi")), int(total // block) + (1 if total % block else 0)
 
 
 def schedule(shares: DataFrame, n: int, chunk: int = 1 << 16) -> DataFrame:
-    """slot, source, rank: which source each slot takes and its rank among that source's slots."""
-    spark = shares.sparkSession
+    """slot, source, rank: which source each slot takes and its rank among that source's slots.
+
+    A point finds its source among those of its cell.
+    """
+    spark, cell = shares.sparkSession, SPAN // CELLS
     slots = spark.range(n).selectExpr("id AS slot", f"id DIV {chunk} AS chunk", f"((id % {SPAN}) * {PHI31}) % {SPAN} AS point")
+    cells = shares.where("lo < hi").selectExpr("source", "lo", "hi", f"explode(sequence(lo DIV {cell}, (hi - 1) DIV {cell})) AS cell")
     sql = f"""
-        WITH cuts AS (SELECT array_sort(collect_list(struct(hi, source))) AS cuts FROM {{shares}} WHERE lo < hi),
-             w AS (SELECT slot, chunk, point, (SELECT cuts FROM cuts) AS cuts FROM {{slots}}),
-             s AS (SELECT slot, chunk, element_at(filter(cuts, c -> c.hi > point), 1).source AS source FROM w),
+        WITH s AS (SELECT slot, chunk, source FROM {{slots}} JOIN {{cells}} ON point DIV {cell} = cell AND lo <= point AND point < hi),
              t AS (SELECT source, chunk, count(*) AS n FROM s GROUP BY source, chunk),
              base AS (SELECT source AS s2, chunk AS c2, sum(n) OVER (PARTITION BY source ORDER BY chunk) - n AS before FROM t)
         SELECT slot, source, before + row_number() OVER (PARTITION BY source, chunk ORDER BY slot) - 1 AS rank
         FROM s JOIN base ON source <=> s2 AND chunk = c2"""
-    return spark.sql(sql, shares=shares, slots=slots)
-
-
-def with_slots(shares: DataFrame, sched: DataFrame, block: int, repeat_cap: int = 2) -> DataFrame:
-    """The sources with their number of slots; a source's blocks stay within its cap."""
-    per = sched.groupBy("source").agg(F.count(F.lit(1)).alias("n")).withColumnRenamed("source", "__s")
-    out = shares.join(per, F.col("source").eqNullSafe(F.col("__s")), "left")
-    return out.withColumn("n_slots", F.least(F.coalesce("n", F.lit(0)), F.expr(f"({repeat_cap} * source_size) DIV {block}"))).drop("__s", "n")
+    return spark.sql(sql, slots=slots, cells=cells)
 
 
 def with_goals(shares: DataFrame) -> DataFrame:
@@ -149,66 +157,36 @@ def late_slots(tgt: DataFrame, sched: DataFrame, block: int, n: int) -> DataFram
     """
     per = sched.groupBy("source").agg(F.count(F.lit(1)).alias("n_scheduled")).withColumnRenamed("source", "s2")
     sql = f"""
-        WITH k AS (SELECT source, goal, least(coalesce(n_scheduled, 0), goal DIV {block}) AS done FROM {{tgt}} LEFT JOIN {{per}} ON source <=> s2 WHERE goal > 0),
-             r AS (SELECT source, explode(sequence(done, (goal - 1) DIV {block})) AS rank FROM k WHERE done * {block} < goal)
-        SELECT {n} + row_number() OVER (ORDER BY rank, source IS NULL, source) - 1 AS slot, source, rank FROM r"""
-    return tgt.sparkSession.sql(sql, tgt=tgt, per=per)
-
-
-def block_words(total: int) -> int:
-    """Words of a block: small tables get small blocks, so that every source has many."""
-    return max(16, min(4096, total // 4096))
+        WITH k AS (SELECT source, goal, least(coalesce(n_scheduled, 0), goal DIV {block}) AS done FROM {{tgt}} LEFT JOIN {{per}} ON source <=> s2 WHERE goal > 0)
+        SELECT source, explode(sequence(done, (goal - 1) DIV {block})) AS rank, 1 AS one FROM k WHERE done * {block} < goal"""
+    late = materialise(tgt.sparkSession.sql(sql, tgt=tgt, per=per), "late")
+    return running(late, [F.col("rank"), *by_source()], {"place": "one"}).select((F.lit(n - 1) + F.col("place")).alias("slot"), "source", "rank")
 
 
-def mix(docs: DataFrame, weights: tuple[int, ...] = (5, 2, 1), percent: int = 150, repeat_cap: int = 2, seed: int = 7, block: int | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(laid-out documents, targets with slots, pieces with the slots they fill).
+def mix(docs: DataFrame, weights: tuple[int, ...] = (5, 2, 1), percent: int = 150, repeat_cap: int = 2, seed: int = 7, block: int = BLOCK) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(laid-out documents, targets with goals, pieces with the slots they fill).
 
-    Pieces: slot, source, rank, doc_id, start, at, words.
+    Pieces: slot, source, rank, doc_id, start, at, words.  Every source takes its whole
+    target; scheduled slots past a source's last full block stay empty.
     """
     sized = materialise(sizes(docs, seed), "sizes")
-    tgt = targets(sized, weights, percent, repeat_cap)
-    if block is None:
-        block = block_words(sized.agg(F.sum("size")).head()[0] or 0)
-    shares, n = slots_for(tgt, block)
-    sched = schedule(shares, n)
-    tgt = materialise(with_slots(shares, sched, block, repeat_cap), "targets")
-    laid = materialise(laid_out(sized), "laid")
-    pieces = block_pieces(laid, tgt, block)
-    ranked = sched.select("slot", F.col("source").alias("__s"), F.col("rank").alias("__r"))
-    pieces = pieces.join(ranked, F.col("source").eqNullSafe(F.col("__s")) & (F.col("rank") == F.col("__r"))).drop("__s", "__r")
-    return laid, tgt, pieces
-
-
-def whole_mix(docs: DataFrame, weights: tuple[int, ...] = (5, 2, 1), percent: int = 150, repeat_cap: int = 2, seed: int = 7, block: int | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """As ``mix``, but every source takes its whole target: partial last blocks included.
-
-    Scheduled slots past a source's last full block stay empty.
-    """
-    sized = materialise(sizes(docs, seed), "sizes")
-    if block is None:
-        block = block_words(sized.agg(F.sum("size")).head()[0] or 0)
-    shares, n = slots_for(targets(sized, weights, percent, repeat_cap), block)
-    sched = schedule(shares, n)
-    tgt = materialise(with_goals(shares), "targets")
+    tgt = materialise(with_goals(targets(sized, weights, percent, repeat_cap)), "targets")
     laid = materialise(laid_out(sized), "laid")
+    discard(sized)
+    shares, n = slots_for(tgt, block)
+    sched = materialise(schedule(shares, n), "slots")
     pieces = goal_pieces(laid, tgt, block)
     full = sched.join(tgt.select(F.col("source").alias("__s"), "goal"), F.col("source").eqNullSafe(F.col("__s"))).where(f"(rank + 1) * {block} <= goal").select("slot", "source", "rank")
-    late = materialise(late_slots(tgt, sched, block, n), "late")  # written: two uses of the schedule in one plan do not write
-    ranked = full.unionByName(late).select("slot", F.col("source").alias("__s"), F.col("rank").alias("__r"))
+    ranked = full.unionByName(late_slots(tgt, sched, block, n)).select("slot", F.col("source").alias("__s"), F.col("rank").alias("__r"))
     pieces = pieces.join(ranked, F.col("source").eqNullSafe(F.col("__s")) & (F.col("rank") == F.col("__r"))).drop("__s", "__r")
     return laid, tgt, pieces
 
 
 def taken_words(docs: DataFrame, **options: object) -> DataFrame:
-    """Per document: size, source_size, target of its source, and the words that ``mix`` takes, in full blocks."""
+    """Per document: size, source_size, target of its source, and the words that ``mix`` takes; a source's add up to its target."""
     return _taken(*mix(docs, **options))
 
 
-def whole_taken_words(docs: DataFrame, **options: object) -> DataFrame:
-    """As ``taken_words``, for ``whole_mix``: a source's words add up to its target."""
-    return _taken(*whole_mix(docs, **options))
-
-
 def _taken(laid: DataFrame, tgt: DataFrame, pieces: DataFrame) -> DataFrame:
     took = pieces.groupBy("source", "start").agg(F.sum("words").alias("__taken")).withColumnsRenamed({"source": "__s2", "start": "__at"})
     out = laid.join(tgt.select(F.col("source").alias("__s"), "source_size", "target"), F.col("source").eqNullSafe(F.col("__s")))
@@ -223,7 +201,7 @@ def mixed_documents(docs: DataFrame, **options: object) -> DataFrame:
     share out their counts, the first texts the larger ones.
     """
     key = ["doc_id", "source", "size"]
-    took = whole_taken_words(docs, **options).where("size > 0").withColumn("times", F.expr("CAST((2 * taken + size) DIV (2 * size) AS int)"))
+    took = taken_words(docs, **options).where("size > 0").withColumn("times", F.expr("CAST((2 * taken + size) DIV (2 * size) AS int)"))
     took = took.groupBy(*key).agg(F.sort_array(F.collect_list("times"), asc=False).alias("__times")).where("__times[0] > 0")
     took = materialise(took.select(*[F.col(c).alias(f"__{c}") for c in key], "__times"), "times")
     mine = {"doc_id": F.col("doc_id"), "source": F.col("source"), "size": F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long")}

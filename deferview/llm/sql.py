@@ -7,7 +7,7 @@ WITH sized AS (
 laid AS (SELECT *, CAST(sum(size) OVER (PARTITION BY source ORDER BY h, doc_id ROWS UNBOUNDED PRECEDING) AS BIGINT) - size AS start FROM sized),
 src AS (SELECT source, CAST(sum(size) AS BIGINT) AS source_size FROM sized GROUP BY source),
 wts AS (SELECT *, [5, 2, 1][1 + CAST((row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 AS INT)] AS weight FROM src),
-grid AS (SELECT sum(source_size) AS tokens, greatest(16, least(4096, CAST(sum(source_size) AS BIGINT) // 4096)) AS block FROM src),
+grid AS (SELECT sum(source_size) AS tokens FROM src),
 -- sources stop one after another as the level rises; the level is tried at each stop
 lev AS (SELECT w.source, w.source_size, w.weight,
           (SELECT sum(least(2 * v.source_size * w.weight, 2 * w.source_size * v.weight)) * 100 <= any_value(g.tokens) * 150 * w.weight FROM wts v, grid g) AS stopped
@@ -17,13 +17,10 @@ tgt AS (SELECT l.source, source_size,
           CASE WHEN stopped THEN CAST(2 * source_size AS DOUBLE)
                ELSE CAST(l.weight AS DOUBLE) * CAST(150 * tokens - 100 * rest.cap AS DOUBLE) / CAST(100 * rest.weight AS DOUBLE) END AS target
         FROM lev l, rest, grid),
-cum AS (SELECT *, sum(target) OVER (ORDER BY source NULLS LAST ROWS UNBOUNDED PRECEDING) AS upto, sum(target) OVER () AS total FROM tgt),
-cuts AS (SELECT *, CAST(floor(2147483648 * (upto - target) / total) AS BIGINT) AS lo, CAST(floor(2147483648 * upto / total) AS BIGINT) AS hi FROM cum),
-slots AS (SELECT ((i % 2147483648) * 1327217885) % 2147483648 AS point FROM generate_series(0, (SELECT CAST(ceil(any_value(total) / any_value(block)) AS BIGINT) - 1 FROM cum, grid)) t(i)),
-used AS (SELECT c.source, c.source_size, c.target, least((SELECT count(*) FROM slots s WHERE s.point >= c.lo AND s.point < c.hi), (2 * c.source_size) // block) * block AS words FROM cuts c, grid)
+goal AS (SELECT *, CASE WHEN target > 0 THEN greatest(1, CAST(round(target) AS BIGINT)) ELSE 0 END AS words FROM tgt)
 SELECT doc_id, l.source, size, u.source_size, target,
        CAST(CASE WHEN size = 0 THEN 0 ELSE (words // u.source_size) * size + greatest(0, least(size, words % u.source_size - start)) END AS BIGINT) AS taken
-FROM laid l JOIN used u ON l.source IS NOT DISTINCT FROM u.source
+FROM laid l JOIN goal u ON l.source IS NOT DISTINCT FROM u.source
 """
 
 OP10 = r"""
@@ -35,27 +32,27 @@ l AS (SELECT doc_id, count(*) AS n, count(*) - count(DISTINCT line) AS dup FROM
       WHERE regexp_matches(line, '[^\x20\x09-\x0D]') GROUP BY doc_id),
 m AS (SELECT d.doc_id, lang, source, CAST(len(w) AS BIGINT) AS n_words, CAST(len(array_to_string(w, '')) AS BIGINT) AS word_chars,
         CAST(len(regexp_extract_all(t, '[#*$%&|<>]')) AS BIGINT) AS n_symbols, CAST(coalesce(l.dup, 0) AS BIGINT) AS n_dup_lines,
-        CAST(coalesce(c.n, 0) AS BIGINT) AS n_repeat_words, CAST(coalesce(l.n, 0) AS BIGINT) AS n_lines
+        CAST(coalesce(c.n, 0) AS BIGINT) AS n_repeat_words, CAST(coalesce(l.n, 0) AS BIGINT) AS n_lines,
+        CAST(len(regexp_extract_all(t, '[!-/:-@\[-`{-~]')) AS BIGINT) AS n_marks
       FROM d LEFT JOIN c USING (doc_id) LEFT JOIN l USING (doc_id)),
-v AS (SELECT *, CASE WHEN word_chars > 0 THEN (1000 * n_symbols) // word_chars ELSE 0 END AS symbol_pm,
+v AS (SELECT *, CASE WHEN word_chars > 0 THEN (1000 * n_marks) // word_chars ELSE 0 END AS mark_pm,
         CASE WHEN n_lines > 0 THEN (1000 * n_dup_lines) // n_lines ELSE 0 END AS dup_line_pm,
-        CASE WHEN n_words > 0 THEN (10 * word_chars) // n_words ELSE 0 END AS word_len_x10,
+        CASE WHEN n_words > 0 THEN (100 * word_chars) // n_words ELSE 0 END AS word_len_pc,
         (n_words < 10 OR 100 * n_repeat_words > 20 * n_words) AS base_failed FROM m),
-long AS (SELECT lang, source, unnest(['symbol_pm', 'dup_line_pm', 'word_len_x10']) AS rule, unnest([symbol_pm, dup_line_pm, word_len_x10]) AS x FROM v WHERE NOT base_failed),
-bin AS (SELECT *, CASE WHEN x < 64 THEN x ELSE (x >> CAST(floor(log2(x)) - 5 AS INT)) << CAST(floor(log2(x)) - 5 AS INT) END AS b FROM long),
+long AS (SELECT lang, source, unnest(['mark_pm', 'dup_line_pm', 'word_len_pc']) AS rule, unnest([mark_pm, dup_line_pm, word_len_pc]) AS x FROM v WHERE NOT base_failed),
+bin AS (SELECT *, CASE WHEN x < 128 THEN x ELSE (x >> CAST(floor(log2(x)) - 6 AS INT)) << CAST(floor(log2(x)) - 6 AS INT) END AS b FROM long),
 lev AS (SELECT 0 AS level, lang, source, rule, b FROM bin UNION ALL SELECT 1, lang, NULL, rule, b FROM bin UNION ALL SELECT 2, NULL, NULL, rule, b FROM bin),
-q AS (SELECT level, lang, source, rule, count(*) AS total, quantile_disc(b, 0.25) AS q1, quantile_disc(b, 0.75) AS q3 FROM lev GROUP BY ALL),
-f AS (SELECT level, lang, source, max(total) AS total,
-        max(CASE WHEN rule = 'symbol_pm' THEN greatest(q3 + 3 * (q3 - q1), 60) END) AS f1,
-        max(CASE WHEN rule = 'dup_line_pm' THEN greatest(q3 + 3 * (q3 - q1), 600) END) AS f2,
-        max(CASE WHEN rule = 'word_len_x10' THEN greatest(q3 + 3 * (q3 - q1), 120) END) AS f3 FROM q GROUP BY level, lang, source),
+q AS (SELECT level, lang, source, rule, count(*) AS total, quantile_disc(b, 0.25) AS q1, quantile_disc(b, 0.75) AS q3, quantile_disc(b, 0.995) AS q9 FROM lev GROUP BY ALL),
+g2 AS (SELECT *, CASE WHEN q3 > q1 THEN q3 + 4 * (q3 - q1) ELSE q9 END AS fence FROM q),
+f AS (SELECT level, lang, source, max(total) AS total, max(fence) FILTER (rule = 'mark_pm') AS f1,
+        max(fence) FILTER (rule = 'dup_line_pm') AS f2, max(fence) FILTER (rule = 'word_len_pc') AS f3 FROM g2 GROUP BY level, lang, source),
 p AS (SELECT a.lang, a.source,
-        CASE WHEN a.total >= 30 THEN a.f1 WHEN b.total >= 30 THEN b.f1 ELSE c.f1 END AS symbol_pm_max,
+        CASE WHEN a.total >= 30 THEN a.f1 WHEN b.total >= 30 THEN b.f1 ELSE c.f1 END AS mark_pm_max,
         CASE WHEN a.total >= 30 THEN a.f2 WHEN b.total >= 30 THEN b.f2 ELSE c.f2 END AS dup_line_pm_max,
-        CASE WHEN a.total >= 30 THEN a.f3 WHEN b.total >= 30 THEN b.f3 ELSE c.f3 END AS word_len_x10_max
+        CASE WHEN a.total >= 30 THEN a.f3 WHEN b.total >= 30 THEN b.f3 ELSE c.f3 END AS word_len_pc_max
       FROM f a JOIN f b ON b.level = 1 AND a.lang IS NOT DISTINCT FROM b.lang JOIN f c ON c.level = 2 WHERE a.level = 0)
-SELECT v.*, p.symbol_pm_max, p.dup_line_pm_max, p.word_len_x10_max,
-       NOT base_failed AND coalesce(symbol_pm <= symbol_pm_max, true) AND coalesce(dup_line_pm <= dup_line_pm_max, true) AND coalesce(word_len_x10 <= word_len_x10_max, true) AS kept
+SELECT v.*, p.mark_pm_max, p.dup_line_pm_max, p.word_len_pc_max,
+       NOT base_failed AND coalesce(mark_pm <= mark_pm_max, true) AND coalesce(dup_line_pm <= dup_line_pm_max, true) AND coalesce(word_len_pc <= word_len_pc_max, true) AS kept
 FROM v LEFT JOIN p ON v.lang IS NOT DISTINCT FROM p.lang AND v.source IS NOT DISTINCT FROM p.source
 """
 
@@ -81,8 +78,9 @@ n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
 o AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS x FROM s a JOIN s b ON a.k = b.k AND a.doc_id <> b.doc_id GROUP BY ALL),
 e AS (SELECT a, b FROM o JOIN n na ON a = na.doc_id JOIN n nb ON b = nb.doc_id WHERE 100 * x >= 75 * (na.n + nb.n - x)),
 r AS (SELECT a AS doc_id, a AS via FROM (SELECT DISTINCT a FROM e) UNION SELECT r.doc_id, e.b FROM r JOIN e ON r.via = e.a),
-c AS (SELECT doc_id, min(via) AS component_id FROM r GROUP BY doc_id)
-SELECT d.doc_id, CAST(coalesce(n.n, 0) AS BIGINT) AS n_shingles, coalesce(c.component_id, d.doc_id) AS component_id
-FROM d LEFT JOIN n USING (doc_id) LEFT JOIN c USING (doc_id)
+c AS (SELECT doc_id, min(via) AS component_id FROM r GROUP BY doc_id),
+k AS (SELECT a AS doc_id, count(*) AS n_links FROM e GROUP BY a)
+SELECT d.doc_id, CAST(coalesce(n.n, 0) AS BIGINT) AS n_shingles, coalesce(c.component_id, d.doc_id) AS component_id, CAST(coalesce(k.n_links, 0) AS BIGINT) AS n_links
+FROM d LEFT JOIN n USING (doc_id) LEFT JOIN c USING (doc_id) LEFT JOIN k USING (doc_id)
 """
 ORACLES["op5_jaccard_join"] = OP5

@@ -299,11 +299,30 @@ def test_every_link_is_counted(spark, odd, none, monkeypatch):
     assert group_join.jaccard_links(none).count() == 0
 
 
+def test_texts_that_share_a_passage_and_do_not_link(spark, monkeypatch):
+    """1,000 texts around one passage: loose members of one group; hot tokens in chunks."""
+    monkeypatch.setattr(group_join, "HOT", 4)
+    r = random.Random(11)
+    words = [f"w{i}" for i in range(5000)]
+    passage = r.choices(words, k=60)
+    rows = []
+    for _ in range(1000):
+        own = r.choices(words, k=r.randint(18, 40))
+        k = r.randint(0, len(own))
+        rows.append((len(rows), " ".join(own[:k] + passage + own[k:])))
+    rows += [(len(rows) + i, rows[7 * i][1].upper() + " and more") for i in range(40)]
+    for a in (1, 2):  # linked through the passage alone
+        rows += [(len(rows) + i, " ".join([*passage, *r.choices(words, k=a)])) for i in range(20)]
+    got = group_join.jaccard_components(spark.createDataFrame(rows, "doc_id long, text string").repartition(6)).collect()
+    assert sorted((tuple(x) for x in got), key=str) == brute_components(rows)
+
+
 def test_join_of_odd_rows(odd, none):
     got = group_join.jaccard_components(odd).collect()
     assert sorted((tuple(x) for x in got), key=str) == brute_components([(r.doc_id, r.text) for r in odd.collect()])
-    one = group_join.one_per_group(odd)
-    assert one.columns == odd.columns and {r.doc_id for r in one.collect()} == {0, 1, 2, 3, 4, 6, 9, 10, 11}
+    one = group_join.one_row_per_class(odd)
+    assert one.columns == odd.columns
+    assert Counter((r.doc_id, r.text) for r in one.collect()) == {(r.doc_id, r.text): 1 for r in odd.collect() if r.doc_id not in (5, 7, 8)}
     assert group_join.jaccard_components(none).count() == 0
 
 
@@ -412,20 +431,39 @@ def test_mix_meets_its_targets(docs, odd, none):
     assert source_mix.mixed_documents(odd).columns == odd.columns
 
 
-def test_pieces_fill_their_blocks_in_slot_order(docs):
-    laid, tgt, pieces = source_mix.mix(docs, block=100)
-    by_slot = Counter()
+def test_slots_follow_the_golden_ratio(docs):
+    """Every full block has the slot of its rank among the points of its source's share."""
+    block = 100
+    _, tgt, pieces = source_mix.mix(docs, block=block)
+    goals = sorted(((r.source, r.target, r.goal) for r in tgt.collect()), key=lambda r: (r[0] is None, r[0]))
+    total, upto, cuts = sum(t for _, t, _ in goals), 0.0, []
+    for source, t, _ in goals:
+        cuts.append((int(2**31 * upto / total), int(2**31 * (upto + t) / total), source))
+        upto += t
+    points = [(i * source_mix.PHI31) % 2**31 for i in range(-int(-total // block))]
+    want = {s: [i for i, p in enumerate(points) if lo <= p < hi] for lo, hi, s in cuts}
+    got, words = {}, Counter()
     for r in pieces.collect():
-        by_slot[r.slot] += r.words
-    assert set(by_slot.values()) == {100} and len(by_slot) == sum(r.n_slots for r in tgt.collect())
-    del laid
+        got[r.source, r.rank] = r.slot
+        words[r.source] += r.words
+    full = {s: g // block for s, _, g in goals}
+    on = [got[s, k] == want[s][k] for s, n in full.items() for k in range(min(n, len(want[s])))]
+    assert len(on) > 300 and np.mean(on) > 0.98  # a point at the very edge of a share may fall to either side
+    assert words == {s: g for s, _, g in goals} and len(set(got.values())) == len(got)
+
+
+def test_many_sources_are_ordered_by_ranges(spark):
+    rows = [(i, "w " * (i % 7 + 1), f"s{i % 500:03}") for i in range(3000)]
+    got = source_mix.targets(source_mix.sizes(spark.createDataFrame(rows, "doc_id long, text string, source string"))).collect()
+    assert {r.source: r.weight for r in got} == {f"s{i:03}": (5, 2, 1)[i % 3] for i in range(500)}
+    assert abs(sum(r.target for r in got) - 1.5 * sum(r.source_size for r in got)) < 1e-6
 
 
 def test_tiny_sources_are_mixed_whole_beside_a_hot_one(spark):
     rows = [(i, "w " * 1000, "hot") for i in range(120)] + [(200 + i, "w " * 100, "tiny") for i in range(10)] + [(300 + i, "w " * 1000, None) for i in range(3)]
     docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
     size, target, took = Counter(), {}, Counter()
-    for r in source_mix.whole_taken_words(docs, block=4096).collect():
+    for r in source_mix.taken_words(docs, block=4096).collect():
         size[r.source] += r.size
         target[r.source] = r.target
         took[r.source] += r.taken
@@ -433,7 +471,7 @@ def test_tiny_sources_are_mixed_whole_beside_a_hot_one(spark):
     assert size == {"hot": 120_000, "tiny": 1000, None: 3000} and took == {s: round(t) for s, t in target.items()}
     assert took["tiny"] == 2000 and took[None] == 6000
     assert {r.source for r in source_mix.mixed_documents(docs.where("doc_id < 300"), block=4096).collect()} == {"hot", "tiny"}
-    _, tgt, pieces = source_mix.whole_mix(docs, block=4096)
+    _, tgt, pieces = source_mix.mix(docs, block=4096)
     by_slot = Counter()
     for r in pieces.collect():
         by_slot[r.slot] += r.words
@@ -457,15 +495,43 @@ def measures_by_hand(text):
     return len(w), sum(map(len, w)), len(re.findall(r"[#*$%&|<>]", text or "")), dup, len(cover)
 
 
-def test_measures_by_hand_and_thresholds(docs, odd, none):
-    for d in (docs, odd):
-        text = {(r.doc_id, len(r.text or "")): r.text for r in d.collect()}
-        rows = adaptive_rules.adaptive_filter(d.withColumn("source", d.source)).collect()
+def fences_by_hand(rows, of):
+    """Fence of each rule of a group of (doc) rows, from sorted buckets."""
+    out = {}
+    for r in adaptive_rules.RULES:
+        b = sorted((x >> (k := max(0, x.bit_length() - 7))) << k for x in (getattr(d, r) for d in rows if not d.base_failed and of(d)))
+        q1, q3, tail = (b[-(-len(b) * q // 1000) - 1] for q in (250, 750, 995))
+        out[r] = q3 + 4 * (q3 - q1) if q3 > q1 else tail
+    return out
+
+
+def test_measures_and_verdicts_by_hand(spark, odd, none):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    for d in (docs, odd.where("doc_id IS NOT NULL").dropDuplicates(["doc_id"])):
+        text = {r.doc_id: r.text for r in d.collect()}
+        rows = adaptive_rules.adaptive_filter(d).collect()
         assert len(rows) == d.count()
-        want = {measures_by_hand(t) for t in text.values()}
-        assert {(r.n_words, r.word_chars, r.n_symbols, r.n_dup_lines, r.n_repeat_words) for r in rows} == want
-        assert all(r.base_failed == (r.n_words < 10 or 100 * r.n_repeat_words > 20 * r.n_words) and not (r.base_failed and r.kept) for r in rows)
+        many, seen = Counter((r.lang, r.source) for r in rows if not r.base_failed), {}
+        langs = Counter(r.lang for r in rows if not r.base_failed)
+        for r in rows:
+            assert (r.n_words, r.word_chars, r.n_symbols, r.n_dup_lines, r.n_repeat_words) == measures_by_hand(text[r.doc_id])
+            assert r.base_failed == (r.n_words < 10 or 100 * r.n_repeat_words > 20 * r.n_words)
+            if (key := (r.lang, r.source)) not in seen and key in many:
+                seen[key] = fences_by_hand(rows, lambda x: (x.lang, x.source) == key if many[key] >= 30 else x.lang == key[0] if langs[key[0]] >= 30 else True)  # noqa: B023
+            within = key not in seen or all(getattr(r, k) <= v for k, v in seen[key].items())
+            assert r.kept == (not r.base_failed and within)
+        if d is docs:
+            assert all(len({f[k] for f in seen.values()}) > 3 for k in ("mark_pm", "word_len_pc")) and 0 < sum(not r.kept and not r.base_failed for r in rows) < 0.15 * len(rows)
     assert adaptive_rules.adaptive_filter(none).count() == 0
+    rows = adaptive_rules.adaptive_filter(odd).collect()
+    assert len(rows) == odd.count()
+
+
+def test_rules_keep_good_texts(spark):
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
+    got = adaptive_rules.adaptive_filter(docs).where("NOT base_failed").join(labels, "doc_id").groupBy("quality").agg({"kept": "count_if", "*": "count"}).collect()
+    share = {r.quality: r["count_if(kept)"] / r["count(1)"] for r in got}
+    assert share[1] > 0.98 and share[0] < 0.05
 
 
 def test_sketches_merge(docs):
@@ -478,15 +544,17 @@ def test_sketches_merge(docs):
     assert whole == parts
 
 
-def test_fences_follow_the_group_below_the_floors(spark):
+def test_fixed_cutoffs_would_give_other_verdicts(spark):
+    """One text, kept where its group writes like it and rejected where it does not."""
+    r = random.Random(1)
     words = "alpha bravo charlie delta echo foxtrot golf hotel india juliet kilo lima".split()
-    rows = [(i, " ".join(words[i % 12 :] + words[: i % 12]), "en", "plain") for i in range(40)]
-    rows += [(100 + i, t + " ##", "en", "signs") for i, t, _, _ in rows]
-    rows += [(500, rows[0][1] + " ##", "en", "plain")]
+    rows = [(i, " ".join(r.choices(words, k=40)) + "." * r.randint(1, 4), "en", "plain") for i in range(60)]
+    rows += [(100 + i, t + " (#1) [#2], " + "-" * r.randint(4, 16), "en", "signs") for i, t, _, _ in rows]
+    rows += [(500, rows[70][1], "en", "plain")]
     docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")
-    got = {r.doc_id: r for r in adaptive_rules.adaptive_filter(docs, floors=None).collect()}
-    assert got[500].symbol_pm < adaptive_rules.RULES["symbol_pm"] and got[500].symbol_pm == got[100].symbol_pm
-    assert [d for d, r in got.items() if not r.kept] == [500]
+    got = {r.doc_id: r for r in adaptive_rules.adaptive_filter(docs).collect()}
+    assert got[500].mark_pm == got[rows[70][0]].mark_pm and [d for d, r in got.items() if not r.kept] == [500]
+    assert got[0].mark_pm_max < got[500].mark_pm <= got[100].mark_pm_max
 
 
 def test_kernels_by_hand():
