@@ -32,14 +32,15 @@ class DeltaPair:
 
 def differentiate(t: Tree, f: Factored, fold: bool = True) -> DeltaPair:
     """Weakly minimal pair; ``fold`` drops terms of tables that do not change."""
-    tidy = simplify if fold else (lambda x: x)
-    memo: dict[int, DeltaPair] = {}
+    known: dict[int, tuple[Tree, Tree]] = {}
+    tidy = (lambda x: simplify(x, known)) if fold else (lambda x: x)
+    memo: dict[int, tuple[Tree, DeltaPair]] = {}  # holds its nodes, so that no later one gets the id of one that is gone
 
     def go(x: Tree) -> DeltaPair:
         if id(x) not in memo:
             p = one(x)
-            memo[id(x)] = DeltaPair(tidy(p.lost), tidy(p.gained))
-        return memo[id(x)]
+            memo[id(x)] = x, DeltaPair(tidy(p.lost), tidy(p.gained))
+        return memo[id(x)][1]
 
     def one(x: Tree) -> DeltaPair:
         if isinstance(x, Table):

@@ -10,7 +10,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
-from functools import cached_property
+from functools import cache
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.types import StructType
@@ -18,6 +18,11 @@ from pyspark.sql.types import StructType
 from deferview.operators import bag
 
 
+@cache
+def ddl_names(schema: str) -> tuple[str, ...]:
+    return tuple(StructType.fromDDL(schema).names)
+
+
 class Tree:
     """A query; all subclasses are immutable."""
 
@@ -68,9 +73,9 @@ class Tree:
 class Empty(Tree):
     schema: str
 
-    @cached_property
+    @property
     def cols(self) -> tuple[str, ...]:
-        return tuple(StructType.fromDDL(self.schema).names)
+        return ddl_names(self.schema)
 
 
 @dataclass(frozen=True)
@@ -78,9 +83,9 @@ class Const(Tree):
     rows: tuple[tuple, ...]
     schema: str
 
-    @cached_property
+    @property
     def cols(self) -> tuple[str, ...]:
-        return tuple(StructType.fromDDL(self.schema).names)
+        return ddl_names(self.schema)
 
 
 @dataclass(frozen=True)
@@ -226,24 +231,37 @@ def substitute(t: Tree, by: dict[str, Tree]) -> Tree:
     return by.get(t.name, t) if isinstance(t, Table) else rebuild(t, lambda k: substitute(k, by))
 
 
-def simplify(t: Tree) -> Tree:
-    """Empty operands folded away: what a change does not touch costs nothing."""
-    t = rebuild(t, simplify)
+def simplify(t: Tree, memo: dict[int, tuple[Tree, Tree]] | None = None) -> Tree:
+    """Empty operands folded away: what a change does not touch costs nothing.
+
+    Nodes that stand several times stay one; ``memo`` keeps them over several calls.
+    """
+    memo = {} if memo is None else memo
+    if id(t) not in memo:
+        changed = any(simplify(k, memo) is not k for k in t.kids)
+        out = _fold(rebuild(t, lambda k: simplify(k, memo)) if changed else t)
+        memo[id(t)] = t, out
+        memo[id(out)] = out, out
+    return memo[id(t)][1]
+
+
+def _fold(t: Tree) -> Tree:
+    if not any(isinstance(k, Empty) for k in t.kids):
+        return t
     void = lambda x: isinstance(x, Empty)
     none = Empty(", ".join(f"`{c}` void" for c in t.cols)) if t.cols else t
-    if isinstance(t, (Filter, Project, Dedup)) and void(t.of):
+    if isinstance(t, (Filter, Project, Dedup)):
         return none
-    if isinstance(t, Product) and (void(t.a) or void(t.b)):
+    if isinstance(t, Product):
         return none
     if isinstance(t, Plus):
-        return t.b if void(t.a) else t.a if void(t.b) else t
+        return t.b if void(t.a) else t.a
     if isinstance(t, Monus):
-        return none if void(t.a) else t.a if void(t.b) else t
+        return none if void(t.a) else t.a
     if isinstance(t, Rule):
         if void(t.a):
             return t.b if t.rule == "max" else none
-        if void(t.b):
-            return none if t.rule == "min" else t.a
+        return none if t.rule == "min" else t.a
     return t
 
 

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import random
 from collections import Counter
+from collections.abc import Callable
 
 from deferview.plans.expr import Const, Dedup, Empty, Filter, Monus, Plus, Product, Project, Rule, Table, Tree
 
@@ -14,8 +15,20 @@ def monus(a: Bag, b: Bag) -> Bag:
     return Counter({k: n - b[k] for k, n in a.items() if n > b[k]})
 
 
-def value(t: Tree, state: dict[str, Bag]) -> Bag:
-    """Value of a tree over one integer column, or two in products."""
+def holds(pred: str, env: dict) -> bool:
+    """A predicate of random trees: SQL's null-safe equality, AND, or plain Python."""
+    return all(eval(p.replace("`", "").replace("<=>", "==").replace(" = ", " == "), {}, env) for p in pred.split(" AND "))
+
+
+def value(t: Tree, state: dict[str, Bag], memo: dict | None = None) -> Bag:
+    """Value of a tree; a node that stands several times is evaluated once."""
+    memo = {} if memo is None else memo
+    if id(t) not in memo:
+        memo[id(t)] = t, _value(t, lambda x: value(x, state, memo), state)
+    return memo[id(t)][1]
+
+
+def _value(t: Tree, of: Callable[[Tree], Bag], state: dict[str, Bag]) -> Bag:
     if isinstance(t, Empty):
         return Counter()
     if isinstance(t, Const):
@@ -23,27 +36,28 @@ def value(t: Tree, state: dict[str, Bag]) -> Bag:
     if isinstance(t, Table):
         return state[t.name]
     if isinstance(t, Filter):
-        return Counter({k: n for k, n in value(t.of, state).items() if eval(t.pred, {}, dict(zip(t.cols, k, strict=True)))})
+        return Counter({k: n for k, n in of(t.of).items() if holds(t.pred, dict(zip(t.cols, k, strict=True)))})
     if isinstance(t, Project):
         out: Bag = Counter()
-        for k, n in value(t.of, state).items():
+        for k, n in of(t.of).items():
             env = dict(zip(t.of.cols, k, strict=True))
             out[tuple(eval(e.replace("`", ""), {}, env) for _, e in t.items)] += n
         return out
     if isinstance(t, Dedup):
-        return Counter(dict.fromkeys(value(t.of, state), 1))
+        return Counter(dict.fromkeys(of(t.of), 1))
     if isinstance(t, Plus):
-        return value(t.a, state) + value(t.b, state)
+        return of(t.a) + of(t.b)
     if isinstance(t, Monus):
-        return monus(value(t.a, state), value(t.b, state))
+        return monus(of(t.a), of(t.b))
     if isinstance(t, Rule):
-        a, b = value(t.a, state), value(t.b, state)
+        a, b = of(t.a), of(t.b)
         return {"min": a & b, "max": a | b, "wipe": Counter({k: n for k, n in a.items() if not b[k]})}[t.rule]
     if isinstance(t, Product):
         out = Counter()
-        for k, n in value(t.a, state).items():
-            for j, m in value(t.b, state).items():
-                out[k + j] += n * m
+        for k, n in of(t.a).items():
+            for j, m in of(t.b).items():
+                if t.on is None or holds(t.on, dict(zip(t.cols, k + j, strict=True))):
+                    out[k + j] += n * m
         return out
     raise TypeError(t)
 
@@ -52,22 +66,27 @@ def random_bag(r: random.Random) -> Bag:
     return +Counter({(x,): r.randint(0, 3) for x in range(3)})
 
 
-def random_tree(r: random.Random, depth: int) -> Tree:
-    """One-column trees over R and S with every operator."""
+def random_tree(r: random.Random, depth: int, cases: int = 0) -> Tree:
+    """Trees over R and S with every operator; with ``cases``, over as many pairs of tables at once, told apart by column c."""
+    cols = ("c", "x") if cases else ("x",)
     if depth == 0 or r.random() < 0.15:
-        return r.choice([Table("R", ("x",)), Table("S", ("x",)), Const(((1,), (1,), (2,)), "x int")])
-    sub = lambda: random_tree(r, depth - 1)
+        rows = ((1,), (1,), (2,))
+        const = Const(tuple((c, *x) for c in range(cases) for x in rows), "c int, x int") if cases else Const(rows, "x int")
+        return r.choice([Table("R", cols), Table("S", cols), const])
+    sub = lambda: random_tree(r, depth - 1, cases)
     kind = r.randrange(9)
     if kind == 0:
         return sub().where(f"x != {r.randint(0, 2)}")
     if kind == 1:
-        return sub().project(("x", r.choice(["x % 2", "x", "2 - x"])))
+        return sub().project(*cols[:-1], ("x", r.choice(["x % 2", "x", "2 - x"])))
     if kind == 2:
         return sub().dedup()
     if kind == 3:
         return sub().plus(sub())
     if kind == 4:
         return sub().monus(sub())
+    if kind == 5 and cases:
+        return sub().join(sub().rename(c="d", x="y"), "c = d AND x != y").project("c", "x")
     if kind == 5:
         return sub().product(sub().rename(x="y")).where("x != y").project("x")
     if kind == 6:

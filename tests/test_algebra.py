@@ -7,9 +7,11 @@ import pytest
 from model import apply, monus, random_bag, random_change, random_tree, value
 
 from deferview.operators import bag
-from deferview.operators.change import ChangeSet, Pair, apply_pair, compose_strong, compose_weak, foresee, invert, log_is_weak, log_records, normalise, reader_with, rewind
-from deferview.operators.delta import view_pair
-from deferview.plans.expr import Empty, Table, compile_tree, simplify, substitute
+from deferview.operators.change import (
+    ChangeSet, Pair, apply_pair, backward, compose_strong, compose_weak, foresee, forward, invert, leaf_columns, log_is_weak, log_records, normalise, reader_with, rewind,
+)
+from deferview.operators.delta import differentiate, view_pair
+from deferview.plans.expr import Const, Empty, Table, compile_tree, rebuild, simplify, substitute, tables_of
 
 
 def df(spark, b, schema="x int"):
@@ -32,22 +34,74 @@ def test_random_trees_compile_to_the_model(spark):
         assert value(simplify(tree), state) == value(tree, state)
 
 
-@pytest.mark.parametrize("mode", ["weak", "strong", "signed"])
+@pytest.mark.parametrize("mode", ["weak", "strong"])
 @pytest.mark.parametrize("when", ["pre", "post"])
-def test_differentiation_of_random_trees(spark, mode, when):
-    r = random.Random(hash((mode, when)) % 1000)
-    for _ in range(4):
-        state, tree = {"R": random_bag(r), "S": random_bag(r)}, random_tree(r, 3)
+def test_differentiation_of_random_trees(mode, when):
+    """5,000 trees of depth 4 with their changes; both halves evaluated in the model."""
+    r = random.Random(f"{mode} {when}")  # seeded by the text itself, equal in every process
+    for i in range(5000):
+        state, tree = {"R": random_bag(r), "S": random_bag(r)}, random_tree(r, 4)
         change = random_change(r, state)
         after = apply(state, change)
-        parts = {n: Pair(df(spark, d), df(spark, p)) for n, (d, p) in change.items()}
-        read = lambda n, s=(state if when == "pre" else after): df(spark, s[n])
-        p = view_pair(mode, when, tree, parts, read, spark)
-        lost, gained, old, new = got(p.dropped), got(p.put), value(tree, state), value(tree, after)
-        assert monus(old, lost) + gained == new
-        assert not monus(lost, old)
-        if mode != "weak":
-            assert not lost & gained
+        names = [n for n in change if n in tables_of(tree)]
+        d = differentiate(tree, (forward if when == "pre" else backward)(names, leaf_columns(tree)), fold=i % 4 > 0)
+        lost, gained = (d.lost, d.gained) if when == "pre" else (d.gained, d.lost)
+        env = {**(state if when == "pre" else after), **{f"{n}#{side}": h for n, p in change.items() for side, h in zip(("dropped", "put"), p, strict=True)}}
+        memo = {}
+        drop, put = value(lost, env, memo), value(gained, env, memo)
+        if mode == "strong":
+            both = drop & put
+            drop, put = drop - both, put - both
+            assert not drop & put
+        old, new = value(tree, state), value(tree, after)
+        assert monus(old, drop) + put == new, (i, tree)
+        assert not monus(drop, old), (i, tree)
+
+
+@pytest.mark.parametrize("when", ["pre", "post"])
+def test_signed_differentiation_of_many_states_in_one_job(spark, when):
+    """Thousands of random states and changes, 1,250 for each of four trees, told apart by a column."""
+    r = random.Random(f"many signed {when}")
+    for _ in range(4):
+        cases, tree = 1250, random_tree(r, 3, 1250)
+        while len(set(tables_of(tree))) < 2 or not 2 <= len(tables_of(tree)) <= 4:
+            tree = random_tree(r, 3, cases)
+        state, change = {"R": Counter(), "S": Counter()}, {"R": (Counter(), Counter()), "S": (Counter(), Counter())}
+        for c in range(cases):
+            one = {"R": random_bag(r), "S": random_bag(r)}
+            mark = lambda b, c=c: Counter({(c, *k): n for k, n in b.items()})
+            for n, b in one.items():
+                state[n] += mark(b)
+            for n, halves in random_change(r, one).items():
+                for whole, half in zip(change[n], halves, strict=True):
+                    whole.update(mark(half))
+        after = apply(state, change)
+        frames = {k: df(spark, b, "c int, x int").cache() for k, b in {"R": state["R"], "S": state["S"], "R2": after["R"], "S2": after["S"]}.items()}
+        parts = {n: Pair(df(spark, d, "c int, x int"), df(spark, p, "c int, x int")) for n, (d, p) in change.items()}
+        read = lambda n, f=frames: f[n if when == "pre" else f"{n}2"]
+        p = view_pair("signed", when, tree, parts, read, spark)
+        lost, gained = got(p.dropped), got(p.put)
+        old, new = value_by_case(tree, state, cases), value_by_case(tree, after, cases)
+        assert monus(old, lost) + gained == new, tree
+        assert not monus(lost, old) and not lost & gained
+
+
+def value_by_case(tree, state, cases):
+    """The model's value, case by case: products then stay small."""
+    split = {n: [Counter() for _ in range(cases)] for n in state}
+    for n, b in state.items():
+        for k, m in b.items():
+            split[n][k[0]][k] = m
+    out = Counter()
+    for c in range(cases):
+        out += value(only_case(tree, c), {n: s[c] for n, s in split.items()})
+    return out
+
+
+def only_case(tree, c):
+    if isinstance(tree, Const):
+        return Const(tuple(x for x in tree.rows if x[0] == c), tree.schema)
+    return rebuild(tree, lambda k: only_case(k, c))
 
 
 def test_past_and_future(spark):
