@@ -25,7 +25,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from deferview.llm import textkit as tk
-from deferview.llm.common import discard, materialise
+from deferview.llm.common import discard, lean, materialise
 
 SYMBOLS = np.zeros(256, bool)
 SYMBOLS[list(b"#*$%&|<>")] = True
@@ -84,7 +84,7 @@ def measure(docs: DataFrame) -> DataFrame:
     """doc_id, lang, source and the exact counts of every row's whole text."""
     kept = docs.select("doc_id", "lang", "source", "text")
     types = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in kept.schema if f.name != "text")
-    return kept.mapInArrow(_measure, f"{types}, {MEASURES}")
+    return kept.mapInArrow(lean(_measure), f"{types}, {MEASURES}")
 
 
 def base_failed() -> Column:

@@ -6,7 +6,9 @@ with one polyphase filter bank, takes overlapped windows, maps power spectra to
 bands and cuts the clip into loud spans by hysteresis on the frame energy.
 ``media_features`` gives rows of fixed-shape tensors (``FRAMES`` x ``MELS``) with the
 time span of each; ``as_tensor_array`` types them as Arrow fixed-shape tensors.
-``digests`` gives one row per document.
+``media_table`` is what is stored of a document: its media file, its tensors as an Arrow
+stream of the fixed-shape type, in half decibels, and its loud time spans.  ``digests``
+stores that table, reads it back and gives one row per document.
 
 Null text: as empty.  Empty text: 64 zero bytes of payload, a silent clip.  Long
 texts: frames are made in blocks, so memory follows the payload only.  Repeated rows
@@ -26,13 +28,14 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from deferview.llm.common import texts
+from deferview.llm.common import lean, materialise, texts
 
 PAD = 64
 RATE, UP, DOWN, TAPS = 16_000, 5, 8, 16
 WIN, HOP, MELS, FRAMES = 256, 128, 24, 32
 ON_DB, OFF_DB = 1.5, 0.5
 STEP = 4096  # frames in work at once
+ROWS = 500  # documents that leave the worker together
 
 
 def pack(payload: bytes) -> bytes:
@@ -144,7 +147,7 @@ def media_features(docs: DataFrame) -> DataFrame:
                 names=["doc_id", "chunk", "start_s", "end_s", "loud", "tensor"],
             )
 
-    return texts(docs).mapInArrow(run, "doc_id long, chunk int, start_s double, end_s double, loud double, tensor array<float>")
+    return texts(docs).mapInArrow(lean(run), "doc_id long, chunk int, start_s double, end_s double, loud double, tensor array<float>")
 
 
 def as_tensor_array(tensor: pa.ChunkedArray | pa.Array) -> pa.ExtensionArray:
@@ -154,26 +157,78 @@ def as_tensor_array(tensor: pa.ChunkedArray | pa.Array) -> pa.ExtensionArray:
     return pa.ExtensionArray.from_storage(kind, pa.FixedSizeListArray.from_arrays(tensor.flatten().cast(pa.float32()), FRAMES * MELS))
 
 
-def digest(text: str) -> tuple:
-    """n_bytes, payload_bytes, payload_sha256, tail_crc32, media_bytes, media_sha256, feature."""
-    n, payload = padded_payload(text)
-    media = pack(payload)
-    back = unpack(media)
-    mel, spans = clip_features(np.frombuffer(back, np.uint8))
-    grid = np.rint(mel * 2).astype("<i2")
-    where = hashlib.sha256(spans.astype("<i8").tobytes()).hexdigest()[:8]
-    feature = f"{len(mel)}x{MELS}:{hashlib.sha256(grid.tobytes()).hexdigest()[:32]}:{len(spans)}@{where}:{','.join(str(int(v)) for v in grid.mean(0))}"
-    return n, len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-PAD:]), len(media), hashlib.sha256(media).hexdigest(), feature
+def tensor_bytes(mel: np.ndarray) -> bytes:
+    """Frames as an Arrow stream of FRAMES x MELS tensors of half decibels; the last one is filled up."""
+    k = -(-len(mel) // FRAMES)
+    whole = np.full((k * FRAMES, MELS), -100, np.float16)
+    whole[: len(mel)] = np.rint(mel * 2) / 2
+    kind = pa.fixed_shape_tensor(pa.float16(), (FRAMES, MELS), dim_names=("frame", "mel"))
+    tensors = pa.ExtensionArray.from_storage(kind, pa.FixedSizeListArray.from_arrays(pa.array(whole.ravel()), FRAMES * MELS))
+    start = np.arange(k) * FRAMES
+    spans = [pa.array([frame_seconds(int(i)) for i in x]) for x in (start, np.minimum(start + FRAMES, len(mel)))]
+    sink = pa.BufferOutputStream()
+    batch = pa.record_batch([*spans, tensors], names=["start_s", "end_s", "tensor"])
+    with pa.ipc.new_stream(sink, batch.schema) as out:
+        out.write_batch(batch)
+    return sink.getvalue().to_pybytes()
 
 
-def digests(docs: DataFrame) -> DataFrame:
-    """One row per document with its digest columns."""
+def tensors_of(stored: bytes) -> pa.Table:
+    """start_s, end_s, tensor of a stored stream."""
+    return pa.ipc.open_stream(stored).read_all()
+
+
+def media_table(docs: DataFrame) -> DataFrame:
+    """doc_id, n_bytes, media (a WAVE file), n_frames, tensors (an Arrow stream), loud (time spans)."""
+    span = pa.list_(pa.struct([("start_s", pa.float64()), ("end_s", pa.float64())]))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in (b.slice(i, ROWS) for b in batches for i in range(0, b.num_rows, ROWS)):
+            rows = []
+            for text in b.column("text"):
+                n, payload = padded_payload(text.as_py())
+                media = pack(payload)
+                mel, loud = clip_features(np.frombuffer(unpack(media), np.uint8))
+                where = [{"start_s": frame_seconds(int(x)), "end_s": frame_seconds(int(z))} for x, z in loud]
+                rows.append((n, media, len(mel), tensor_bytes(mel), where))
+            kinds = (pa.int64(), pa.binary(), pa.int32(), pa.binary(), span)
+            cols = [pa.array([r[i] for r in rows], k) for i, k in enumerate(kinds)]
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), *cols], names=["doc_id", "n_bytes", "media", "n_frames", "tensors", "loud"])
+
+    return texts(docs).mapInArrow(lean(run), "doc_id long, n_bytes long, media binary, n_frames int, tensors binary, loud array<struct<start_s:double,end_s:double>>")
+
+
+def feature_of(n_frames: int, stored: bytes, loud: list[dict]) -> str:
+    """Shape, digest of the tensors, number and digest of the loud spans, mean of each band in half decibels."""
+    table = tensors_of(stored)
+    grid = np.concatenate([t.to_numpy_ndarray() for t in table.column("tensor").chunks]).reshape(-1, MELS)[:n_frames]
+    grid = np.rint(grid.astype(np.float32) * 2).astype("<i2")
+    spans = np.array([[x["start_s"], x["end_s"]] for x in loud], "<f8")
+    where = hashlib.sha256(spans.tobytes()).hexdigest()[:8]
+    return f"{n_frames}x{MELS}:{hashlib.sha256(grid.tobytes()).hexdigest()[:32]}:{len(spans)}@{where}:{','.join(str(int(v)) for v in grid.mean(0))}"
+
+
+def digest_rows(stored: DataFrame) -> DataFrame:
+    """The digest columns of a stored ``media_table``."""
+    kinds = (pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        kinds = (pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string())
-        names = ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
         for b in batches:
-            got = [digest(t.as_py()) for t in b.column("text")]
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), *(pa.array([g[i] for g in got], k) for i, k in enumerate(kinds))], names=names)
+            got = []
+            for media, frames, tensors, loud in zip(b.column("media"), b.column("n_frames"), b.column("tensors"), b.column("loud"), strict=True):
+                media = media.as_py()
+                back = unpack(media)
+                feature = feature_of(frames.as_py(), tensors.as_py(), loud.as_py())
+                got.append((len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-PAD:]), len(media), hashlib.sha256(media).hexdigest(), feature))
+            cols = [pa.array([g[i] for g in got], k) for i, k in enumerate(kinds)]
+            names = ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("n_bytes"), *cols], names=names)
+
+    return stored.mapInArrow(
+        lean(run), "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
+    )
 
-    return texts(docs).mapInArrow(run, "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")
+
+def digests(docs: DataFrame) -> DataFrame:
+    """One row per document with its digest columns, from the stored media table."""
+    return digest_rows(materialise(media_table(docs), "media", "zstd"))

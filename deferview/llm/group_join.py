@@ -39,7 +39,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
 from deferview.llm import textkit as tk
-from deferview.llm.common import discard, importable, materialise, release, texts
+from deferview.llm.common import discard, importable, lean, materialise, release, texts
 
 WORDS = 5
 #: Heavy hitters known to every task, at most; a token counts as one from HEAVY_LEAST in one task on.
@@ -130,7 +130,7 @@ def members(docs: DataFrame) -> DataFrame:
             t, c = np.array([x[0] for x in top], np.uint64).view(np.int64), np.array([x[1] for x in top], np.int64)
             yield pa.RecordBatch.from_arrays([none, none, none, none, pa.array([t], pa.list_(pa.int64())), pa.array([c], pa.list_(pa.int64()))], names=names)
 
-    return texts(docs).mapInArrow(run, "doc_id long, n long, node long, check long, heavy array<long>, times array<long>")
+    return texts(docs).mapInArrow(lean(run), "doc_id long, n long, node long, check long, heavy array<long>, times array<long>")
 
 
 def heavy_order(found: DataFrame) -> tuple[np.ndarray, np.ndarray]:
@@ -177,7 +177,7 @@ def prefix_rows(docs: DataFrame, heavy: tuple[np.ndarray, np.ndarray]) -> DataFr
                 got = [_signed(tok[order][keep]), pa.array(node[rows]), pa.array(n[rows].astype(np.int32)), pa.array(pos[keep].astype(np.int32)), pa.array(chunk), pa.array(parts > 1)]
                 yield pa.RecordBatch.from_arrays(got, names=["tok", "node", "n", "pos", "chunk", "hot"])
 
-    return docs.select(F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, "tok long, node long, n int, pos int, chunk int, hot boolean")
+    return docs.select(F.coalesce("text", F.lit("")).alias("text")).mapInArrow(lean(run), "tok long, node long, n int, pos int, chunk int, hot boolean")
 
 
 def lists_of(rows: DataFrame) -> DataFrame:
@@ -229,7 +229,7 @@ def sets_of(docs: DataFrame, nodes: DataFrame) -> DataFrame:
                         out.append((x, int(n[r]), tok[end[r] - n[r] : end[r]].tobytes()))
                 yield pa.RecordBatch.from_arrays([pa.array([o[0] for o in out], pa.int64()), pa.array([o[1] for o in out], pa.int32()), pa.array([o[2] for o in out], pa.binary())], names=["node", "n", "toks"])
 
-    got = docs.select(F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, "node long, n int, toks binary")
+    got = docs.select(F.coalesce("text", F.lit("")).alias("text")).mapInArrow(lean(run), "node long, n int, toks binary")
     # copies in several tasks give the same row; the semi join drops what only shares a bit
     return got.join(nodes, "node", "left_semi").dropDuplicates(["node"])
 
@@ -257,7 +257,7 @@ def pair_links(pairs: DataFrame, sets: DataFrame, percent: int = 75) -> DataFram
 
     left = sets.select(F.col("node").alias("a"), F.col("toks").alias("ta"))
     right = sets.select(F.col("node").alias("b"), F.col("toks").alias("tb"))
-    return pairs.select("a", "b").join(left, "a").join(right, "b").mapInArrow(run, "a long, b long")
+    return pairs.select("a", "b").join(left, "a").join(right, "b").mapInArrow(lean(run), "a long, b long")
 
 
 class Inverted:
@@ -514,7 +514,7 @@ def with_nodes(docs: DataFrame) -> DataFrame:
                 part = batch.slice(b.first, len(n))
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.compute.if_else(pa.array(n == 0), None, pa.array(node))], names=[*batch.schema.names, "__node"])
 
-    return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField("__node", LongType())]))
+    return docs.mapInArrow(lean(run), StructType([*docs.schema.fields, StructField("__node", LongType())]))
 
 
 def one_row_per_class(docs: DataFrame) -> DataFrame:

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from deferview.llm.common import materialise, texts
+from deferview.llm.common import lean, materialise, texts
 
 SPAN = 1024
 
@@ -46,7 +46,7 @@ def lengths(docs: DataFrame, ranks_file: str | None = None) -> DataFrame:
             got = [len(enc.encode_ordinary(t.as_py())) for t in b.column("text")]
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(got, pa.int64())], names=["doc_id", "n_tokens"])
 
-    return texts(docs).mapInArrow(run, "doc_id long, n_tokens long")
+    return texts(docs).mapInArrow(lean(run), "doc_id long, n_tokens long")
 
 
 def histogram(counted: DataFrame) -> DataFrame:

@@ -7,12 +7,15 @@ candidate that comes up is skipped with the dropout rate as its chance.  No piec
 two chunks, so at rate 0 the result is the model's own segmentation.  The chances are a
 hash of seed, whole text and the chunk's place in it, so every occurrence of a word is
 dropped on its own, while reruns agree.  They are drawn as *gaps*, how many candidates
-come up before the next skip: pieces depend on nothing but the chunk and its gaps, so
-occurrences with equal gaps share a cache entry.
+come up before the next skip.
+
+What needs no chances, a chunk's pieces without a skip and how many candidates come up
+for them, is cached; an occurrence whose first gap is smaller runs its own agenda.  The
+agendas of thousands of occurrences run side by side, one candidate of each in a step.
 
 Null or empty text: no ids.  A literal U+2581 is written as bytes, so decoding never
 takes it for a space.  Long texts are encoded whole; the chunk cache is bounded.
-Repeated rows get equal ids.  Other columns are ignored; an empty table gives no rows.
+Repeated rows get equal ids; ties of the agenda go to the left.  Other columns are ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -20,31 +23,92 @@ from __future__ import annotations
 import hashlib
 import heapq
 import re
-from array import array
 from bisect import bisect_right
 from collections.abc import Iterator
 from dataclasses import dataclass
 from functools import cache
-from itertools import chain, repeat
+from itertools import repeat
 from operator import add
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from deferview.llm.common import texts
+from deferview.llm.common import lean, texts
 
 SPACE = "▁"
 LITERAL = "\ud800"  # stands for U+2581 in a text; no text holds a lone surrogate
 CHUNK = re.compile(r"\n| *[^ \n]+| +")
-CACHE = 800_000  # chunks with their gaps kept by a worker
+CACHE = 1 << 17  # chunks kept by a worker
 ROWS = 500  # documents that leave the worker together
-SHORT, NEVER = 32, 1 << 30
+SHORT, NEVER, BESIDE = 32, 1 << 30, 8192  # agendas side by side, of up to SHORT symbols
 M32, M64 = 0xFFFFFFFF, (1 << 64) - 1
 PLACE, AGAIN = 0x9E3779B97F4A7C15, 0xD1B54A32D192ED03  # odd steps of a key from chunk to chunk, and within one
 MIX1, MIX2 = 0xBF58476D1CE4E5B9, 0x94D049BB133111EB
 
 
+@dataclass(frozen=True)
+class Pairs:
+    """What two neighbouring symbols merge into: an open-addressing table of symbol pairs.
+
+    Symbols are pieces and single characters of pieces; 0 is any other character.
+    """
+
+    char: np.ndarray  # symbol of each code point
+    piece: np.ndarray  # id of each symbol, -1 if it is no piece
+    keys: np.ndarray
+    ranks: np.ndarray
+    into: np.ndarray  # symbol that the pair makes
+    made: np.ndarray  # symbol of each rank, -1 if several pieces share it
+
+    def find(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        """Place of each pair in the table, -1 where it makes no piece."""
+        key = a.astype(np.int64) * len(self.piece) + b
+        at = _slot(key, len(self.keys))
+        got = self.keys[at]
+        out = np.where(got == key, at, -1)
+        rest = np.flatnonzero((got != key) & (got >= 0))
+        while len(rest):
+            at[rest] = (at[rest] + 1) & (len(self.keys) - 1)
+            got = self.keys[at[rest]]
+            out[rest] = np.where(got == key[rest], at[rest], -1)
+            rest = rest[(got != key[rest]) & (got >= 0)]
+        return out
+
+    def rank(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        at = self.find(a, b)
+        return np.where(at < 0, NEVER, self.ranks[at])
+
+
+def _slot(key: np.ndarray, size: int) -> np.ndarray:
+    return ((key.astype(np.uint64) * np.uint64(PLACE)) >> np.uint64(65 - size.bit_length())).astype(np.int64)
+
+
+def pair_table(ids: dict[str, int], ranks: dict[str, int]) -> Pairs:
+    symbols = {x: k for k, x in enumerate(dict.fromkeys(["", *ids, *(c for p in ids for c in p)]))}
+    found = [(symbols[p[:k]] * len(symbols) + symbols[p[k:]], r, symbols[p]) for p, r in ranks.items() for k in range(1, len(p)) if p[:k] in symbols and p[k:] in symbols]
+    key, rank, into = (np.array([f[i] for f in found], kind) for i, kind in enumerate((np.int64, np.int32, np.int32)))
+    size = 1 << (2 * len(key)).bit_length()
+    keys, held, makes = np.full(size, -1, np.int64), np.zeros(size, np.int32), np.zeros(size, np.int32)
+    at = _slot(key, size)
+    while len(key):
+        first = np.unique(at, return_index=True)[1]
+        first = first[keys[at[first]] < 0]
+        keys[at[first]], held[at[first]], makes[at[first]] = key[first], rank[first], into[first]
+        left = np.ones(len(key), bool)
+        left[first] = False
+        key, rank, into, at = key[left], rank[left], into[left], (at[left] + 1) & (size - 1)
+    char = np.zeros(0x110000, np.int32)
+    for x, k in symbols.items():
+        if len(x) == 1 and x != SPACE:
+            char[ord(x)] = k
+    char[ord(" ")] = symbols.get(SPACE, 0)
+    made = np.zeros(len(ranks), np.int32)
+    for p, r in ranks.items():
+        made[r] = -1 if made[r] else symbols[p]
+    return Pairs(char, np.array([ids.get(x, -1) for x in symbols], np.int32), keys, held, makes, made)
+
+
 @dataclass(frozen=True)
 class Pieces:
     """Ids and merge ranks of pieces (best score first), the ids of the 256 bytes, and what each id decodes to."""
@@ -56,6 +120,7 @@ class Pieces:
     blob: np.ndarray
     start: np.ndarray
     length: np.ndarray
+    pairs: Pairs
 
 
 def load(model_file: str) -> Pieces:
@@ -76,7 +141,8 @@ def load(model_file: str) -> Pieces:
             raw.append(p.replace(SPACE, " ").encode())
     length = np.array([len(r) for r in raw], np.int64)
     order = {x: r for r, x in enumerate(sorted(set(scores.values()), reverse=True))}
-    return Pieces(ids, {p: order[x] for p, x in scores.items()}, tuple(byte_ids), sp.unk_id(), np.frombuffer(b"".join(raw), np.uint8), np.cumsum(length) - length, length)
+    ranks = {p: order[x] for p, x in scores.items()}
+    return Pieces(ids, ranks, tuple(byte_ids), sp.unk_id(), np.frombuffer(b"".join(raw), np.uint8), np.cumsum(length) - length, length, pair_table(ids, ranks))
 
 
 @cache
@@ -95,14 +161,15 @@ def gap_list(below: int) -> list[int]:
     return gap_steps(below).tolist()
 
 
-def first_gaps(keys: np.ndarray, below: int) -> tuple[np.ndarray, np.ndarray]:
-    """The first and second gap of every key; ``gaps`` draws the same."""
-    x = keys
+def nth_gap(keys: np.ndarray, n: np.ndarray | int, below: int) -> np.ndarray:
+    """The n-th gap of every key; ``gaps`` draws the same."""
+    n = np.atleast_1d(np.asarray(n, np.uint64))
+    x = keys + (n >> np.uint64(1)) * np.uint64(AGAIN)
     x = (x ^ (x >> np.uint64(30))) * np.uint64(MIX1)
     x = (x ^ (x >> np.uint64(27))) * np.uint64(MIX2)
     x = x ^ (x >> np.uint64(31))
     steps = gap_steps(below)
-    return len(steps) - np.searchsorted(steps, x >> np.uint64(32), "right"), len(steps) - np.searchsorted(steps, x & np.uint64(M32), "right")
+    return len(steps) - np.searchsorted(steps, np.where(n & np.uint64(1), x & np.uint64(M32), x >> np.uint64(32)), "right")
 
 
 def gaps(key: int, below: int) -> Iterator[int]:
@@ -117,16 +184,11 @@ def gaps(key: int, below: int) -> Iterator[int]:
         key = (key + AGAIN) & M64
 
 
-def merged_short(sym: list[str], ranks: dict[str, int], below: int, key: int, draw: Iterator[int] | None = None, met: list[int] | None = None) -> list[str]:
-    """The agenda as a plain list: the best rank is looked for anew each time.
-
-    ``draw`` yields the gaps of ``key``, where known.  ``met`` receives the gap before
-    each skip, and how many candidates came up after the last.
-    """
+def merged_short(sym: list[str], ranks: dict[str, int], below: int, key: int) -> list[str]:
+    """The agenda as a plain list: the best rank is looked for anew each time."""
     get = ranks.get
-    draw = draw or (gaps(key, below) if below else None)
-    gap = next(draw) if draw else NEVER
-    left = gap
+    draw = gaps(key, below) if below else None
+    left = next(draw) if draw else NEVER
     todo = list(map(get, map(add, sym, sym[1:]), repeat(NEVER)))
     while todo:
         best = min(todo)
@@ -135,9 +197,7 @@ def merged_short(sym: list[str], ranks: dict[str, int], below: int, key: int, dr
         k = todo.index(best)
         if not left:
             todo[k] = NEVER
-            if met is not None:
-                met.append(gap)
-            left = gap = next(draw)
+            left = next(draw)
             continue
         left -= 1
         sym[k] += sym[k + 1]
@@ -146,8 +206,6 @@ def merged_short(sym: list[str], ranks: dict[str, int], below: int, key: int, dr
             todo[k] = get(sym[k] + sym[k + 1], NEVER)
         if k:
             todo[k - 1] = get(sym[k - 1] + sym[k], NEVER)
-    if met is not None:
-        met.append(gap - left)
     return sym
 
 
@@ -185,79 +243,176 @@ def merged_long(sym: list[str], ranks: dict[str, int], below: int, key: int) ->
     return [s for s in sym if s]
 
 
-def encode_chunk(chunk: str, v: Pieces, below: int, key: int, draw: Iterator[int] | None = None, met: list[int] | None = None) -> list[int]:
+def encode_chunk(chunk: str, v: Pieces, below: int, key: int) -> list[int]:
     """Ids of one chunk; ``key`` seeds its gaps."""
     sym = list(chunk.replace(SPACE, LITERAL).replace(" ", SPACE))
-    sym = merged_short(sym, v.ranks, below, key, draw, met) if len(sym) <= SHORT else merged_long(sym, v.ranks, below, key)
-    ids = list(map(v.ids.get, sym))
-    if None not in ids:
-        return ids
+    sym = merged_short(sym, v.ranks, below, key) if len(sym) <= SHORT else merged_long(sym, v.ranks, below, key)
     out = []
-    for s, got in zip(sym, ids, strict=True):
-        if got is None:
+    for s in sym:
+        if (got := v.ids.get(s)) is None:
             out += [v.byte_ids[b] for b in (SPACE if s == LITERAL else s).encode()]
         else:
             out.append(got)
     return out
 
 
-class Encoder:
-    """Encodes texts chunk by chunk; a chunk is looked up with the gaps that take effect in it.
+def merged_beside(sym: np.ndarray, n: np.ndarray, p: Pairs, keys: np.ndarray | None, below: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Agendas of many chunks (rows of symbols, ``n`` in each), a candidate of each in a step.
 
-    The cache holds, per chunk and up to two gaps, how many candidates come up after the
-    last skip and the ids: they hold for every next gap of at least that many.
+    Gives the rows' symbols, the place of each one's first character, how many are
+    left, and how many candidates came up.
     """
+    rows, width = sym.shape
+    place = np.tile(np.arange(width, dtype=np.int32), (rows, 1))
+    out_sym, out_place, out_n, out_up = sym.copy(), place.copy(), n.copy(), np.zeros(rows, np.int64)
+    todo = np.full((rows, width), NEVER, np.int32)
+    at = np.arange(width - 1)[None, :] < (n - 1)[:, None]
+    todo[:, :-1][at] = p.rank(sym[:, :-1][at], sym[:, 1:][at])
+    who, up, drawn = np.arange(rows), np.zeros(rows, np.int64), np.ones(rows, np.int64)
+    left = np.full(rows, NEVER, np.int64) if keys is None else nth_gap(keys, 0, below).astype(np.int64)
+    cols = np.arange(width)[None, :]
+    while len(who):
+        k = todo.argmin(1)
+        best = todo[np.arange(len(who)), k]
+        done = best == NEVER
+        if done.any():
+            w = who[done]
+            out_sym[w], out_place[w], out_n[w], out_up[w] = sym[done], place[done], n[done], up[done]
+            on = ~done
+            who, sym, place, n, todo, up, left, drawn, k, best = (x[on] for x in (who, sym, place, n, todo, up, left, drawn, k, best))
+            if not len(who):
+                break
+        row = np.arange(len(who))
+        skip = left == 0
+        left = left - 1
+        up = up + 1
+        if skip.any():
+            s = np.flatnonzero(skip)
+            todo[s, k[s]] = NEVER
+            left[s] = nth_gap(keys[who[s]], drawn[s], below)
+            drawn[s] += 1
+            m, km = np.flatnonzero(~skip), k[~skip]
+        else:
+            m, km = row, k
+        if not len(m):
+            continue
+        take = np.minimum(cols + (cols > km[:, None]), width - 1)
+        new, makes = np.take_along_axis(sym[m], take, 1), p.made[best[m]]
+        if len(shared := np.flatnonzero(makes < 0)):
+            makes[shared] = p.into[p.find(sym[m[shared], km[shared]], sym[m[shared], km[shared] + 1])]
+        new[np.arange(len(m)), km] = makes
+        sym[m], place[m] = new, np.take_along_axis(place[m], take, 1)
+        ranks = np.take_along_axis(todo[m], np.minimum(cols + (cols >= km[:, None]), width - 1), 1)
+        n[m] -= 1
+        size = n[m]
+        me = np.arange(len(m))
+        ranks[me, km] = NEVER
+        r = np.flatnonzero(km < size - 1)
+        ranks[r, km[r]] = p.rank(new[r, km[r]], new[r, km[r] + 1])
+        r = np.flatnonzero(km > 0)
+        ranks[r, km[r] - 1] = p.rank(new[r, km[r] - 1], new[r, km[r]])
+        todo[m] = ranks
+    return out_sym, out_place, out_n, out_up
+
+
+class Encoder:
+    """Encodes the texts of a batch; keeps what chunks give without a skip, and for how many candidates that holds."""
 
     def __init__(self, v: Pieces, rate: float, seed: int) -> None:
         self.v, self.below, self.seed = v, int(rate * (M32 + 1)), seed
-        self.known: dict[str | tuple, tuple[int, bytes]] = {}
+        self.forget()
+
+    def forget(self) -> None:
+        self.known: dict[str, int] = {}
+        self.up, self.at, self.n = (np.zeros(0, np.int64) for _ in range(3))
+        self.flat = np.zeros(0, np.int32)
 
     def __call__(self, text: str) -> np.ndarray:
-        if not text:
-            return np.zeros(0, np.int32)
-        known, chunks = self.known, CHUNK.findall(" " + text)
-        get, n = known.get, len(chunks)
+        return self.batch([text])[0]
+
+    def doc_key(self, text: str) -> int:
+        return int.from_bytes(hashlib.blake2b(text.encode(), digest_size=8, salt=(self.seed & M64).to_bytes(8, "little")).digest(), "little")
+
+    def batch(self, batch: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts, and how many each has."""
+        per = [CHUNK.findall(" " + t) if t else [] for t in batch]
+        many = np.array([len(c) for c in per], np.int64)
+        chunks = [c for p in per for c in p]
+        first = np.cumsum(many) - many
+        keys = np.repeat(np.array([self.doc_key(t) for t in batch], np.uint64), many)
+        keys += (np.arange(len(chunks)) - np.repeat(first, many)).astype(np.uint64) * np.uint64(PLACE)
+        ids, n = self.pieces(chunks, keys)
+        ends = np.r_[0, np.cumsum(n)]
+        return ids, ends[np.r_[first, len(chunks)][1:]] - ends[first]
+
+    def pieces(self, chunks: list[str], keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all chunks, and how many each has."""
+        if not chunks:
+            return np.zeros(0, np.int32), np.zeros(0, np.int64)
+        e = np.fromiter(map(self.known.get, chunks, repeat(-1)), np.int64, len(chunks))
+        lost = np.flatnonzero(e < 0)
+        new = list(dict.fromkeys(c for c in map(chunks.__getitem__, lost.tolist()) if len(c) <= SHORT))
+        if new:
+            if len(self.known) + len(new) > CACHE:
+                self.forget()
+                lost = np.arange(len(chunks))
+                new = list(dict.fromkeys(c for c in chunks if len(c) <= SHORT))
+            flat, n, up = self.run(new, None)
+            self.known.update(zip(new, range(len(self.known), len(self.known) + len(new)), strict=True))
+            self.at = np.r_[self.at, len(self.flat) + np.cumsum(n) - n]
+            self.n, self.up, self.flat = np.r_[self.n, n], np.r_[self.up, up], np.r_[self.flat, flat]
+            e[lost] = np.fromiter((self.known.get(chunks[i], -1) for i in lost.tolist()), np.int64, len(lost))
+        own = e < 0
         if self.below:
-            doc = int.from_bytes(hashlib.blake2b(text.encode(), digest_size=8, salt=(self.seed & M64).to_bytes(8, "little")).digest(), "little")
-            keys = np.uint64(doc) + np.arange(n, dtype=np.uint64) * np.uint64(PLACE)
-            one, two = (g.tolist() for g in first_gaps(keys, self.below))
-        else:
-            one = two = [NEVER] * n
-        out = []
-        for i, (e, g) in enumerate(zip(map(get, chunks), one, strict=True)):
-            if e is None or g < e[0]:
-                e = get((chunks[i], g))
-                if e is None or two[i] < e[0]:
-                    out.append(self.fresh(chunks[i], int(keys[i]) if self.below else 0, g, two[i]))
-                    continue
-            out.append(e[1])
-        return np.frombuffer(b"".join(out), np.int32)
-
-    def fresh(self, c: str, key: int, one: int, two: int) -> bytes:
-        if not self.below:
-            got = array("i", encode_chunk(c, self.v, 0, 0)).tobytes()
-            self.keep(c, 0, got)
-            return got
-        if len(c) > SHORT:
-            return array("i", encode_chunk(c, self.v, self.below, key)).tobytes()
-        met: list[int] = []
-        draw = chain((one, two), gaps((key + AGAIN) & M64, self.below))
-        got = array("i", encode_chunk(c, self.v, self.below, key, draw, met)).tobytes()
-        if len(met) <= 2:
-            self.keep(c if len(met) < 2 else (c, met[0]), met[-1], got)
-        return got
-
-    def keep(self, at: str | tuple, left: int, got: bytes) -> None:
-        if len(self.known) >= CACHE:
-            self.known.clear()
-        self.known[at] = (left, got)
+            own |= nth_gap(keys, 0, self.below) < self.up[e]
+        mine = np.flatnonzero(own)
+        flat, n, _ = self.run([chunks[i] for i in mine.tolist()], keys[mine] if self.below else None)
+        many, at = self.n[e], self.at[e]
+        many[mine], at[mine] = n, len(self.flat) + np.cumsum(n) - n
+        source = np.r_[self.flat, flat]
+        return source[np.repeat(at - (np.cumsum(many) - many), many) + np.arange(many.sum())], many
+
+    def run(self, chunks: list[str], keys: np.ndarray | None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Ids of the chunks, how many each has, and how many candidates came up; without keys nothing is skipped."""
+        v, size = self.v, np.fromiter(map(len, chunks), np.int64, len(chunks))
+        n, up, parts, who = np.zeros(len(chunks), np.int64), np.full(len(chunks), NEVER, np.int64), [], []
+        order = np.argsort(size, kind="stable")
+        short = order[: np.searchsorted(size[order], SHORT, "right")]
+        for part in (short[i : i + BESIDE] for i in range(0, len(short), BESIDE)):
+            text = "".join([chunks[i] for i in part.tolist()])
+            code = np.frombuffer(text.encode("utf-32-le"), np.uint32)
+            width, row = int(size[part].max()) + 1, np.repeat(np.arange(len(part)), size[part])
+            first = np.cumsum(size[part]) - size[part]
+            sym = np.zeros((len(part), width), np.int32)
+            sym[row, np.arange(len(code)) - first[row]] = v.pairs.char[code]
+            sym, place, left, up[part] = merged_beside(sym, size[part], v.pairs, None if keys is None else keys[part], self.below)
+            here = np.arange(width)[None, :] < left[:, None]
+            got, of = v.pairs.piece[sym[here]], np.repeat(part, left)
+            if (got < 0).any():  # characters written as bytes
+                letters = code[(first[:, None] + place)[here]]
+                as_bytes = [[v.byte_ids[b] for b in chr(c).encode()] if g < 0 else [g] for g, c in zip(got.tolist(), letters.tolist(), strict=True)]
+                of = np.repeat(of, [len(x) for x in as_bytes])
+                got = np.array([x for b in as_bytes for x in b], np.int32)
+            n += np.bincount(of, minlength=len(n))
+            parts.append(got)
+            who.append(of)
+        for i in order[len(short) :].tolist():
+            got = encode_chunk(chunks[i], v, 0 if keys is None else self.below, 0 if keys is None else int(keys[i]))
+            n[i] = len(got)
+            parts.append(np.array(got, np.int32))
+            who.append(np.full(len(got), i))
+        if not parts:
+            return np.zeros(0, np.int32), n, up
+        # parts hold chunks by size; their ids go to where the chunks stand
+        of, flat = np.concatenate(who), np.concatenate(parts).astype(np.int32)
+        return flat[np.argsort(of, kind="stable")], n, up
 
 
 _encoders: dict[tuple, Encoder] = {}
 
 
 def encoder(v: Pieces, rate: float, seed: int) -> Encoder:
-    """The worker's encoder for these settings; its cache outlives a task."""
+    """The worker's encoder for these settings; its bounded cache outlives a task."""
     key = (id(v), rate, seed)
     if key not in _encoders:
         _encoders.clear()
@@ -287,18 +442,14 @@ def encode(docs: DataFrame, rate: float = 0.1, seed: int = 1, model_file: str |
         v = shared.value
         enc = encoder(v, rate, seed)
         for batch in (b.slice(i, ROWS) for b in batches for i in range(0, b.num_rows, ROWS)):
-            parts, same = [], []
-            for t in batch.column("text"):
-                raw = t.as_py()
-                ids = enc(raw)
-                parts.append(ids)
-                same.append(decode_bytes(ids, v) == raw.encode())
-            n = np.array([len(p) for p in parts], np.int64)
-            flat = pa.array(np.concatenate(parts) if parts else np.zeros(0, np.int32), pa.int32())
-            ends = pa.array(np.r_[0, np.cumsum(n)].astype(np.int32))
+            texts_ = batch.column("text").to_pylist()
+            flat, n = enc.batch(texts_)
+            ends = np.r_[0, np.cumsum(n)]
+            same = [decode_bytes(flat[a:z], v) == t.encode() for a, z, t in zip(ends[:-1], ends[1:], texts_, strict=True)]
+            flat, ends = pa.array(flat, pa.int32()), pa.array(ends.astype(np.int32))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n), pa.ListArray.from_arrays(ends, flat), pa.array(same, pa.bool_())], names=["doc_id", "n_tokens", "ids", "lossless"])
 
-    return texts(docs).mapInArrow(run, "doc_id long, n_tokens long, ids array<int>, lossless boolean")
+    return texts(docs).mapInArrow(lean(run), "doc_id long, n_tokens long, ids array<int>, lossless boolean")
 
 
 def decode(encoded: DataFrame, model_file: str | None = None) -> DataFrame:
@@ -310,4 +461,4 @@ def decode(encoded: DataFrame, model_file: str | None = None) -> DataFrame:
             got = [decode_bytes(np.asarray(x.as_py() or [], np.int64), shared.value).decode() for x in batch.column("ids")]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(got, pa.string())], names=["doc_id", "text"])
 
-    return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, text string")
+    return encoded.select("doc_id", "ids").mapInArrow(lean(run), "doc_id long, text string")

@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from deferview.llm import textkit as tk
-from deferview.llm.common import bounded_sample, texts
+from deferview.llm.common import bounded_sample, give_back, lean, texts
 
 LABELLERS = ("symbols", "capitals", "bars", "repeats", "stutter", "shouting", "word_length", "sentences", "plain_words")
 #: Texts that train the scorer, at most; statistics of the label model cover all texts.
@@ -194,7 +194,7 @@ def vote_patterns(docs: DataFrame) -> DataFrame:
             kinds, n = np.unique(np.concatenate(got) if got else np.zeros(0, np.int64), return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(kinds, pa.int64()), pa.array(n, pa.int64())], names=["pattern", "n"])
 
-    return docs.select("text").mapInArrow(run, "pattern long, n long").groupBy("pattern").agg(F.sum("n").alias("n"))
+    return docs.select("text").mapInArrow(lean(run), "pattern long, n long").groupBy("pattern").agg(F.sum("n").alias("n"))
 
 
 def fit(docs: DataFrame, bound: int = TRAIN_TEXTS) -> Scorer | None:
@@ -219,6 +219,8 @@ def fit(docs: DataFrame, bound: int = TRAIN_TEXTS) -> Scorer | None:
         part = xs.pop(0)
         x[at : at + len(part)], at = part, at + len(part)
     w, bias = train(x, np.concatenate(ys))
+    del x
+    give_back()
     return Scorer(w, bias, weak)
 
 
@@ -236,7 +238,7 @@ def score(docs: DataFrame, model: Scorer | None, keep_at: float = 0.5) -> DataFr
             got = np.where(empty, 0.0, got.astype(np.float64))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(weak, pa.float64()), pa.array(got, pa.float64()), pa.array(got >= keep_at)], names=["doc_id", "weak_label", "score", "kept"])
 
-    return texts(docs).mapInArrow(run, "doc_id long, weak_label double, score double, kept boolean")
+    return texts(docs).mapInArrow(lean(run), "doc_id long, weak_label double, score double, kept boolean")
 
 
 def classify(docs: DataFrame, bound: int = TRAIN_TEXTS) -> DataFrame:
@@ -253,4 +255,4 @@ def keep_good(docs: DataFrame, bound: int = TRAIN_TEXTS, keep_at: float = 0.5) -
             got = [np.where(np.diff(b.offs) == 0, 0.0, model(hashed(b))) for b in tk.blocks(batch.column("text"), PART, 256)]
             yield batch.filter(pa.array((np.concatenate(got) if got else np.zeros(0)) >= keep_at))
 
-    return docs.mapInArrow(run, docs.schema).select(*names)
+    return docs.mapInArrow(lean(run), docs.schema).select(*names)

@@ -11,7 +11,8 @@ number of findings is ``FINDINGS``, whatever the corpus' size.
 
 Null or empty text: no candidate; redaction leaves it as it is.  Repeated rows give
 repeated findings.  Columns other than doc_id and text are passed on by ``redact``
-and ignored by ``findings``.  Long texts are scanned whole.  An empty table gives no rows.
+and ignored by ``findings``.  Long texts are scanned whole.  Candidates do not
+overlap: the leftmost one wins.  An empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -225,9 +226,11 @@ def with_findings(docs: DataFrame, n: int = FINDINGS) -> DataFrame:
     rx = _pattern()
     out = docs.withColumn("__cands", F.expr(f"CASE WHEN text RLIKE {rx} THEN regexp_extract_all(text, {rx}, 0) ELSE array() END"))
     out = out.withColumn("__parts", F.expr(f"CASE WHEN size(__cands) > 0 THEN split(text, {rx}, -1) ELSE array() END"))
-    place = """transform(__cands, (c, i) -> named_struct(
-        'start', cast(aggregate(slice(__cands, 1, i), 0L, (a, s) -> a + length(s)) + aggregate(slice(__parts, 1, i + 1), 0L, (a, s) -> a + length(s)) as bigint),
-        'cand', c, 'left', right(element_at(__parts, i + 1), {w}), 'right', left(element_at(__parts, i + 2), {w})))""".replace("{w}", str(CONTEXT))
+    # one running sum over the pieces and candidates before each
+    ends = "aggregate(zip_with(slice(__parts, 1, size(__cands)), __cands, (s, c) -> struct(length(s) AS s, length(c) AS c)), array(0L), (a, x) -> concat(a, array(element_at(a, -1) + x.s + x.c)))"
+    place = f"""transform(__cands, (c, i) -> named_struct('start', CAST(__ends[i] + length(__parts[i]) AS bigint),
+        'cand', c, 'left', right(element_at(__parts, i + 1), {CONTEXT}), 'right', left(element_at(__parts, i + 2), {CONTEXT})))"""
+    out = out.withColumn("__ends", F.expr(ends))
     out = out.withColumn("__found", F.expr(place))
     out = out.withColumn("__found", F.expr(f"transform(__found, x -> named_struct('start', x.start, 'cand', x.cand, 'f', {features_sql()}))"))
     return out.withColumn("__found", F.expr(f"transform(__found, z -> named_struct('start', z.start, 'cand', z.cand, 'p', transform(array(z.f), f -> {trees})[0]))"))

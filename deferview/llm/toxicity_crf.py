@@ -26,7 +26,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from deferview.llm import textkit as tk
-from deferview.llm.common import bounded_sample, texts
+from deferview.llm.common import bounded_sample, lean, texts
 
 TRAIN_TEXTS = 1200
 SEED = 5
@@ -270,7 +270,7 @@ def tag(docs: DataFrame, model: Tagger) -> DataFrame:
             sc = np.concatenate(score)
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(sc), pa.array((sc >= 0.5).astype(np.int32)), pa.array(np.concatenate(many)), pa.array(spans, kind)], names=["doc_id", "score", "predicted", "n_toxic_tokens", "spans"])
 
-    return texts(docs).mapInArrow(run, "doc_id long, score double, predicted int, n_toxic_tokens long, spans array<struct<start:long,end:long,marginal:double>>")
+    return texts(docs).mapInArrow(lean(run), "doc_id long, score double, predicted int, n_toxic_tokens long, spans array<struct<start:long,end:long,marginal:double>>")
 
 
 def detect(docs: DataFrame, labels: DataFrame, bound: int = TRAIN_TEXTS) -> DataFrame:

@@ -3,6 +3,7 @@ from __future__ import annotations
 import hashlib
 import random
 import re
+import time
 import zlib
 from collections import Counter
 
@@ -104,6 +105,13 @@ def test_digests_by_hand(odd, none):
         assert r.payload_bytes == len(payload) and r.payload_sha256 == hashlib.sha256(payload).hexdigest() and r.tail_crc32 == zlib.crc32(payload[-64:])
         media = audio_tensors.pack(payload)
         assert audio_tensors.unpack(media) == payload and (r.media_bytes, r.media_sha256) == (len(media), hashlib.sha256(media).hexdigest())
+        mel, spans = audio_tensors.clip_features(np.frombuffer(payload, np.uint8))
+        grid = np.rint(mel * 2).astype("<i2")
+        assert r.feature.startswith(f"{len(mel)}x{audio_tensors.MELS}:{hashlib.sha256(grid.tobytes()).hexdigest()[:32]}:{len(spans)}@")
+    stored = audio_tensors.media_table(odd.where("doc_id = 9")).head()
+    table = audio_tensors.tensors_of(stored.tensors)
+    assert table.schema.field("tensor").type.shape == [audio_tensors.FRAMES, audio_tensors.MELS]
+    assert table.column("start_s")[1].as_py() == table.column("end_s")[0].as_py() and len(table) == -(-stored.n_frames // audio_tensors.FRAMES)
     same = [r.feature for (d, _), r in rows.items() if d in (6, 7)]
     assert same[0] == same[1] and audio_tensors.digests(none).count() == 0
 
@@ -176,22 +184,32 @@ def test_every_occurrence_is_dropped_on_its_own():
     assert again(word[1:] + word * 400).tolist() == ids
 
 
-def test_cached_pieces_equal_those_of_each_place():
+def test_pieces_equal_those_of_each_place(docs, monkeypatch):
     v, r = piece_dropout.load(piece_dropout.default_model()), random.Random(3)
-    words = ["the", "quick", "segmentation", "é文x", "a", "probability", "z" * 40]
-    text = " ".join(r.choices(words, k=600))
-    enc, below = piece_dropout.Encoder(v, 0.2, 1), int(0.2 * 2**32)
-    seen = []
-    fresh = enc.fresh
-    enc.fresh = lambda c, key, *g: seen.append((c, key)) or fresh(c, key, *g)
-    first, n = enc(text).tolist(), len(seen)
-    assert n < 601 and enc(text).tolist() == first
-    enc.known, enc.keep = {}, lambda *a: None  # nothing is cached: each place on its own
-    seen.clear()
-    assert enc(text).tolist() == first and len(seen) == 600
-    assert first == [i for c, key in seen for i in piece_dropout.encode_chunk(c, v, below, key)]
-    firsts = [next(piece_dropout.gaps(key, below)) for _, key in seen]
-    assert abs(np.mean([g == 0 for g in firsts]) - 0.2) < 0.06 and abs(np.mean([g >= 3 for g in firsts]) - 0.8**3) < 0.08
+    words = ["the", "quick", "segmentation", "é文x", "a", "probability", "z" * 40, "🙂▁", "\n"]
+    texts = [" ".join(r.choices(words, k=200)) for _ in range(3)] + ["", " ", *(d.text for d in docs.limit(40).collect())]
+    monkeypatch.setattr(piece_dropout, "BESIDE", 50)
+    for rate in (0.0, 0.2, 1.0):
+        enc, below = piece_dropout.Encoder(v, rate, 1), int(rate * 2**32)
+        flat, n = enc.batch(texts)
+        want = []
+        for t in texts:
+            key = enc.doc_key(t)
+            chunks = piece_dropout.CHUNK.findall(" " + t) if t else []
+            want.append([i for k, c in enumerate(chunks) for i in piece_dropout.encode_chunk(c, v, below, (key + k * piece_dropout.PLACE) & piece_dropout.M64)])
+        assert n.tolist() == [len(w) for w in want] and flat.tolist() == [i for w in want for i in w]
+        monkeypatch.setattr(piece_dropout, "CACHE", 100)  # forgotten again and again
+        assert [enc(t).tolist() for t in texts] == want
+
+
+def test_gaps_are_drawn_at_the_rate():
+    below = int(0.2 * 2**32)
+    keys = np.arange(20000, dtype=np.uint64) * np.uint64(piece_dropout.PLACE)
+    for n in (0, 1, 5):
+        g = piece_dropout.nth_gap(keys, n, below)
+        assert abs(np.mean(g == 0) - 0.2) < 0.01 and abs(np.mean(g >= 3) - 0.8**3) < 0.01
+    draw = piece_dropout.gaps(int(keys[7]), below)
+    assert [next(draw) for _ in range(9)] == [int(piece_dropout.nth_gap(keys[7:8], n, below)[0]) for n in range(9)]
 
 
 def test_both_agendas_agree():
@@ -330,7 +348,11 @@ def test_join_of_odd_rows(odd, none):
 
 
 def test_histogram_answers_every_limit(spark, docs, odd, none):
-    n = [r.n_tokens for r in length_histogram.lengths(docs).collect()]
+    import tiktoken
+
+    pattern, ranks = length_histogram.load_ranks()
+    enc = tiktoken.Encoding("given", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
+    n = [len(enc.encode_ordinary(r.text or "")) for r in docs.collect()]
     sums = length_histogram.suffix_sums(length_histogram.histogram(length_histogram.lengths(docs)))
     for r in sums.collect():
         ge = [x for x in n if x >= r.n_tokens]
@@ -371,6 +393,36 @@ def test_marks_of_wrappers_never_empty_a_page():
     assert tag_paths.main_text(f"<body><div hidden>Not, shown.</div><div>{body}</div></body>") == want
 
 
+def renamed(page):
+    """The page with tags and class words that say nothing."""
+    for tag, name in (("article", "q1"), ("nav", "q2"), ("footer", "q3")):
+        page = re.sub(f"<{tag}\\b", f'<div class="{name}"', page).replace(f"</{tag}>", "</div>")
+    return page.replace('class="ad"', 'class="q4"')
+
+
+def test_ratios_choose_the_text(spark, monkeypatch):
+    pages = [r.html for r in spark.read.parquet("/root/testdata/sf0.01/pages.parquet").collect()]
+    want = [tag_paths.main_text(h) for h in pages]
+    same = [tag_paths.main_text(renamed(h)) == w for h, w in zip(pages, want, strict=True)]
+    assert np.mean(same) > 0.8  # short texts look like their footers
+    monkeypatch.setattr(tag_paths, "ratios", lambda paths: [float(p.blocks > 0) for p in paths])
+    assert not any(tag_paths.main_text(h) == w for h, w in zip(pages, want, strict=True))
+
+
+def test_hostile_pages_are_read_in_linear_time():
+    for part in ("<a ", "<", "<div>", "<p class='", '<a b="', "<!--", "<li>", "</div>", "<table><tr><td>", '<a x="1" '):
+        began = time.process_time()
+        tag_paths.main_text(part * (1_000_000 // len(part)))
+        assert time.process_time() - began < 5, part
+
+
+def test_scanner_by_hand():
+    assert list(tag_paths.scan('a<b c="x>y" d=\'>\'>t</b><br/>')) == [("a", "b", ' c="x>y" d=\'>\''), ("t", "/b", ""), ("", "br", "/")]
+    assert list(tag_paths.scan("1 < 2 <i>")) == [("1 < 2 ", "i", "")]
+    assert list(tag_paths.scan("x<!-- <p> --><![CDATA[a<b]]><!DOCTYPE html>y")) == [("xa&lt;by", "", "")]
+    assert list(tag_paths.scan('<a b="c>d')) == [("", "a", ' b="c'), ("d", "", "")]  # the quote is never closed
+
+
 def test_odd_pages(spark):
     rows = [(1, "u", None), (2, None, ""), (3, "u", PAGE), (3, "u", PAGE), (4, "u", "<div>" * 3000 + "deep. text, here" + "</div>" * 3000), (5, "u", "<p>" + "long text, so long. " * 20000)]
     pages = spark.createDataFrame([(*r, "x", 1) for r in rows], "page_id long, url string, html string, text string, n_chars long")
@@ -396,6 +448,34 @@ def test_forest_tells_held_out_findings_apart(spark):
     assert ((p >= 0.5) == y).mean() > 0.97
 
 
+def test_every_finding_equals_a_walk_through_the_trees(spark, docs):
+    """Candidates by a regular expression in Python, features of the neighbourhood, then the trees."""
+    few = docs.limit(120).cache()
+    got = {(r.doc_id, r.start): (r.length, r.digest, r.p, r.secret) for r in secret_forest.findings(few).collect()}
+    cands, value = [], r"(?:(?:token|secret|password|passwd|pwd|api_key|apikey|access_key)[\"' ]{0,2}[:=][\"' ]{0,2})"
+    for d in few.collect():
+        t, at = d.text or "", 0
+        key = {m.start(1) for m in re.finditer(rf"(?i){value}(?<=[:=\"' ])(?=([^\s\"'#<>,;]{{8,}}))", t)}
+        while at < len(t):
+            m = re.compile(r"(?<![A-Za-z0-9_+/=.-])(?=[A-Za-z_+/=.-]*[0-9])[A-Za-z0-9_+/=.-]{16,}").search(t, at)
+            k = min((x for x in key if x >= at and (m is None or x <= m.start())), default=None)
+            m = re.compile(r"[^\s\"'#<>,;]{8,}").match(t, k) if k is not None else m
+            if m is None:
+                break
+            cands.append((d.doc_id, m.start(), t[max(at, m.start() - 40) : m.start()], m[0], t, m.end()))
+            at = m.end()
+    nxt = {c[:2]: cands[i + 1][1] if i + 1 < len(cands) and cands[i + 1][0] == c[0] else len(c[4]) for i, c in enumerate(cands)}
+    rows = [(left, c, t[end : min(end + 40, nxt[d, s])], 0) for d, s, left, c, t, end in cands]
+    x, _ = secret_forest.finding_features(spark, rows)
+    trees = secret_forest.forest(spark)
+    want = {}
+    for (d, s, _, c, _, _), v in zip(cands, x, strict=True):
+        p = float(np.mean([tree_value(t, v) for t in trees]))
+        want[d, s] = (len(c), secret_forest.digest_of(c), p, p >= secret_forest.SECRET_AT)
+    assert got.keys() == want.keys() and len(got) > 5
+    assert all(got[k][:2] == want[k][:2] and abs(got[k][2] - want[k][2]) < 1e-9 and got[k][3] == want[k][3] for k in got)
+
+
 def test_findings_have_true_offsets(docs):
     text = {r.doc_id: r.text for r in docs.select("doc_id", "text").collect()}
     rows = secret_forest.findings(docs).collect()
