@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -9,10 +10,12 @@ from pyspark.sql import SparkSession
 
 
 def scratch(spark: SparkSession, what: str) -> str:
-    """Below ``spark.checkpoint.dir``; a temporary folder only where the session names none."""
+    """Below ``spark.checkpoint.dir``; a temporary folder only where a local master names none."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
         if spark.sparkContext.getCheckpointDir() is None:
+            if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="deferview-"))
         base = spark.sparkContext.getCheckpointDir()
     return f"{base.rstrip('/')}/{what}-{uuid.uuid4().hex}"
