@@ -526,7 +526,7 @@ def one_row_per_class(docs: DataFrame) -> DataFrame:
     rows, named, _, _ = classes_of(docs)
     have = rows.where("node IS NOT NULL").groupBy("node", "doc_id").agg(F.count(F.lit(1)).alias("same"))
     best = have.join(named.select("node", "comp"), "node").groupBy("comp").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "node", "same")).alias("x"))
-    keep = materialise(best.select(F.col("x.node").alias("__of"), F.col("x.doc_id").alias("__id"), F.col("x.same").alias("__same")), "keep")
+    keep = materialise(best.select(F.col("x.node").alias("__of"), F.col("x.doc_id").alias("__id"), F.col("x.same").alias("__same")), "keep").hint("merge")  # grows with the documents: never broadcast
     release(docs.sparkSession)
     met = with_nodes(docs).join(keep, (F.col("__node") == F.col("__of")) & F.col("doc_id").eqNullSafe(F.col("__id")), "left").where("__node IS NULL OR __of IS NOT NULL")
     met = materialise(met.drop("__of", "__id"), "kept")

@@ -31,8 +31,6 @@ TRAIN_TEXTS = 4000
 DIM = 4096
 SEED = 11
 PART = 1 << 18  # bytes of texts in work at once
-#: What is assumed of the labellers: a bad vote falls on at most this share of good texts.
-FALSE_ALARM = 0.02
 #: Trigrams added to each count's base: short texts then show little and follow the prior.
 SHRINK = 200
 
@@ -132,7 +130,6 @@ def fit_weak_model(v: np.ndarray, n: np.ndarray, rounds: int = 100) -> WeakModel
     p = np.where(bad, 0.1, 0.95)
     for _ in range(rounds):
         chance = np.stack([(((v > 0) * w).sum(0) + 0.5) / (((v != 0) * w).sum(0) + 1) for w in ((1 - p)[:, None] * n[:, None], p[:, None] * n[:, None])])
-        chance[1] = np.maximum(chance[1], 1 - FALSE_ALARM)
         good = float(((p * n).sum() + 1) / (n.sum() + 2))
         model = WeakModel(good, chance)
         new = model.posterior(v)
@@ -197,6 +194,28 @@ def vote_patterns(docs: DataFrame) -> DataFrame:
     return docs.select("text").mapInArrow(lean(run), "pattern long, n long").groupBy("pattern").agg(F.sum("n").alias("n"))
 
 
+def labeller_report(docs: DataFrame) -> DataFrame:
+    """labeller, accuracy (as estimated without labels), votes, of every labeller over all texts."""
+    seen = vote_patterns(docs).collect()
+    v = np.array([(r.pattern // 3 ** np.arange(len(LABELLERS))) % 3 - 1 for r in seen], np.int64).reshape(-1, len(LABELLERS))
+    n = np.array([r.n for r in seen], np.int64)
+    model = fit_weak_model(v, n)
+    rows = [(name, float(a), int(((v[:, i] != 0) * n).sum())) for i, (name, a) in enumerate(zip(LABELLERS, model.accuracy, strict=True))]
+    return docs.sparkSession.createDataFrame(rows, "labeller string, accuracy double, votes long")
+
+
+def trained_on(picked: DataFrame, weak: WeakModel) -> DataFrame:
+    """x (hashed features, half precision), y (posterior of the votes) of texts: of one size, however long a text is."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for b in tk.blocks(batch.column("text"), PART, 256):
+                x = hashed(b).astype(np.float16)
+                yield pa.RecordBatch.from_arrays([pa.array([r.tobytes() for r in x], pa.binary()), pa.array(weak.posterior(votes(b)))], names=["x", "y"])
+
+    return picked.mapInArrow(lean(run), "x binary, y double")
+
+
 def fit(docs: DataFrame, bound: int = TRAIN_TEXTS) -> Scorer | None:
     """Label model over all texts, scorer on at most ``bound`` of them; None without texts."""
     seen = vote_patterns(docs).collect()
@@ -206,19 +225,14 @@ def fit(docs: DataFrame, bound: int = TRAIN_TEXTS) -> Scorer | None:
     v = (code[:, None] // 3 ** np.arange(len(LABELLERS))) % 3 - 1
     weak = fit_weak_model(v, n)
     ids = bounded_sample(docs.select("doc_id").where("doc_id IS NOT NULL"), "doc_id", bound, SEED).distinct()
-    picked = [r[0] for r in docs.join(F.broadcast(ids), "doc_id", "left_semi").select(F.coalesce("text", F.lit(""))).limit(bound).toLocalIterator()]
-    xs, ys = [], []
-    for b in tk.blocks(pa.array(sorted(picked), pa.large_string()), PART, 256):
-        xs.append(hashed(b))
-        ys.append(weak.posterior(votes(b)))
-    if not xs:
+    picked = docs.join(F.broadcast(ids), "doc_id", "left_semi").select("text").limit(bound)
+    found = sorted(tuple(r) for r in trained_on(picked, weak).toLocalIterator())
+    if not found:
         return Scorer(np.zeros(DIM + 1, np.float32), 0.0, weak)
-    x = np.empty((sum(map(len, xs)), DIM + 1), np.float32)
-    at = 0
-    while xs:  # one block after another, so that no second copy of all is held
-        part = xs.pop(0)
-        x[at : at + len(part)], at = part, at + len(part)
-    w, bias = train(x, np.concatenate(ys))
+    x = np.frombuffer(b"".join(r[0] for r in found), np.float16).reshape(-1, DIM + 1).astype(np.float32)
+    y = np.array([r[1] for r in found])
+    found.clear()
+    w, bias = train(x, y)
     del x
     give_back()
     return Scorer(w, bias, weak)

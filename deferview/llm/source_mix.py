@@ -203,7 +203,7 @@ def mixed_documents(docs: DataFrame, **options: object) -> DataFrame:
     key = ["doc_id", "source", "size"]
     took = taken_words(docs, **options).where("size > 0").withColumn("times", F.expr("CAST((2 * taken + size) DIV (2 * size) AS int)"))
     took = took.groupBy(*key).agg(F.sort_array(F.collect_list("times"), asc=False).alias("__times")).where("__times[0] > 0")
-    took = materialise(took.select(*[F.col(c).alias(f"__{c}") for c in key], "__times"), "times")
+    took = materialise(took.select(*[F.col(c).alias(f"__{c}") for c in key], "__times"), "times").hint("merge")  # grows with the documents: never broadcast
     mine = {"doc_id": F.col("doc_id"), "source": F.col("source"), "size": F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long")}
     same = [c.eqNullSafe(F.col(f"__{k}")) for k, c in mine.items()]
     even, uneven = "__times[0] = element_at(__times, -1)", "__times[0] > element_at(__times, -1)"

@@ -45,6 +45,27 @@ def test_weak_model_finds_accuracies():
     assert abs(m.good - 0.8) < 0.05 and ((m.posterior(v) > 0.5) == y)[voted].mean() > 0.97
 
 
+def test_posterior_beats_simple_rules_on_noisy_labellers():
+    r = np.random.default_rng(4)
+    n, right = 6000, np.array([0.95, 0.9, 0.62, 0.6, 0.58, 0.6, 0.57])
+    y = r.random(n) < 0.6
+    v = np.stack([np.where(r.random(n) < 0.2, 0, np.where((r.random(n) < a) == y, 1, -1)) for a in right], 1)
+    kinds, many = np.unique(v, axis=0, return_counts=True)
+    m = quality_em.fit_weak_model(kinds, many)
+    by_em, by_majority, by_any = ((x == y).mean() for x in (m.posterior(v) > 0.5, v.sum(1) > 0, ~(v < 0).any(1)))
+    assert by_em > by_majority + 0.05 and by_em > by_any + 0.05 and np.abs(m.accuracy - right).max() < 0.04
+
+
+def test_estimated_accuracies_match_the_labels(spark):
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
+    told = {r.doc_id: r.quality for r in labels.collect()}
+    rows = [r for r in docs.select("doc_id", "text").collect() if told.get(r.doc_id) is not None]
+    v = np.concatenate([quality_em.votes(b) for b in tk.blocks(pa.array([r.text for r in rows], pa.large_string()))])
+    good = np.array([told[r.doc_id] == 1 for r in rows])
+    for j, r in enumerate(quality_em.labeller_report(docs).collect()):
+        assert r.labeller == quality_em.LABELLERS[j] and abs(r.accuracy - ((v[:, j] > 0) == good)[v[:, j] != 0].mean()) < 0.03
+
+
 # 2 toxicity
 
 
