@@ -21,8 +21,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from deferview.operators import bag
-from deferview.operators.change import ChangeSet, Pair, compose, compose_weak, foresee, leaf_columns, normalise, reader_with, rewind
+from deferview.operators.change import ChangeSet, Pair, clip, compose, compose_weak, foresee, leaf_columns, normalise, reader_with, rewind
 from deferview.operators.delta import BROADCAST_ROWS, post_update_delta, pre_update_delta, signed_post, signed_pre
+from deferview.plans.codec import constants_are_plain, policy_from_data, policy_to_data, tree_from_data, tree_to_data
 from deferview.plans.expr import Reader, Tree, check_deterministic, compile_tree, tables_of
 from deferview.sources.store import Segment, Snapshot, Store, with_bucket
 
@@ -54,6 +55,7 @@ class View:
     mode: str = "signed"  # differentiation: signed, weak or strong
     storage: str = "copy_on_write"  # or merge_on_read
     policy: object = None
+    buckets: int = 4  # of the view table
     recompute_above: float | None = None  # refresh by recomputation when the log exceeds this share of the base rows
 
     @property
@@ -81,10 +83,14 @@ def pair_from(rows: DataFrame) -> Pair:
 class Engine:
     """Base tables, views, their auxiliary tables and a logical clock."""
 
-    def __init__(self, spark: SparkSession, root: str, buckets: int = 4) -> None:
+    #: Segments of a table beyond which a tick of the clock folds the small ones.
+    SEGMENTS = 32
+
+    def __init__(self, spark: SparkSession, root: str, buckets: int | None = None) -> None:
+        """Opens what the last manifest has: tables, logs, views with their scenarios and policies."""
         self.spark, self.store = spark, Store(spark, root, buckets)
         self.snap: Snapshot = self.store.current()
-        self.views: dict[str, View] = {}
+        self.views: dict[str, View] = {n: self._view_from(n, d) for n, d in self.snap.state.get("views", {}).items()}
         self.metrics: list[Metric] = []
         self.snap.state.setdefault("clock", {"now": 0})
 
@@ -107,17 +113,32 @@ class Engine:
             raise ValueError(f"no such scenario: {v.scenario}")
         if missing := [t for t in v.tables if t not in self.base_tables()]:
             raise ValueError(f"views read base tables only; unknown: {missing}")
+        if not constants_are_plain(tree):
+            raise ValueError("constants of a view must be numbers, strings, booleans or null")
         df = compile_tree(tree, self.reader(), self.spark)
         check_deterministic(tree, df)
         ddl = self._ddl(df)
+        v.buckets = self.store.buckets_for(self._base_rows(v))
         self.views[name] = v
         self._commit(
-            {self._mv(name): self.store.write_buckets(f"mv/{name}", bag.consolidate(df)), self._wait(name): []},
+            {self._mv(name): self.store.write_buckets(f"mv/{name}", bag.consolidate(df), v.buckets), self._wait(name): []},
             {self._mv(name): ddl, self._wait(name): ddl},
-            {name: {"cursor": self.snap.version + 1, "shown": self.clock, "propagated": self.clock}},
+            {
+                name: {"cursor": self.snap.version + 1, "shown": self.clock, "propagated": self.clock},
+                "views": {**self.snap.state.get("views", {}), name: self._view_data(v)},
+            },
         )
         return v
 
+    @staticmethod
+    def _view_data(v: View) -> dict:
+        rest = {k: x for k, x in v.__dict__.items() if k not in ("name", "tree", "policy")}
+        return {**rest, "tree": tree_to_data(v.tree), "policy": policy_to_data(v.policy)}
+
+    @staticmethod
+    def _view_from(name: str, d: dict) -> View:
+        return View(name, **{**d, "tree": tree_from_data(d["tree"]), "policy": policy_from_data(d["policy"])})
+
     def base_tables(self) -> list[str]:
         return [t for t in self.snap.schemas if "/" not in t]
 
@@ -214,8 +235,11 @@ class Engine:
 
     # transactions
 
-    def execute(self, cs: ChangeSet, assume_weak: bool = False) -> Metric:
-        """A user transaction, with the work that keeps every view's invariant."""
+    def execute(self, cs: ChangeSet, assume_weak: bool = False, state: dict[str, dict] | None = None) -> Metric:
+        """A user transaction, with the work that keeps every view's invariant.
+
+        ``state``: entries that are committed with it, or not at all.
+        """
         if bad := [t for t in cs.parts if t not in self.base_tables()]:
             raise PermissionError(f"not a base table: {bad}")
         for t, p in cs.parts.items():
@@ -223,12 +247,13 @@ class Engine:
                 raise ValueError(f"columns or types differ from {t}: {self.snap.schemas[t]}")
         began = time.perf_counter()
         seq = self.snap.version + 1
-        clean = cs if assume_weak else normalise(cs, self.reader())
+        asked: list[Segment] = []
+        clean = cs if assume_weak else self._clipped(cs, seq, asked)
         segs = {t: self.store.write(f"change/{t}", pair_rows(p), seq, True) for t, p in clean.parts.items()}
         segs = {t: s for t, s in segs.items() if s.rows}
         parts = {t: pair_from(self.store.read_segments(self.snap.schemas[t], [s])) for t, s in segs.items()}
         tables: dict[str, list[Segment]] = {}
-        state: dict[str, dict] = {}
+        state = dict(state or {})
         schemas: dict[str, str] = {}
         for t, s in segs.items():
             negative = self.snap.tables[t] and self._has_drops(parts[t])
@@ -257,8 +282,28 @@ class Engine:
         aux += sum(s.rows for t, s in segs.items() if self._log(t) in tables)
         spent = 1000 * (time.perf_counter() - began)
         swap = self._commit(tables, schemas, state)
+        self.store.remove(asked)
         return self._note("*", "*", "execute", sum(s.rows for s in segs.values()), sum(s.rows for s in segs.values()), aux, spent, swap)
 
+    def execute_all(self, changes: list[ChangeSet], **options: object) -> Metric:
+        """Several weakly minimal changes, one after the other, as one transaction: maintenance is paid once."""
+        whole = ChangeSet({})
+        for cs in changes:
+            whole = whole.then(cs)
+        return self.execute(whole, **{"assume_weak": True, **options})
+
+    def _clipped(self, cs: ChangeSet, seq: int, asked: list[Segment]) -> ChangeSet:
+        """Drops that exist.  They are written first, so their number is known: few are
+        broadcast to the table's segments, which are neither merged nor shuffled."""
+        out = {}
+        for t, p in cs.parts.items():
+            want = self.store.write(f"asked/{t}", bag.consolidate(p.dropped), seq)
+            asked.append(want)
+            none = not want.rows
+            rows = self.store.read_segments(self.snap.schemas[t], [want])
+            out[t] = Pair(rows if none else clip(rows, self.store.read(self.snap, t, merged=False), want.rows <= BROADCAST_ROWS), bag.counted(p.put))
+        return ChangeSet(out)
+
     @staticmethod
     def _has_drops(p: Pair) -> bool:
         return p.dropped.limit(1).count() > 0
@@ -290,10 +335,10 @@ class Engine:
             tables[name] = [*have, *(Segment(s.path, s.rows, True, seq) for s in segs)]
             return n
         change = self.store.read_segments(self.snap.schemas[name], segs)
-        touched = {r[0] for r in with_bucket(change, self.store.buckets).select("__b").distinct().collect()}
+        touched = {r[0] for r in with_bucket(change, v.buckets).select("__b").distinct().collect()}
         old = [s for s in have if s.buckets is None or touched & set(s.buckets)]
         rows = bag.consolidate(self.store.read_segments(self.snap.schemas[name], old).unionByName(change)).where(F.col(bag.N) > 0)
-        tables[name] = [s for s in have if s not in old] + self.store.write_buckets(name, rows, seq)
+        tables[name] = [s for s in have if s not in old] + self.store.write_buckets(name, rows, v.buckets, seq)
         return n
 
     # maintenance
@@ -318,7 +363,9 @@ class Engine:
         n = self._apply_segments(v, self.snap.tables.get(self._wait(view), []), self.snap.version + 1, tables)
         spent = 1000 * (time.perf_counter() - began)
         st = self.snap.state[view]
-        swap = self._commit({**tables, self._wait(view): []}, None, {view: {**st, "shown": st["propagated"]}})
+        # without a log nothing else is waiting: the view is the query as it is now
+        shown = st["propagated"] if v.logs else self.clock
+        swap = self._commit({**tables, self._wait(view): []}, None, {view: {**st, "shown": shown}})
         return self._note(view, v.scenario, "partial_refresh", n, n, 0, spent, swap)
 
     def refresh(self, view: str, order: str = "propagate_first") -> Metric:
@@ -337,7 +384,7 @@ class Engine:
         logged, tables, n = self.log_rows(view), {}, 0
         if logged and v.recompute_above is not None and logged > v.recompute_above * self._base_rows(v):
             rows = bag.consolidate(compile_tree(v.tree, self.reader(), self.spark)).where(F.col(bag.N) > 0)
-            tables[self._mv(view)] = self.store.write_buckets(self._mv(view), rows, self.snap.version + 1)
+            tables[self._mv(view)] = self.store.write_buckets(self._mv(view), rows, v.buckets, self.snap.version + 1)
             n = sum(s.rows for s in tables[self._mv(view)])
         elif logged:
             n = self._apply_into(v, self._delta(v, self.log_pairs(view), "post"), self.snap.version + 1, tables)
@@ -374,7 +421,7 @@ class Engine:
     def tick(self, n: int = 1) -> None:
         """Advance the clock; policies act at each step."""
         for _ in range(n):
-            self._commit({}, None, {"clock": {"now": self.clock + 1}})
+            self._commit(self._folded(), None, {"clock": {"now": self.clock + 1}})
             for v in self.views.values():
                 if v.scenario == "immediate":
                     self.snap.state[v.name] = {**self.snap.state[v.name], "shown": self.clock, "propagated": self.clock}
@@ -382,6 +429,11 @@ class Engine:
                 if v.policy is not None:
                     v.policy.tick(self, v.name)
 
+    def _folded(self) -> dict[str, list[Segment]]:
+        """Base tables and merge-on-read views of too many segments, their small ones folded."""
+        mine = [*self.base_tables(), *(self._mv(v.name) for v in self.views.values() if v.storage == "merge_on_read")]
+        return {t: self.store.folded(self.snap, t, self.SEGMENTS) for t in mine if len(self.snap.tables.get(t, [])) > self.SEGMENTS}
+
     # checks
 
     def check(self, view: str) -> dict[str, bool]:

@@ -70,17 +70,28 @@ class ChangeSet:
         return ChangeSet(parts)
 
 
-def clip(dropped: DataFrame, table: DataFrame) -> DataFrame:
-    """Drops that exist: bag min with the table, which is first cut to the dropped tuples."""
+    def then(self, later: ChangeSet) -> ChangeSet:
+        """One change for two in a row, both weakly minimal where they happen."""
+        both = {n: compose_weak(p, later.parts[n]) if n in later.parts else p for n, p in self.parts.items()}
+        return ChangeSet({**later.parts, **both})
+
+
+def clip(dropped: DataFrame, table: DataFrame, small: bool = False) -> DataFrame:
+    """Drops that exist: bag min with the table, which is first cut to the dropped tuples.
+
+    The table's rows may stand unmerged, drops of earlier transactions among them: only
+    those that the semi join lets pass are summed.  ``small``: the caller has counted
+    the drops as few, so that they may be broadcast and the table is not shuffled.
+    """
     d = bag.consolidate(bag.counted(dropped))
-    return bag.by_rule("min", d, bag.semi(bag.counted(table), d))
+    return bag.by_rule("min", d, bag.semi(bag.counted(table), d, small=small))
 
 
-def normalise(cs: ChangeSet, read: Reader, mode: str = "weak") -> ChangeSet:
+def normalise(cs: ChangeSet, read: Reader, mode: str = "weak", small: bool = False) -> ChangeSet:
     """weak: nothing is dropped that is not there.  strong: nor dropped and put at once."""
     out = {}
     for name, p in cs.parts.items():
-        w = Pair(clip(p.dropped, read(name)), bag.counted(p.put))
+        w = Pair(clip(p.dropped, read(name), small), bag.counted(p.put))
         out[name] = w.strong() if mode == "strong" else w
     return ChangeSet(out)
 
@@ -109,8 +120,16 @@ def compose_strong(first: Pair, second: Pair) -> Pair:
     return Pair.of(first.signed().unionByName(second.signed()))
 
 
+def compose_none(first: Pair, second: Pair) -> Pair:
+    """No cancelling at all, for comparison: right only where copies are summed with their signs."""
+    return Pair(bag.plus(first.dropped, second.dropped), bag.plus(first.put, second.put))
+
+
+COMPOSE = {"none": compose_none, "weak": compose_weak, "strong": compose_strong}
+
+
 def compose(first: Pair, second: Pair, minimality: str = "weak") -> Pair:
-    return (compose_strong if minimality == "strong" else compose_weak)(first, second)
+    return COMPOSE[minimality](first, second)
 
 
 def subst_names(table: str) -> tuple[str, str]:

@@ -110,7 +110,8 @@ def signed_delta(t: Tree, deltas: Mapping[str, DataFrame], read: Reader, spark:
 
     ``deltas``: signed bag of each changed table (new - read).  ``small``: the caller
     has checked that the deltas are under ``BROADCAST_ROWS``, so that they may be
-    broadcast; otherwise Spark chooses from the sizes it meets.
+    broadcast; otherwise, and for the change of a join, whose rows nobody has counted,
+    Spark chooses from the sizes it meets.
     """
     done: dict[int, DataFrame | None] = {}
     full: dict[int, DataFrame] = {}
@@ -120,8 +121,12 @@ def signed_delta(t: Tree, deltas: Mapping[str, DataFrame], read: Reader, spark:
             full[id(x)] = compile_tree(x, read, spark)
         return full[id(x)]
 
-    def hint(d: DataFrame) -> DataFrame:
-        return F.broadcast(d) if small else d
+    def bounded(x: Tree) -> bool:
+        """Whether the change of a node has no more rows than those of its tables: no product below it."""
+        return not isinstance(x, Product) and all(bounded(k) for k in x.kids)
+
+    def hint(d: DataFrame, x: Tree) -> DataFrame:
+        return F.broadcast(d) if small and bounded(x) else d
 
     def count_rule(rule: str, a: Tree, b: Tree | None) -> DataFrame | None:
         da, db = go(a), go(b) if b is not None else None
@@ -133,7 +138,7 @@ def signed_delta(t: Tree, deltas: Mapping[str, DataFrame], read: Reader, spark:
         parts = {}
         for tag, tree, d in (("a", a, da), ("b", b, db)):
             if tree is not None:
-                parts[tag] = bag.semi(whole(tree), keys, small=small)
+                parts[tag] = bag.semi(whole(tree), keys, small=small and all(bounded(x) for x in (a, b) if x is not None))
             if d is not None:
                 parts[f"d{tag}"] = d
         got = bag.tagged(parts)
@@ -165,11 +170,11 @@ def signed_delta(t: Tree, deltas: Mapping[str, DataFrame], read: Reader, spark:
             a, b = go(x.a), go(x.b)
             terms = []
             if a is not None:
-                terms.append(bag.product(hint(a), whole(x.b), x.on))
+                terms.append(bag.product(hint(a, x.a), whole(x.b), x.on))
             if b is not None:
-                terms.append(bag.product(whole(x.a), hint(b), x.on))
+                terms.append(bag.product(whole(x.a), hint(b, x.b), x.on))
             if a is not None and b is not None:
-                terms.append(bag.product(a, hint(b), x.on))
+                terms.append(bag.product(a, hint(b, x.b), x.on))
             out = None
             for y in terms:
                 out = y if out is None else out.unionByName(y)

@@ -35,10 +35,17 @@ def _sql(expr: object, inputs: list) -> str:
 
 
 def lower(spark: SparkSession, sql: str, tables: dict[str, DataFrame]) -> Tree:
-    """Tree of a SELECT over the given base tables."""
+    """Tree of a SELECT over the given base tables; the session's own views of these names are put back."""
+    theirs = {t.name: spark.table(t.name) for t in spark.catalog.listTables() if t.isTemporary and t.name.lower() in {x.lower() for x in tables}}
     for name, df in tables.items():
         df.createOrReplaceTempView(name)
-    df = spark.sql(sql)
+    try:
+        df = spark.sql(sql)
+    finally:
+        for name in tables:
+            spark.catalog.dropTempView(name)
+        for name, df_ in theirs.items():
+            df_.createOrReplaceTempView(name)
     plan = df._jdf.queryExecution().analyzed()
     tree = _lower(plan, tables)
     return Project(tree, tuple((c, f"`{_name(a)}`") for c, a in zip(df.columns, _seq(plan.output()), strict=True)))

@@ -25,6 +25,7 @@ from pyspark.sql.types import LongType, StructType
 from deferview.operators import bag
 
 BUCKET = "__b"
+BUCKET_ROWS, MOST_BUCKETS = 1 << 20, 1 << 14
 
 
 @dataclass
@@ -57,7 +58,7 @@ class Snapshot:
 class Store:
     """Segments and manifests below a root folder that driver and executors share."""
 
-    def __init__(self, spark: SparkSession, root: str, buckets: int = 4) -> None:
+    def __init__(self, spark: SparkSession, root: str, buckets: int | None = None) -> None:
         self.spark, self.root, self.buckets = spark, root.rstrip("/"), buckets
         self.pins: set[int] = set()
 
@@ -113,11 +114,15 @@ class Store:
         n = self.spark.read.parquet(path).count()  # of the files' footers; the rows are not computed again
         return Segment(path, n, signed, seq)
 
-    def write_buckets(self, name: str, rows: DataFrame, seq: int = 0) -> list[Segment]:
+    def buckets_for(self, rows: int) -> int:
+        """Buckets of a view of so many rows: as given, or of about BUCKET_ROWS each."""
+        return self.buckets or max(4, min(MOST_BUCKETS, 1 << (rows // BUCKET_ROWS).bit_length()))
+
+    def write_buckets(self, name: str, rows: DataFrame, buckets: int, seq: int = 0) -> list[Segment]:
         """Merged counted rows, one segment for each bucket that has any."""
         path = f"{self.root}/data/{name}/{uuid.uuid4().hex}"
-        with_bucket(rows, self.buckets).write.partitionBy(BUCKET).parquet(path)
-        schema = StructType([*bag.counted(rows).schema.fields, *with_bucket(rows, self.buckets).schema.fields[-1:]])
+        with_bucket(rows, buckets).write.partitionBy(BUCKET).parquet(path)
+        schema = StructType([*bag.counted(rows).schema.fields, *with_bucket(rows, buckets).schema.fields[-1:]])
         got = self.spark.read.schema(schema).parquet(path).groupBy(BUCKET).agg(F.count(F.lit(1)).alias("n")).collect()
         return [Segment(f"{path}/{BUCKET}={b}", n, False, seq, [b]) for b, n in got]
 
@@ -137,6 +142,33 @@ class Store:
         seg = self.write(name, bag.consolidate(self.read(snap, name, merged=False)))
         return self.commit(Snapshot(snap.version, snap.schemas, {**snap.tables, name: [seg]}, snap.state))
 
+    def folded(self, snap: Snapshot, name: str, most: int) -> list[Segment]:
+        """At most ``most`` segments of a table, the small ones folded.
+
+        Segments of a size class (powers of four rows) are folded together once there
+        are several, so a row is written again only as often as its segment's class
+        rises, and the large first segment only when the changes have grown as large.
+        """
+        segs = snap.tables[name]
+        if len(segs) <= most:
+            return segs
+        small = sorted(segs, key=lambda s: s.rows)
+        k = most // 2
+        total = sum(s.rows for s in small[:k])
+        while k < len(small) and small[k].rows <= 4 * total:
+            total += small[k].rows
+            k += 1
+        fold, keep = small[:k], small[k:]
+        rows = bag.consolidate(self.read_segments(snap.schemas[name], fold))
+        seg = self.write(name, rows, max(s.seq for s in fold), any(s.signed for s in fold))
+        return sorted([*keep, seg], key=lambda s: s.seq)
+
+    def remove(self, segments: list[Segment]) -> None:
+        """Delete segments that no version names."""
+        fs, path = self._fs()
+        for s in segments:
+            fs.delete(path(s.path), True)
+
     def vacuum(self, keep: int = 1) -> int:
         """Delete segments that no kept or pinned version names; how many were deleted."""
         have = self.versions()

@@ -26,8 +26,8 @@ def handler(engine: Engine, table: str, after: Callable[[Engine, int], None] | N
             return
         batch = batch.persist()
         try:
-            engine.snap.state["feed"] = {**engine.snap.state.get("feed", {}), table: batch_id}  # committed with the transaction
-            engine.execute(change_of(table, batch))
+            seen_now = {"feed": {**engine.snap.state.get("feed", {}), table: batch_id}}
+            engine.execute(change_of(table, batch), state=seen_now)  # a batch that fails stays unseen
         finally:
             batch.unpersist()
         if after is not None:
