@@ -205,15 +205,17 @@ def labeller_report(docs: DataFrame) -> DataFrame:
 
 
 def trained_on(picked: DataFrame, weak: WeakModel) -> DataFrame:
-    """x (hashed features, half precision), y (posterior of the votes) of texts: of one size, however long a text is."""
+    """slots and values (hashed features that are not 0), y (posterior of the votes) of texts; bounded however long a text is."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for b in tk.blocks(batch.column("text"), PART, 256):
                 x = hashed(b).astype(np.float16)
-                yield pa.RecordBatch.from_arrays([pa.array([r.tobytes() for r in x], pa.binary()), pa.array(weak.posterior(votes(b)))], names=["x", "y"])
+                slots = [np.flatnonzero(r).astype(np.int16) for r in x]
+                cols = [pa.array([s.tobytes() for s in slots], pa.binary()), pa.array([r[s].tobytes() for r, s in zip(x, slots, strict=True)], pa.binary())]
+                yield pa.RecordBatch.from_arrays([*cols, pa.array(weak.posterior(votes(b)))], names=["slots", "values", "y"])
 
-    return picked.mapInArrow(lean(run), "x binary, y double")
+    return picked.mapInArrow(lean(run), "slots binary, values binary, y double")
 
 
 def fit(docs: DataFrame, bound: int = TRAIN_TEXTS) -> Scorer | None:
@@ -229,8 +231,9 @@ def fit(docs: DataFrame, bound: int = TRAIN_TEXTS) -> Scorer | None:
     found = sorted(tuple(r) for r in trained_on(picked, weak).toLocalIterator())
     if not found:
         return Scorer(np.zeros(DIM + 1, np.float32), 0.0, weak)
-    x = np.frombuffer(b"".join(r[0] for r in found), np.float16).reshape(-1, DIM + 1).astype(np.float32)
-    y = np.array([r[1] for r in found])
+    x, y = np.zeros((len(found), DIM + 1), np.float32), np.array([r[2] for r in found])
+    for row, (slot, value, _) in zip(x, found, strict=True):
+        row[np.frombuffer(slot, np.int16)] = np.frombuffer(value, np.float16)
     found.clear()
     w, bias = train(x, y)
     del x

@@ -28,7 +28,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from deferview.llm.common import WORD, discard, materialise
+from deferview.llm.common import WORD, discard, materialise, release
 
 #: Fixed value: floor of 2**31 divided by the golden ratio, an odd number.
 PHI31 = 1327217884 + 1
@@ -64,7 +64,7 @@ def sizes(docs: DataFrame, seed: int = 7) -> DataFrame:
 
 
 def targets(sized: DataFrame, weights: tuple[int, ...] = (5, 2, 1), percent: int = 150, repeat_cap: int = 2) -> DataFrame:
-    """source, source_size, weight, target.  One small row per source.
+    """source, source_size, place (in the order of sources), weight, target.  One small row per source.
 
     With caps sorted by cap per weight, the sources that stop are a prefix: source k
     stops if its cap is at most what is left, after the prefix, for its weight.
@@ -73,7 +73,7 @@ def targets(sized: DataFrame, weights: tuple[int, ...] = (5, 2, 1), percent: int
     pick = " ".join(f"WHEN {i} THEN {w}" for i, w in enumerate(weights))
     per = sized.groupBy("source").agg(F.sum("size").alias("source_size")).withColumn("one", F.lit(1))
     per = running(materialise(per, "sources"), by_source(), {"place": "one"})
-    per = per.select("source", "source_size", F.expr(f"CAST(CASE (place - 1) % {len(weights)} {pick} END AS bigint)").alias("weight")).withColumn("cap", repeat_cap * F.col("source_size"))
+    per = per.select("source", "source_size", "place", F.expr(f"CAST(CASE (place - 1) % {len(weights)} {pick} END AS bigint)").alias("weight")).withColumn("cap", repeat_cap * F.col("source_size"))
     order = [F.expr("cap / weight"), *by_source()]
     stops = running(materialise(per, "weights"), order, {"cap_upto": "cap", "weight_upto": "weight"})
     sql = f"""
@@ -82,7 +82,7 @@ def targets(sized: DataFrame, weights: tuple[int, ...] = (5, 2, 1), percent: int
         SELECT * FROM f"""
     full = materialise(spark.sql(sql, stops=stops, per=per), "full")
     sql = f"""
-        SELECT source, source_size, weight,
+        SELECT source, source_size, place, weight,
                CASE WHEN full THEN CAST(cap AS double)
                     ELSE CAST(weight AS double) * CAST({percent} * all_size - 100 * full_cap AS double) / CAST(100 * (all_weight - full_weight) AS double) END AS target
         FROM {{full}}, (SELECT sum(CASE WHEN full THEN cap ELSE 0 END) AS full_cap, sum(CASE WHEN full THEN weight ELSE 0 END) AS full_weight FROM {{full}})"""
@@ -153,14 +153,15 @@ def with_goals(shares: DataFrame) -> DataFrame:
 def late_slots(tgt: DataFrame, sched: DataFrame, block: int, n: int) -> DataFrame:
     """slot, source, rank of the blocks within the sources' goals that the schedule of ``n`` slots has no slot for.
 
-    A partial block is one of them, never a scheduled slot: those are all full.
+    A partial block is one of them, never a scheduled slot: those are all full.  They
+    come by rank, then by source; slots past the schedule are not dense.
     """
     per = sched.groupBy("source").agg(F.count(F.lit(1)).alias("n_scheduled")).withColumnRenamed("source", "s2")
     sql = f"""
-        WITH k AS (SELECT source, goal, least(coalesce(n_scheduled, 0), goal DIV {block}) AS done FROM {{tgt}} LEFT JOIN {{per}} ON source <=> s2 WHERE goal > 0)
-        SELECT source, explode(sequence(done, (goal - 1) DIV {block})) AS rank, 1 AS one FROM k WHERE done * {block} < goal"""
-    late = materialise(tgt.sparkSession.sql(sql, tgt=tgt, per=per), "late")
-    return running(late, [F.col("rank"), *by_source()], {"place": "one"}).select((F.lit(n - 1) + F.col("place")).alias("slot"), "source", "rank")
+        WITH k AS (SELECT source, goal, place, least(coalesce(n_scheduled, 0), goal DIV {block}) AS done FROM {{tgt}} LEFT JOIN {{per}} ON source <=> s2 WHERE goal > 0),
+             r AS (SELECT source, place, explode(sequence(done, (goal - 1) DIV {block})) AS rank FROM k WHERE done * {block} < goal)
+        SELECT {n} + rank * (SELECT count(*) FROM {{tgt}}) + place - 1 AS slot, source, rank FROM r"""
+    return tgt.sparkSession.sql(sql, tgt=tgt, per=per)
 
 
 def mix(docs: DataFrame, weights: tuple[int, ...] = (5, 2, 1), percent: int = 150, repeat_cap: int = 2, seed: int = 7, block: int = BLOCK) -> tuple[DataFrame, DataFrame, DataFrame]:
@@ -173,8 +174,10 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = (5, 2, 1), percent: int = 15
     tgt = materialise(with_goals(targets(sized, weights, percent, repeat_cap)), "targets")
     laid = materialise(laid_out(sized), "laid")
     discard(sized)
+    release(docs.sparkSession)
     shares, n = slots_for(tgt, block)
     sched = materialise(schedule(shares, n), "slots")
+    release(docs.sparkSession)
     pieces = goal_pieces(laid, tgt, block)
     full = sched.join(tgt.select(F.col("source").alias("__s"), "goal"), F.col("source").eqNullSafe(F.col("__s"))).where(f"(rank + 1) * {block} <= goal").select("slot", "source", "rank")
     ranked = full.unionByName(late_slots(tgt, sched, block, n)).select("slot", F.col("source").alias("__s"), F.col("rank").alias("__r"))
