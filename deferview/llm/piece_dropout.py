@@ -24,6 +24,7 @@ import hashlib
 import heapq
 import re
 from bisect import bisect_right
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 from functools import cache
@@ -256,6 +257,13 @@ def encode_chunk(chunk: str, v: Pieces, below: int, key: int) -> list[int]:
     return out
 
 
+def closed_up(x: np.ndarray, behind: np.ndarray) -> np.ndarray:
+    """Rows with one place closed: what is behind it moves up."""
+    out = x.copy()
+    np.copyto(out[:, :-1], x[:, 1:], where=behind)
+    return out
+
+
 def merged_beside(sym: np.ndarray, n: np.ndarray, p: Pairs, keys: np.ndarray | None, below: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Agendas of many chunks (rows of symbols, ``n`` in each), a candidate of each in a step.
 
@@ -263,6 +271,7 @@ def merged_beside(sym: np.ndarray, n: np.ndarray, p: Pairs, keys: np.ndarray | N
     left, and how many candidates came up.
     """
     rows, width = sym.shape
+    placed = bool((p.piece[sym] < 0).any())  # else no character is written as bytes, and places are not asked for
     place = np.tile(np.arange(width, dtype=np.int32), (rows, 1))
     out_sym, out_place, out_n, out_up = sym.copy(), place.copy(), n.copy(), np.zeros(rows, np.int64)
     todo = np.full((rows, width), NEVER, np.int32)
@@ -296,17 +305,19 @@ def merged_beside(sym: np.ndarray, n: np.ndarray, p: Pairs, keys: np.ndarray | N
             m, km = row, k
         if not len(m):
             continue
-        take = np.minimum(cols + (cols > km[:, None]), width - 1)
-        new, makes = np.take_along_axis(sym[m], take, 1), p.made[best[m]]
+        behind = cols[:, :-1] > km[:, None]
+        new, makes = closed_up(sym[m], behind), p.made[best[m]]
         if len(shared := np.flatnonzero(makes < 0)):
             makes[shared] = p.into[p.find(sym[m[shared], km[shared]], sym[m[shared], km[shared] + 1])]
         new[np.arange(len(m)), km] = makes
-        sym[m], place[m] = new, np.take_along_axis(place[m], take, 1)
-        ranks = np.take_along_axis(todo[m], np.minimum(cols + (cols >= km[:, None]), width - 1), 1)
+        sym[m] = new
+        if placed:
+            place[m] = closed_up(place[m], behind)
+        ranks = closed_up(todo[m], behind)
         n[m] -= 1
         size = n[m]
         me = np.arange(len(m))
-        ranks[me, km] = NEVER
+        ranks[me, km] = NEVER  # of the pair that is one symbol now; what was behind it has moved up
         r = np.flatnonzero(km < size - 1)
         ranks[r, km[r]] = p.rank(new[r, km[r]], new[r, km[r] + 1])
         r = np.flatnonzero(km > 0)
@@ -351,23 +362,24 @@ class Encoder:
             return np.zeros(0, np.int32), np.zeros(0, np.int64)
         e = np.fromiter(map(self.known.get, chunks, repeat(-1)), np.int64, len(chunks))
         lost = np.flatnonzero(e < 0)
-        new = list(dict.fromkeys(c for c in map(chunks.__getitem__, lost.tolist()) if len(c) <= SHORT))
+        # a chunk that stands once in a batch has its own agenda only
+        new = [c for c, k in Counter(map(chunks.__getitem__, lost.tolist())).items() if k > 1 and len(c) <= SHORT]
         if new:
             if len(self.known) + len(new) > CACHE:
                 self.forget()
-                lost = np.arange(len(chunks))
-                new = list(dict.fromkeys(c for c in chunks if len(c) <= SHORT))
+                e[:], lost = -1, np.arange(len(chunks))
+                new = [c for c, k in Counter(chunks).items() if k > 1 and len(c) <= SHORT]
             flat, n, up = self.run(new, None)
             self.known.update(zip(new, range(len(self.known), len(self.known) + len(new)), strict=True))
             self.at = np.r_[self.at, len(self.flat) + np.cumsum(n) - n]
             self.n, self.up, self.flat = np.r_[self.n, n], np.r_[self.up, up], np.r_[self.flat, flat]
-            e[lost] = np.fromiter((self.known.get(chunks[i], -1) for i in lost.tolist()), np.int64, len(lost))
+            e[lost] = np.fromiter(map(self.known.get, map(chunks.__getitem__, lost.tolist()), repeat(-1)), np.int64, len(lost))
         own = e < 0
-        if self.below:
+        if self.below and len(self.up):
             own |= nth_gap(keys, 0, self.below) < self.up[e]
         mine = np.flatnonzero(own)
-        flat, n, _ = self.run([chunks[i] for i in mine.tolist()], keys[mine] if self.below else None)
-        many, at = self.n[e], self.at[e]
+        flat, n, _ = self.run(list(map(chunks.__getitem__, mine.tolist())), keys[mine] if self.below else None)
+        many, at = (x[e] if len(x) else np.zeros(len(e), np.int64) for x in (self.n, self.at))
         many[mine], at[mine] = n, len(self.flat) + np.cumsum(n) - n
         source = np.r_[self.flat, flat]
         return source[np.repeat(at - (np.cumsum(many) - many), many) + np.arange(many.sum())], many
