@@ -73,6 +73,8 @@ class View:
 
 def pair_rows(p: Pair) -> DataFrame:
     """A pair as one bag: drops negative, puts positive, never merged with each other."""
+    if p.net is not None:
+        return p.net
     return bag.negate(bag.consolidate(p.dropped)).unionByName(bag.consolidate(p.put))
 
 
@@ -450,11 +452,14 @@ class Engine:
             out["puts_in_base"] = all(bag.is_subbag(p.put, self.store.read(self.snap, t)) for t, p in logs.items())
         return out
 
+    def delta_rows(self, view: str) -> DataFrame:
+        """The view change since its log began, drops negative."""
+        return pair_rows(self._delta(self.views[view], self.log_pairs(view), "post"))
+
     def explain_delta(self, view: str) -> str:
         """Formatted plan of the view change since its log began."""
-        v = self.views[view]
-        p = self._delta(v, self.log_pairs(view), "post")
-        return pair_rows(p)._sc._jvm.PythonSQLUtils.explainString(pair_rows(p)._jdf.queryExecution(), "formatted")
+        rows = self.delta_rows(view)
+        return rows._sc._jvm.PythonSQLUtils.explainString(rows._jdf.queryExecution(), "formatted")
 
     def stats(self) -> DataFrame:
         kind = "view string, scenario string, op string, seq long, rows_in long, rows_out long, aux_rows long, ms_compute double, ms_swap double"

@@ -3,10 +3,11 @@
 from __future__ import annotations
 
 import time
+import uuid
 from collections.abc import Callable
 from statistics import mean
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from deferview.baselines import SuspendedTable, recompute
@@ -57,6 +58,21 @@ def wrong_tuples(engine: Engine, view: str) -> int:
     return bag.bag_diff(engine.view_rows(view), truth).count()
 
 
+def work(spark: SparkSession, f: Callable[[], DataFrame]) -> tuple[int, int]:
+    """Rows that the stages of a query read from files, and rows that they shuffle."""
+    sc, group = spark.sparkContext, f"work-{uuid.uuid4().hex}"
+    sc.setJobGroup(group, group)
+    try:
+        f().write.format("noop").mode("overwrite").save()
+    finally:
+        sc.setLocalProperty("spark.jobGroup.id", None)
+    tracker, store = sc.statusTracker(), sc._jsc.sc().statusStore()
+    sc._jsc.sc().listenerBus().waitUntilEmpty()
+    stages = {s for j in tracker.getJobIdsForGroup(group) for s in tracker.getJobInfo(j).stageIds}
+    seen = [store.lastStageAttempt(s) for s in stages]
+    return sum(s.inputRecords() for s in seen), sum(s.shuffleWriteRecords() for s in seen)
+
+
 def timed(f: Callable[[], object]) -> float:
     began = time.perf_counter()
     f()

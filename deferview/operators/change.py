@@ -24,16 +24,18 @@ class Pair:
 
     dropped: DataFrame
     put: DataFrame
+    net: DataFrame | None = None  # both in one merged signed bag, where they come from one
 
     def signed(self) -> DataFrame:
-        return bag.to_signed(self.dropped, self.put)
+        return bag.to_signed(self.dropped, self.put) if self.net is None else self.net
 
     def swapped(self) -> Pair:
         return Pair(self.put, self.dropped)
 
     @staticmethod
     def of(signed: DataFrame) -> Pair:
-        return Pair(*bag.split_signed(signed))
+        one = bag.consolidate(signed)
+        return Pair(bag.negate(one.where(F.col(bag.N) < 0)), one.where(F.col(bag.N) > 0), one)
 
     def strong(self) -> Pair:
         """The common part cancelled: strongly minimal."""

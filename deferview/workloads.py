@@ -114,13 +114,19 @@ def w13() -> Tree:
     return a.join(b, "p_brand = q_brand AND q_size - p_size BETWEEN 1 AND 2").project("p_partkey", "q_partkey")
 
 
+def two_rules() -> Tree:
+    """Two counting rules that share operands: the smaller counts of buyers, and the larger of those and errors."""
+    buys = t("customer").where("c_custkey % 3 <> 0").project(("k", "c_custkey")).bag_min(t("events").project(("k", "user_id")))
+    return buys.bag_max(t("events").where("event_type = 'error'").project(("k", "user_id")))
+
+
 VIEWS = {"w1": w1, "w1e": w1e, "w2": w2, "w3": w3, "w4": w4, "w5": w5, "w6": w6, "w7": w7, "w9": w9, "w10": w10, "w11": w11, "w12": w12, "w13": w13}
 
 
 def initial(spark: SparkSession, sf_dir: str, name: str, work: str) -> DataFrame:
     """A table before the workload."""
     df = load(spark, sf_dir, name)
-    if work in ("T1", "T3", "T4") and name == "lineitem":
+    if work in ("T1", "T3", "T4", "T14") and name == "lineitem":
         return df.where("l_orderkey % 10 <> 7")
     if work == "T4" and name == "orders":
         return df.where("o_orderkey % 10 <> 7")
@@ -148,6 +154,16 @@ def change(spark: SparkSession, sf_dir: str, work: str) -> ChangeSet:
         return ChangeSet.of("customer", dropped=moved).merge(ChangeSet.of("supplier", put=put))
     if work == "T9":
         return ChangeSet.from_assignment({"orders": t("orders").where("o_orderstatus <> 'P'")}, get)
+    if work == "P13":
+        p = get("part")
+        return ChangeSet.of("part", p.where("p_partkey % 10 = 3"), p.where("p_partkey % 10 = 4").withColumn("p_partkey", F.col("p_partkey") + 1000000))
+    if work == "T10":
+        return ChangeSet.of("events", get("events").limit(0), get("events").limit(0))
+    if work == "T11":
+        twice = get("events").where("event_id % 10 = 4")
+        return ChangeSet.of("events", put=twice.unionAll(twice))
+    if work == "T14":
+        return ChangeSet.of("lineitem", put=get("lineitem").where("l_orderkey % 10 = 7").withColumn("l_quantity", F.lit(0.0)))
     if work == "E3":
         return ChangeSet.of("events", get("events").where("event_id % 10 = 3"), get("events").where("event_id % 10 = 4").withColumn("event_id", F.col("event_id") + 1000000))
     raise KeyError(work)

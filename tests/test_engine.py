@@ -121,6 +121,100 @@ def test_policies_bound_the_lag(spark):
         pol.PropagateThenRefresh(3, 3)
 
 
+def test_views_survive_a_restart(spark):
+    e = golden(spark, scenario="combined", policy=pol.PropagateThenPartial(1, 2), minimality="strong")
+    e.create_view("w", R.dedup().product(S.rename(x="y")).where("x <> y").project("x"), scenario="base_log", storage="merge_on_read", policy=pol.IdlePropagate(lambda now: True))
+    step(e, spark, R=({"b": 1}, {"q": 2}))
+    again = Engine(spark, e.store.root)
+    assert again.views["v"] == e.views["v"] and again.views["w"].tree == e.views["w"].tree
+    assert again.views["w"].policy is None  # a load probe is code and has to be given again
+    again.tick()
+    again.propagate("v")
+    again.partial_refresh("v")
+    again.refresh("w")
+    assert bag_of(again.read("v")) == Counter(a=2, c=2, q=2) and all(again.check("w").values())
+    last = Engine(spark, e.store.root)
+    assert bag_of(last.read("v")) == Counter(a=2, c=2, q=2) and last.lag("v") == again.lag("v")
+
+
+def test_a_failed_batch_is_taken_when_it_comes_again(spark, monkeypatch):
+    from deferview.streaming.feed import handler
+
+    e = golden(spark, scenario="base_log")
+    batch = spark.createDataFrame([("q", "put"), ("b", "drop")], "x string, op string")
+    take, execute = handler(e, "R"), e.execute
+    monkeypatch.setattr(e, "execute", lambda *a, **k: (_ for _ in ()).throw(OSError("lost")))
+    with pytest.raises(OSError, match="lost"):
+        take(batch, 0)
+    monkeypatch.setattr(e, "execute", execute)
+    take(batch, 0)
+    take(batch, 0)
+    assert bag_of(e.read_base("R")) == Counter(a=3, c=2, q=1)
+    assert Engine(spark, e.store.root).snap.state["feed"] == {"R": 0}
+
+
+def test_view_delta_is_up_to_date_after_its_refresh(spark):
+    e = golden(spark, scenario="view_delta")
+    step(e, spark, R=({"b": 1}, {}))
+    e.tick()
+    assert e.lag("v") == 1
+    e.refresh("v")
+    assert e.lag("v") == 0 and bag_of(e.read("v")) == Counter(a=2, c=2)
+
+
+def test_special_cases_of_the_combined_scenario(spark):
+    """With an empty waiting change it is the base log, with an empty log the view delta."""
+    log_only, wait_only = golden(spark, scenario="combined"), golden(spark, scenario="combined")
+    base, delta = golden(spark, scenario="base_log"), golden(spark, scenario="view_delta")
+    for e in (log_only, wait_only, base, delta):
+        step(e, spark, R=({"b": 1}, {"q": 2}), S=({}, {"a": 1}))
+    wait_only.propagate("v")
+    assert not log_only.pending_rows("v") and not wait_only.log_rows("v")
+    assert {n: halves(p) for n, p in log_only.log_pairs("v").items()} == {n: halves(p) for n, p in base.log_pairs("v").items()}
+    assert halves(wait_only.pending("v")) == halves(delta.pending("v"))
+    for e in (log_only, base):
+        e.refresh("v", "partial_first") if e is log_only else e.refresh("v")
+    wait_only.partial_refresh("v")
+    delta.refresh("v")
+    assert len({tuple(sorted(bag_of(e.read("v")).items())) for e in (log_only, wait_only, base, delta)}) == 1
+
+
+def test_small_drops_do_not_shuffle_a_table_with_drop_segments(spark):
+    from deferview.operators.change import clip
+
+    e = Engine(spark, scratch(spark, "t"))
+    e.register("T", spark.range(50_000).selectExpr("id % 5000 AS x"))
+    gone = spark.createDataFrame([(1,), (1,), (9999,)], "x long")
+    e.execute(ChangeSet.of("T", dropped=gone))
+    e.execute(ChangeSet.of("T", dropped=gone.unionAll(gone.unionAll(gone.unionAll(gone.unionAll(gone.unionAll(gone)))))))
+    assert Counter(r[0] for r in e.read_base("T").collect())[1] == 0 and e.read_base("T").count() == 50_000 - 10
+    plan = clip(gone, e.store.read(e.snap, "T", merged=False), True)._jdf.queryExecution().executedPlan().toString()
+    scan = plan[: plan.index("FileScan")]
+    assert "BroadcastHashJoin" in scan and "SortMergeJoin" not in plan
+    assert "Exchange" not in plan[plan.rindex("BroadcastHashJoin") : plan.index("FileScan")]
+
+
+def test_small_segments_fold(spark):
+    e = Engine(spark, scratch(spark, "t"))
+    e.SEGMENTS = 6
+    e.register("T", spark.range(1000).selectExpr("id AS x"))
+    e.create_view("v", Table("T", ("x",)).where("x % 2 = 0"), scenario="combined", storage="merge_on_read", policy=pol.Periodic(1))
+    for i in range(9):
+        e.execute(ChangeSet.of("T", dropped=spark.createDataFrame([(i,)], "x long"), put=spark.createDataFrame([(5000 + i,)], "x long")), assume_weak=True)
+        e.tick()
+    assert len(e.snap.tables["T"]) <= 7 and any(s.rows == 1000 for s in e.snap.tables["T"])
+    want = {*range(9, 1000), *range(5000, 5009)}
+    assert {r.x for r in e.read_base("T").collect()} == want and {r.x for r in e.read("v").collect()} == {x for x in want if x % 2 == 0}
+
+
+def test_sql_views_leave_the_sessions_own_views(spark):
+    spark.range(3).createOrReplaceTempView("R")
+    e = golden(spark, scenario="combined")
+    e.create_view("s", "SELECT x FROM R", scenario="combined")
+    assert spark.table("R").count() == 3 and not spark.catalog.tableExists("S")
+    spark.catalog.dropTempView("R")
+
+
 def test_only_base_tables_are_for_users(spark):
     e = golden(spark, scenario="combined")
     with pytest.raises(PermissionError):
