@@ -38,6 +38,19 @@ def test_rows_without_or_with_repeated_ids_are_kept_once(spark, odd):
     assert {(None, rows[2][1]), (None, rows[3][1])} <= set(mixed)
 
 
+def test_odd_and_no_rows_pass_every_stage(spark, odd, none):
+    for docs in (odd, none):
+        for k, (_, stage) in enumerate(corpus_pipeline.STAGES):
+            out = corpus_pipeline.materialise(stage(spark, docs, ""), f"odd{k}")
+            assert out.columns == docs.columns if k < 4 else "ids" in out.columns
+            assert docs is not none or out.count() == 0
+        good = {r.text for r in odd.collect()}
+        assert all(r.lossless for r in out.collect())
+    assert corpus_pipeline.secrets(spark, odd, "").count() == odd.count()
+    mixed = corpus_pipeline.mix(spark, odd, "").collect()
+    assert mixed and {r.text for r in mixed} <= good and not any(r.text in (None, "", " \t\n ") for r in mixed)
+
+
 def test_ten_queries_are_registered():
     names = queries.queries()
     assert sorted({int(n[2:].split("_")[0]) for n in names}) == list(range(1, 11)) and set(queries.oracle_sql()) <= set(names)
