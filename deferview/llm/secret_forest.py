@@ -32,6 +32,8 @@ FINDINGS = 3000
 TREES, DEPTH, LEAST = 15, 6, 8
 SECRET_AT = 0.5
 CONTEXT = 40
+#: Places that a running sum adds to one array before it begins the next.
+RUN_LENGTH = 256
 
 #: Words of names and sentences, of keys, and of other long strings.
 DICTIONARY = (
@@ -226,12 +228,22 @@ def with_findings(docs: DataFrame, n: int = FINDINGS) -> DataFrame:
     rx = _pattern()
     out = docs.withColumn("__cands", F.expr(f"CASE WHEN text RLIKE {rx} THEN regexp_extract_all(text, {rx}, 0) ELSE array() END"))
     out = out.withColumn("__parts", F.expr(f"CASE WHEN size(__cands) > 0 THEN split(text, {rx}, -1) ELSE array() END"))
-    # one running sum over the pieces and candidates before each
-    ends = "aggregate(zip_with(slice(__parts, 1, size(__cands)), __cands, (s, c) -> struct(length(s) AS s, length(c) AS c)), array(0L), (a, x) -> concat(a, array(element_at(a, -1) + x.s + x.c)))"
-    place = f"""transform(__cands, (c, i) -> named_struct('start', CAST(__ends[i] + length(__parts[i]) AS bigint),
-        'cand', c, 'left', right(element_at(__parts, i + 1), {CONTEXT}), 'right', left(element_at(__parts, i + 2), {CONTEXT})))"""
-    out = out.withColumn("__ends", F.expr(ends))
-    out = out.withColumn("__found", F.expr(place))
+    # Arrays meet at the top, never inside a lambda: what a lambda names may be computed again for each element.
+    # One running sum over the pieces and candidates, kept in runs so that adding a place copies few others.
+    starts = f"""aggregate(
+        zip_with(slice(__parts, 1, size(__cands)), __cands, (s, c) -> named_struct('s', length(s), 'c', length(c))),
+        named_struct('sum', 0L, 'run', CAST(array() AS array<bigint>), 'runs', CAST(array() AS array<array<bigint>>)),
+        (a, x) -> named_struct(
+            'sum', a.sum + x.s + x.c,
+            'run', CASE WHEN size(a.run) < {RUN_LENGTH} THEN concat(a.run, array(a.sum + x.s)) ELSE array(a.sum + x.s) END,
+            'runs', CASE WHEN size(a.run) < {RUN_LENGTH} THEN a.runs ELSE concat(a.runs, array(a.run)) END),
+        a -> flatten(concat(a.runs, array(a.run))))"""
+    near = f"""zip_with(
+        zip_with(__starts, __cands, (n, c) -> named_struct('start', n, 'cand', c)),
+        zip_with(slice(__parts, 1, size(__cands)), slice(__parts, 2, size(__cands)), (s, e) -> named_struct('left', right(s, {CONTEXT}), 'right', left(e, {CONTEXT}))),
+        (x, y) -> named_struct('start', x.start, 'cand', x.cand, 'left', y.left, 'right', y.right))"""
+    out = out.withColumn("__starts", F.expr(starts))
+    out = out.withColumn("__found", F.expr(near))
     out = out.withColumn("__found", F.expr(f"transform(__found, x -> named_struct('start', x.start, 'cand', x.cand, 'f', {features_sql()}))"))
     return out.withColumn("__found", F.expr(f"transform(__found, z -> named_struct('start', z.start, 'cand', z.cand, 'p', transform(array(z.f), f -> {trees})[0]))"))
 

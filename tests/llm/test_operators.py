@@ -505,6 +505,27 @@ def test_findings_have_true_offsets(docs):
     assert planted == {(r.doc_id, r.start) for r in rows if r.secret}
 
 
+def test_many_findings_of_one_text_cost_in_proportion(spark):
+    """20,000 candidates in one text, a third of them secrets: minutes if each looked at all before it."""
+    words = [f'token="ghp_{hashlib.sha1(b"%d" % i).hexdigest()[:36]}"' if i % 3 == 0 else f"commit{i:06d}abcdefgh{i % 7}zz" for i in range(20_000)]
+    text = " ".join(words)
+    df = spark.createDataFrame([(1, text)], "doc_id long, text string")
+    began = time.perf_counter()
+    rows = secret_forest.findings(df).collect()
+    redacted = secret_forest.redact(df).collect()[0].text
+    assert time.perf_counter() - began < 60
+    starts = np.cumsum([0, *(len(w) + 1 for w in words[:-1])])
+    want = {int(s) + (len('token="') if w.startswith("token") else 0) for s, w in zip(starts, words, strict=True)}
+    assert {r.start for r in rows} == want and len(rows) == len(words)
+    assert all(secret_forest.digest_of(text[r.start : r.start + r.length]) == r.digest for r in rows)
+    gone = {r.start for r in rows if r.secret}
+    at, out = 0, []
+    for r in sorted(rows, key=lambda r: r.start):
+        out += [text[at : r.start], "[secret]" if r.start in gone else text[r.start : r.start + r.length]]
+        at = r.start + r.length
+    assert gone and redacted == "".join(out) + text[at:]
+
+
 def test_redaction(odd, none):
     out = {r.doc_id: r for r in secret_forest.redact(odd).collect()}
     assert out[11].text == 'token = "[secret]"' and out[11].n_chars == len(out[11].text)
