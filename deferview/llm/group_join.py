@@ -39,7 +39,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
 from deferview.llm import textkit as tk
-from deferview.llm.common import discard, importable, lean, materialise, release, texts
+from deferview.llm.common import discard, give_back, importable, lean, materialise, release, texts
 
 WORDS = 5
 #: Heavy hitters known to every task, at most; a token counts as one from HEAVY_LEAST in one task on.
@@ -50,6 +50,8 @@ BITMAP_BITS = 24
 HOT = 14
 #: Sets of a group, and sets that ask it, in one comparison.
 MEMBERS, ASKERS = 128, 256
+#: Bytes of a comparison from which its worker returns memory afterwards; workers outlive tasks.
+LARGE = 1 << 22
 
 
 def shingle_sets(b: tk.Block) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -301,6 +303,9 @@ def group_links(asks: DataFrame, groups: DataFrame, sets: DataFrame, percent: in
                 hit = held.node[held.linking(np.frombuffer(x.as_buffer(), np.uint64), percent)]
                 a += [q] * len(hit)
                 b += hit.tolist()
+            if mine.nbytes + other.nbytes > LARGE:
+                del held
+                give_back()
         return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
 
     return left.groupBy("g", "mb", "qb").cogroup(right.groupBy("g", "mb", "qb")).applyInArrow(compare, "a long, b long")
@@ -414,6 +419,9 @@ def group_counts(groups: DataFrame, sets: DataFrame, copies: DataFrame, percent:
             held, weight = Inverted(mine), mine.column("copies").to_numpy()
             for i, (q, x) in enumerate(zip(asking.column("node").to_pylist(), asking.column("toks"), strict=True)):
                 out[i] = weight[held.linking(np.frombuffer(x.as_buffer(), np.uint64), percent) & (held.node != q)].sum()
+            if mine.nbytes + asking.nbytes > LARGE:
+                del held
+                give_back()
         return pa.table({"node": asking.column("node"), "k": pa.array(out)})
 
     by_block = left.groupBy("comp", "mb", "qb").cogroup(right.groupBy("comp", "mb", "qb")).applyInArrow(compare, "node long, k long")
