@@ -423,10 +423,9 @@ class Engine:
     def tick(self, n: int = 1) -> None:
         """Advance the clock; policies act at each step."""
         for _ in range(n):
-            self._commit(self._folded(), None, {"clock": {"now": self.clock + 1}})
-            for v in self.views.values():
-                if v.scenario == "immediate":
-                    self.snap.state[v.name] = {**self.snap.state[v.name], "shown": self.clock, "propagated": self.clock}
+            now = self.clock + 1
+            current = {v.name: {**self.snap.state[v.name], "shown": now, "propagated": now} for v in self.views.values() if v.scenario == "immediate"}
+            self._commit(self._folded(), None, {**current, "clock": {"now": now}})
             for v in list(self.views.values()):
                 if v.policy is not None:
                     v.policy.tick(self, v.name)

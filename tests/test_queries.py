@@ -10,7 +10,7 @@ from deferview.workloads import COLUMNS
 
 PICKED = [
     "bag_monus", "bag_max", "bag_wipe", "bag_null_equality", "bag_lookalikes", "past_view_w1", "future_view_w3", "log_churn_cancel", "compose_weak", "txn_normalise_strong",
-    "delta_pre_monus", "delta_post_dedup", "delta_strong_nested", "delta_signed_selfjoin", "delta_signed_wipe", "delta_signed_theta", "delta_post_two_rules", "mv_combined_w13", "mv_empty_change_w1e", "mv_duplicate_puts_w1e", "policy_batched_updates", "mv_reopened_w1e", "redundant_rows_by_composition", "bug_join_literal", "bug_monus_literal", "bug_multi_table",
+    "delta_pre_monus", "delta_post_dedup", "delta_strong_nested", "delta_signed_selfjoin", "delta_signed_wipe", "delta_signed_theta", "delta_post_two_rules", "mv_combined_w13", "mv_empty_change_w1e", "mv_duplicate_puts_w1e", "policy_batched_updates", "mv_reopened_w1e", "redundant_rows_by_composition", "churn_rows_applied", "bug_join_literal", "bug_monus_literal", "bug_multi_table",
     "mv_immediate_w3", "mv_base_log_w4", "mv_view_delta_w10", "mv_combined_partial_first_w1", "mv_view_from_sql", "mv_after_partial_w1e", "policy_on_query", "base_restricted_ok", "base_selfmaint_w9", "base_transition_w2", "mv_agg_minmax", "stream_day_w1e",
 ]
 
