@@ -250,7 +250,8 @@ def with_findings(docs: DataFrame, n: int = FINDINGS) -> DataFrame:
 
 def findings(docs: DataFrame, n: int = FINDINGS) -> DataFrame:
     """doc_id, start, length, digest (SHA-256 of the string), p, secret: every candidate of every row."""
-    got = with_findings(docs.select("doc_id", "text"), n).select("doc_id", F.explode("__found").alias("x"))
+    # the plain explode would infer a filter that computes the whole array again, twice
+    got = with_findings(docs.select("doc_id", "text"), n).select("doc_id", F.explode_outer("__found").alias("x")).where("x IS NOT NULL")
     return got.select("doc_id", "x.start", F.length("x.cand").cast("long").alias("length"), F.sha2("x.cand", 256).alias("digest"), "x.p", (F.col("x.p") >= SECRET_AT).alias("secret"))
 
 
