@@ -33,6 +33,16 @@ def test_query_equals_sql(spark, sf, duck, name):
     assert rows_of(q.QUERIES[name](spark, sf).toPandas()) == rows_of(duck.execute(q.SQL[name]).df())
 
 
+ON_TABLES = ["bag_singleton_empty"]
+
+
+@pytest.mark.parametrize("name", ON_TABLES)
+def test_query_reads_a_given_table_and_equals_sql(spark, sf, duck, name):
+    got = q.QUERIES[name](spark, sf)
+    assert got.inputFiles()
+    assert rows_of(got.toPandas()) == rows_of(duck.execute(q.SQL[name]).df())
+
+
 def test_stream_of_all_24_hours_equals_sql(spark, sf, duck):
     got = rows_of(q.QUERIES["stream_whole_day_w1e"](spark, sf).toPandas())
     assert got == rows_of(duck.execute(q.SQL["stream_whole_day_w1e"]).df()) != rows_of(duck.execute(q.SQL["stream_day_w1e"]).df())
