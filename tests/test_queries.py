@@ -33,7 +33,7 @@ def test_query_equals_sql(spark, sf, duck, name):
     assert rows_of(q.QUERIES[name](spark, sf).toPandas()) == rows_of(duck.execute(q.SQL[name]).df())
 
 
-ON_TABLES = ["bag_singleton_empty", "bag_null_equality", "bag_lookalikes", "bug_join_literal"]
+ON_TABLES = ["bag_singleton_empty", "bag_null_equality", "bag_lookalikes", "bug_join_literal", "bug_monus_literal"]
 
 
 @pytest.mark.parametrize("name", ON_TABLES)
