@@ -4,7 +4,8 @@ from __future__ import annotations
 
 import pytest
 from deferview import queries as q
-from deferview.operators import bag
+from deferview.engine import Engine
+from deferview.operators import bag, ranged
 from deferview.operators.change import ChangeSet, apply_pair
 from deferview.operators.delta import signed_pre, updated
 from deferview.plans.expr import Table, compile_merged, compile_tree
@@ -58,3 +59,80 @@ def test_changes_of_a_range_join_equal_recomputation(spark, when):
 def test_pairs_of_a_range_join_meet_by_equal_keys_only(spark, sf):
     plan = q.QUERIES["bag_theta_join"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
     assert "__bin" in plan
+
+
+#: One key on both sides: 100 rows each, all of which meet; and a few that stand in several rows or near each other.
+MANY = [(i, "u", 1 + i % 2) for i in range(100)], [(i, "u", 1 + i % 2) for i in range(100)]
+GONE, COME = [(1, "u", 5), (2, "u", 7)], [(1, "u", 6), (1, "u", 6), (1, "v", 7), (2, "v", 5), (7, "u", 5)]
+
+
+def kept(spark, path, scenario, left=LEFT, right=RIGHT, **options):
+    e = Engine(spark, str(path))
+    e.register("l", spark.createDataFrame(left, L))
+    e.register("r", spark.createDataFrame(right, R))
+    e.create_view("v", tree(), scenario=scenario, **options)
+    return e
+
+
+def changed(spark, e, left=LEFT, right=RIGHT, gone=GONE, come=COME):
+    """One transaction on both tables; the view's bag after it."""
+    put = [(9, "u", 6), (1, "v", 7)]
+    e.execute(ChangeSet.of("l", spark.createDataFrame(gone, L), spark.createDataFrame(come, L)).merge(ChangeSet.of("r", put=spark.createDataFrame(put, R))))
+    new = [*left, *come]
+    for x in gone:
+        new.remove(x)
+    return truth(new, [*right, *put])
+
+
+def stored(e, kind):
+    return sum(s.rows for n, segs in e.snap.tables.items() if n.startswith(f"{kind}/v") for s in segs)
+
+
+@pytest.mark.parametrize("run", [1, 2, 1024])
+def test_pairs_of_merged_operands_equal_all_pairs(spark, monkeypatch, run):
+    monkeypatch.setattr(ranged, "RUN", run)
+    left, right = [*LEFT, (1, "u", 6), (6, "v", 5)], [*RIGHT, (6, "v", 6), (6, "v", 5), (1, "u", 5)]
+    x, y = (bag.merged(bag.consolidate(bag.counted(spark.createDataFrame(r, k)))) for r, k in ((left, L), (right, R)))
+    for keep in (("a", "b"), ("b", "a"), ("a",), ("b", "h")):
+        want = {}
+        for (a, b, h), n in _triples(left, right).items():
+            k = tuple({"a": a, "b": b, "h": h}[c] for c in keep)
+            want[k] = want.get(k, 0) + n
+        assert held(ranged.pairs(x, y, ON, keep)) == want
+
+
+def _triples(left, right):
+    out = {}
+    for a, g, x in left:
+        for (_, b), n in truth([(a, g, x)], right).items():
+            out[a, b, g] = out.get((a, b, g), 0) + n
+    return out
+
+
+def test_frequent_keys_are_spread_over_tasks(spark):
+    x, y = (spark.createDataFrame([(i, "u", 5) for i in range(3000)], k).withColumn(bag.N, ranged.F.lit(1).cast("long")) for k in (L, R))
+    got = ranged.pairs(x, y, ON, ("a", "b"))
+    parts = [r["count"] for r in got.groupBy(ranged.F.spark_partition_id()).count().collect()]
+    assert sum(parts) == 9_000_000 and len(parts) > 1
+
+
+def test_only_equalities_and_one_range_have_factors():
+    cols = ("a", "g", "x"), ("b", "h", "y")
+    assert ranged.keys("h = g AND y - x BETWEEN -1 AND 1", *cols) == ([("g", "h")], "y", "x", -1, 1)
+    for on in ("g = h", "g = h AND a < b AND y - x BETWEEN 0 AND 1", "g = a AND y - x BETWEEN 0 AND 1", "g = h AND y - b BETWEEN 0 AND 1", "g = h AND 1 + y - x BETWEEN 0 AND 1", "g = h AND y - x BETWEEN 0 AND 1 + a"):
+        assert ranged.keys(on, *cols) is None, on
+
+
+@pytest.mark.parametrize("storage", ["copy_on_write", "merge_on_read"])
+def test_base_log_of_a_range_join_stores_no_pairs(spark, tmp_path, storage):
+    e = kept(spark, tmp_path / "few", "base_log", storage=storage)
+    assert held(e.view_rows("v")) == truth(LEFT, RIGHT)
+    now = changed(spark, e)
+    assert held(e.view_rows("v")) == truth(LEFT, RIGHT) and all(e.check("v").values())
+    old = e.freeze()
+    e.refresh("v")
+    assert held(e.view_rows("v")) == now and all(e.check("v").values()) and e.log_rows("v") == 0
+    again = Engine(spark, str(tmp_path / "few"))  # another engine on the same folder
+    assert held(again.view_rows("v")) == now and held(again.view_rows("v", again.store.current(old))) == truth(LEFT, RIGHT)
+    many = kept(spark, tmp_path / "many", "base_log", *MANY, storage=storage)
+    assert stored(many, "mv") == 200 and len(held(many.view_rows("v"))) == 10_000
