@@ -136,3 +136,24 @@ def test_base_log_of_a_range_join_stores_no_pairs(spark, tmp_path, storage):
     assert held(again.view_rows("v")) == now and held(again.view_rows("v", again.store.current(old))) == truth(LEFT, RIGHT)
     many = kept(spark, tmp_path / "many", "base_log", *MANY, storage=storage)
     assert stored(many, "mv") == 200 and len(held(many.view_rows("v"))) == 10_000
+
+
+@pytest.mark.parametrize("minimality", ["weak", "strong"])
+def test_waiting_change_of_a_range_join_stores_no_pairs(spark, tmp_path, minimality):
+    e = kept(spark, tmp_path / "few", "combined", minimality=minimality)
+    now, then = changed(spark, e), truth(LEFT, RIGHT)
+    e.propagate("v")
+    assert held(e.view_rows("v")) == then and all(e.check("v").values())
+    p = e.pending("v")
+    assert held(p.dropped) == {k: then[k] - now.get(k, 0) for k in then if then[k] > now.get(k, 0)}
+    assert held(p.put) == {k: now[k] - then.get(k, 0) for k in now if now[k] > then.get(k, 0)}
+    e.execute(ChangeSet.of("l", spark.createDataFrame(COME, L), spark.createDataFrame(GONE, L)))  # the way back, left operand only
+    e.propagate("v")
+    e.partial_refresh("v")
+    assert held(e.view_rows("v")) == truth(LEFT, [*RIGHT, (9, "u", 6), (1, "v", 7)]) and e.pending_rows("v") == 0 and e.lag("v") == 0
+    many = kept(spark, tmp_path / "many", "combined", *MANY, minimality=minimality)
+    many.execute(ChangeSet.of("l", spark.createDataFrame(MANY[0], L)))
+    many.propagate("v")
+    assert stored(many, "vdelta") == 100
+    many.partial_refresh("v")
+    assert held(many.view_rows("v")) == {}
