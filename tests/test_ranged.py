@@ -157,3 +157,14 @@ def test_waiting_change_of_a_range_join_stores_no_pairs(spark, tmp_path, minimal
     assert stored(many, "vdelta") == 100
     many.partial_refresh("v")
     assert held(many.view_rows("v")) == {}
+
+
+def test_immediate_range_join_stores_no_pairs(spark, tmp_path):
+    e = kept(spark, tmp_path / "few", "immediate")
+    assert held(e.view_rows("v")) == truth(LEFT, RIGHT)
+    now = changed(spark, e)
+    assert held(e.view_rows("v")) == now
+    assert all(e.check("v").values())
+    many = kept(spark, tmp_path / "many", "immediate", *MANY)
+    assert many.execute(ChangeSet.of("l", put=spark.createDataFrame([(100, "u", 1)], L))).aux_rows == 1
+    assert stored(many, "mv") == 201 and len(held(many.view_rows("v"))) == 10_100
