@@ -35,7 +35,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from deferview.llm.common import lean, texts
+from deferview.llm.common import KEPT, lean, texts
 
 SPACE = "▁"
 LITERAL = "\ud800"  # stands for U+2581 in a text; no text holds a lone surrogate
@@ -420,7 +420,7 @@ class Encoder:
         return flat[np.argsort(of, kind="stable")], n, up
 
 
-_encoders: dict[tuple, Encoder] = {}
+_encoders: dict[tuple, Encoder] = KEPT.setdefault(__name__, {})
 
 
 def encoder(v: Pieces, rate: float, seed: int) -> Encoder:

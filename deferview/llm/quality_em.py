@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from deferview.llm import textkit as tk
-from deferview.llm.common import bounded_sample, give_back, lean, texts
+from deferview.llm.common import bounded_sample, give_back, importable, lean, texts
 
 LABELLERS = ("symbols", "capitals", "bars", "repeats", "stutter", "shouting", "word_length", "sentences", "plain_words")
 #: Texts that train the scorer, at most; statistics of the label model cover all texts.
@@ -191,6 +191,7 @@ def vote_patterns(docs: DataFrame) -> DataFrame:
             kinds, n = np.unique(np.concatenate(got) if got else np.zeros(0, np.int64), return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(kinds, pa.int64()), pa.array(n, pa.int64())], names=["pattern", "n"])
 
+    importable(docs.sparkSession)
     return docs.select("text").mapInArrow(lean(run), "pattern long, n long").groupBy("pattern").agg(F.sum("n").alias("n"))
 
 

@@ -2,8 +2,10 @@ from __future__ import annotations
 
 from collections import Counter
 
+import pyarrow as pa
+
 import corpus_pipeline
-from deferview.llm import group_join, queries, quality_em
+from deferview.llm import common, group_join, piece_dropout, queries, quality_em
 
 
 def test_stages_take_effect(spark, sf):
@@ -54,3 +56,32 @@ def test_odd_and_no_rows_pass_every_stage(spark, odd, none):
 def test_ten_queries_are_registered():
     names = queries.queries()
     assert sorted({int(n[2:].split("_")[0]) for n in names}) == list(range(1, 11)) and set(queries.oracle_sql()) <= set(names)
+
+
+def test_workers_get_bounded_batches(spark):
+    docs = spark.range(3000).selectExpr("id AS doc_id", "repeat('word ', 1000) AS text").coalesce(1)
+
+    def run(batches):
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([b.num_rows]), pa.array([b.nbytes])], names=["n", "size"])
+
+    got = common.texts(docs).mapInArrow(common.lean(run), "n long, size long").collect()
+    assert sum(r.n for r in got) == 3000 and max(r.size for r in got) < common.BATCH_BYTES + 10_000
+
+
+def test_first_stage_starts_the_workers_of_all_stages(spark, docs):
+    spark.sparkContext.environment.pop("PYTHONPATH", None)
+    quality_em.vote_patterns(docs)
+    first = dict(spark.sparkContext.environment)
+    common.texts(docs)
+    assert spark.sparkContext.environment == first
+
+
+def test_worker_lets_go_of_other_kernels_caches():
+    def run(batches):
+        yield from batches
+
+    kept = piece_dropout._encoders
+    for module, left in ((piece_dropout.__name__, 1), (quality_em.__name__, 0)):
+        kept["any"], run.__module__ = piece_dropout.Encoder(None, 0.1, 1), module
+        assert list(common.lean(run)(iter([1, 2]))) == [1, 2] and len(kept) == left
